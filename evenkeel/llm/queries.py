@@ -5,9 +5,8 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from . import line_dedup, packing, substring_dedup
+from . import bpe, fingerprints, jaccard_join, language_id, line_dedup, packing, private_data, quality, substring_dedup, url_rules
 from .common import table
 
 
@@ -17,6 +16,28 @@ def public_tokenizer(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify(table(spark, sf_dir, "documents"))
+
+
+def op2_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from evenkeel import _tokenizer_assets
+
+    return bpe.round_trip_digests(table(spark, sf_dir, "documents"), public_tokenizer("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+def op3_private_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return private_data.private_spans(table(spark, sf_dir, "documents"))
+
+
+def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.edited_fingerprints(table(spark, sf_dir, "documents"))
+
+
+def op5_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_rules.judged(table(spark, sf_dir, "pages"))
+
+
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_digests(table(spark, sf_dir, "documents"))
 
@@ -25,16 +46,21 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring_dedup.dedup_substrings(table(spark, sf_dir, "documents"), with_text=False)
 
 
+def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.judged(table(spark, sf_dir, "documents"), public_tokenizer("piece_bpe_32k.model"))
+
+
 def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), public_tokenizer("word_bpe_49k.json"), with_ids=False)
 
 
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.join_rows(table(spark, sf_dir, "documents"), n=3, percent=90)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {
-        "op6_line_dedup": op6_line_dedup,
-        "op7_substring_dedup": op7_substring_dedup,
-        "op9_best_fit_packing": op9_best_fit_packing,
-    }
+    found = (op1_language_id, op2_byte_bpe, op3_private_data, op4_fingerprints, op5_url_rules, op6_line_dedup, op7_substring_dedup, op8_quality_rules, op9_best_fit_packing, op10_jaccard_join)
+    return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -21,10 +21,9 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from .common import documents, input_bytes, raw, shards, slices
-from .windows import FOUND, PACKED, RepeatSender, mixed, packed, repeated_places, rolling, text_of, window_starts, word_hashes
+from .windows import PACKED, RepeatSender, mixed, packed, repeated_places, rolling, text_of, window_starts, word_hashes
 
 WINDOW = 35
 ANCHOR = 8
@@ -101,7 +100,7 @@ def _row_keys(batch: pa.RecordBatch) -> np.ndarray:
 
 
 def repeated_windows(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR) -> tuple[DataFrame, DataFrame]:
-    """The prepared documents, and row_a, row_b, places (packed uint32 window starts, one row for each shard)."""
+    """The prepared documents, and row_a, row_b, places (packed uint32 window starts)."""
     d = documents(docs)
     spark = d.sparkSession
     size = input_bytes(docs)
@@ -129,43 +128,39 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR
             hashes, lengths, starts, places, _ = anchored(raw(batch), window, anchor)
             begins, owner = text_of(lengths)
             repeats = np.zeros(len(owner) + 1, bool)
-            for begin, lists in zip(begins.tolist(), batch.column("anchors").to_pylist(), strict=True):
-                for at in lists:
-                    repeats[begin + np.frombuffer(at, "<u4")] = True
+            for begin, at in zip(begins.tolist(), batch.column("anchors").to_pylist(), strict=True):
+                repeats[begin + np.frombuffer(at, "<u4")] = True
             starts = starts[repeats[places]]
             whole = rolling(hashes, window)
             own = owner[starts]
             yield sender.batch(whole[starts] if len(starts) else np.empty((0, 2), np.uint64), _row_keys(batch), own, starts - begins[own])
 
-    anchors = repeated_places(d.select("row_a", "row_b", "text").mapInArrow(send_anchors, PACKED))
-    anchors = anchors.groupBy("row_a", "row_b").agg(F.collect_list("places").alias("anchors"))
+    anchors = repeated_places(d.select("row_a", "row_b", "text").mapInArrow(send_anchors, PACKED), parts).withColumnRenamed("places", "anchors")
     sent = d.select("row_a", "row_b", "text", "doc_id").join(anchors, ["row_a", "row_b"]).mapInArrow(send_windows, PACKED)
-    return d, repeated_places(sent)
+    return d, repeated_places(sent, parts)
 
 
-def _covered(n: int, lists: list[bytes] | None, window: int) -> np.ndarray:
+def _covered(n: int, starts: bytes, window: int) -> np.ndarray:
     step = np.zeros(n + 1, np.int64)
-    for at in lists or ():
-        at = np.unique(np.frombuffer(at, "<u4"))
-        step[at] += 1
-        step[at + window] -= 1
+    at = np.frombuffer(starts, "<u4")
+    step[at] += 1
+    step[at + window] -= 1
     return np.cumsum(step[:n]) > 0
 
 
 def dedup_substrings(docs: DataFrame, window: int = WINDOW, with_text: bool = True) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 and, if asked for, kept_text (kept words joined by one space)."""
     d, found = repeated_windows(docs, window)
-    starts = found.groupBy("row_a", "row_b").agg(F.collect_list("places").alias("starts"))
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             n, gone, sha, texts = [], [], [], []
-            for text, lists in zip(raw(batch), batch.column("starts").to_pylist(), strict=True):
+            for text, starts in zip(raw(batch), batch.column("places").to_pylist(), strict=True):
                 words = text.split()
                 n.append(len(words))
-                drop = _covered(len(words), lists, window).tolist() if lists else ()
-                words = [w for w, x in zip(words, drop, strict=True) if not x] if lists else words
+                drop = _covered(len(words), starts, window).tolist() if starts else ()
+                words = [w for w, x in zip(words, drop, strict=True) if not x] if starts else words
                 gone.append(n[-1] - len(words))
                 kept = b" ".join(words)
                 sha.append(hashlib.sha256(kept).hexdigest())
@@ -174,4 +169,4 @@ def dedup_substrings(docs: DataFrame, window: int = WINDOW, with_text: bool = Tr
             names = ["doc_id", "n_words", "n_removed", "kept_sha256"]
             yield pa.RecordBatch.from_arrays(columns + [pa.array(texts, pa.string())] * with_text, names=names + ["kept_text"] * with_text)
 
-    return d.select("row_a", "row_b", "text", "doc_id").join(starts, ["row_a", "row_b"], "left").select("doc_id", "text", "starts").mapInArrow(remove, schema)
+    return d.select("row_a", "row_b", "text", "doc_id").join(found, ["row_a", "row_b"], "left").select("doc_id", "text", "places").mapInArrow(remove, schema)

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -78,17 +76,39 @@ def window_starts(lengths: np.ndarray, width: int) -> np.ndarray:
     return at[at + width <= (begins + lengths)[owner]]
 
 
-# What goes between tasks: one row for each shard of the hash space and slice of texts, with packed arrays.
+# What goes between tasks: one row for each shard of the hash space and slice of texts. `rows` holds the keys of the texts,
+# `places` pairs of (index into rows, position), `hashes` the hash of each pair; without hashes the pairs are answers.
 PACKED = "shard int, hashes binary, rows binary, places binary"
 FOUND = "row_a long, row_b long, places binary"
 _PACKED_NAMES = ["shard", "hashes", "rows", "places"]
 
 
+def packed(rows: list[tuple]) -> pa.RecordBatch:
+    columns = list(zip(*rows, strict=True)) if rows else [()] * 4
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [pa.int32()] + [pa.binary()] * 3, strict=True)], names=_PACKED_NAMES)
+
+
+def _shard_rows(shard: np.ndarray, hashes: np.ndarray | None, keys: np.ndarray, owner: np.ndarray, places: np.ndarray) -> list[tuple]:
+    """A packed row for each shard; `shard` is ascending."""
+    rows = []
+    for part in np.split(np.arange(len(shard)), np.flatnonzero(np.diff(shard)) + 1):
+        if len(part):
+            used, index = np.unique(owner[part], return_inverse=True)
+            pairs = np.stack([index.astype("<u4"), places[part].astype("<u4")], axis=1)
+            rows.append((int(shard[part[0]]), None if hashes is None else hashes[part].tobytes(), keys[used].tobytes(), pairs.tobytes()))
+    return rows
+
+
+def _shard_of(x: np.ndarray, shards: int) -> np.ndarray:
+    """By ranges of the upper half, so that shards ascend with x."""
+    return ((x >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
+
+
 class RepeatSender:
     """Sends what may occur elsewhere too.
 
     A hash met twice in a slice is known to repeat: all its occurrences there are answered on the spot and only two of
-    them are sent, so a passage that a third of all texts hold sends a few rows from each task and not one per text.
+    them are sent, so a passage that a third of all texts hold sends a few entries from each task and not one per text.
     """
 
     def __init__(self, shards: int, most: int = 1 << 20):
@@ -97,82 +117,70 @@ class RepeatSender:
     def batch(self, hashes: np.ndarray, keys: np.ndarray, owner: np.ndarray, places: np.ndarray) -> pa.RecordBatch:
         """hashes (n, 2); keys (texts, 2); owner: each hash's text; places: its position there."""
         order = np.lexsort((hashes[:, 1], hashes[:, 0]))
-        h, owner, places = hashes[order], owner[order], places[order].astype("<u4")
+        h, owner, places = hashes[order], owner[order], places[order]
         fresh = np.ones(len(h), bool)
         fresh[1:] = (h[1:] != h[:-1]).any(axis=1)
-        run = np.cumsum(fresh) - 1
         begin = np.flatnonzero(fresh)
-        size = np.diff(np.append(begin, len(h)))
+        run = np.cumsum(fresh) - 1
         known = np.isin(h[:, 0], self.settled)
-        here = (size[run] > 1) | known
+        here = (np.diff(np.append(begin, len(h)))[run] > 1) | known
         send = ~known & (np.arange(len(h)) - begin[run] < 2)
         self.settled = np.union1d(self.settled, h[here, 0])
         if len(self.settled) > self.most:
             self.settled = np.empty(0, np.uint64)
-        rows = []
-        shard = ((h[send, 0] >> np.uint64(32)) * np.uint64(self.shards) >> np.uint64(32)).astype(np.int64)
-        cuts = np.flatnonzero(np.diff(shard)) + 1
-        hs, os, ps = h[send], owner[send], places[send]
-        for x, a, b in zip(np.split(shard, cuts), np.split(np.arange(len(shard)), cuts), range(len(cuts) + 1), strict=True):
-            if len(x):
-                rows.append((int(x[0]), hs[a].tobytes(), *_by_text(keys, os[a], ps[a], hs[a])))
-        for o, (r, p, _) in _texts(keys, owner[here], places[here]):
-            rows.append((int(keys[o, 0] % np.uint64(self.shards)), None, r, p))
+        rows = _shard_rows(_shard_of(h[send, 0], self.shards), h[send], keys, owner[send], places[send])
+        if here.any():
+            anywhere = int(keys[owner[here][0], 0] % np.uint64(self.shards))
+            rows += _shard_rows(np.full(int(here.sum()), anywhere), None, keys, owner[here], places[here])
         return packed(rows)
 
 
-def _by_text(keys: np.ndarray, owner: np.ndarray, places: np.ndarray, hashes: np.ndarray) -> tuple[bytes, bytes]:
-    """Each entry's row key is kept as a run-length list over entries as they are ordered by hash."""
-    used, index = np.unique(owner, return_inverse=True)
-    return keys[used].tobytes(), np.stack([index.astype("<u4"), places], axis=1).tobytes()
+def _unpacked(group: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """keys, and index, place of each entry; where a hash goes with the entry, its two halves, else none."""
+    keys, pairs, hashes, seen = [np.empty((0, 2), np.uint64)], [np.empty((0, 2), np.int64)], [], 0
+    answered = [np.empty((0, 2), np.int64)]
+    for h, r, p in zip(*(group.column(c).to_pylist() for c in _PACKED_NAMES[1:]), strict=True):
+        k = np.frombuffer(r, "<u8").reshape(-1, 2)
+        q = np.frombuffer(p, "<u4").reshape(-1, 2).astype(np.int64) + [seen, 0]
+        (answered if h is None else pairs).append(q)
+        if h is not None:
+            hashes.append(np.frombuffer(h, "<u8").reshape(-1, 2))
+        keys.append(k)
+        seen += len(k)
+    return np.concatenate(keys), np.concatenate(pairs), np.concatenate([np.empty((0, 2), np.uint64), *hashes]), np.concatenate(answered)
+
+
+def _answer(shards: int):
+    def answer(group: pa.Table) -> pa.Table:
+        """Of one shard: the entries whose hash occurs at least twice, packed by the texts' shard; answers are passed on."""
+        keys, pairs, h, answered = _unpacked(group)
+        order = np.lexsort((h[:, 1], h[:, 0]))
+        same = (h[order][1:] == h[order][:-1]).all(axis=1)
+        twice = np.zeros(len(h), bool)
+        twice[1:] |= same
+        twice[:-1] |= same
+        found = np.concatenate([pairs[order[twice]], answered])
+        to = _shard_of(keys[found[:, 0], 0], shards)
+        by = np.argsort(to, kind="stable")
+        return pa.Table.from_batches([packed(_shard_rows(to[by], None, keys, found[by, 0], found[by, 1]))])
 
+    return answer
 
-def _texts(keys: np.ndarray, owner: np.ndarray, places: np.ndarray) -> Iterator[tuple[int, tuple[bytes, bytes, None]]]:
-    if len(owner):
-        order = np.lexsort((places, owner))
-        owner, places = owner[order], places[order]
-        for part in np.split(np.arange(len(owner)), np.flatnonzero(np.diff(owner)) + 1):
-            o = int(owner[part[0]])
-            yield o, (keys[o].tobytes(), places[part].tobytes(), None)
 
+def _gather(group: pa.Table) -> pa.Table:
+    """One row for each text: its distinct places, ascending."""
+    keys, _, _, answered = _unpacked(group)
+    texts, index = np.unique(np.ascontiguousarray(keys).view([("a", "<i8"), ("b", "<i8")]).ravel(), return_inverse=True)
+    entries = np.unique(index.ravel()[answered[:, 0]] << 32 | answered[:, 1])
+    cut = np.flatnonzero(np.diff(entries >> 32)) + 1
+    parts = [x.astype("<u4").tobytes() for x in np.split(entries & 0xFFFFFFFF, cut)] if len(entries) else []
+    at = (entries >> 32)[np.concatenate([[0], cut])] if len(entries) else np.empty(0, np.int64)
+    return pa.table([pa.array(texts["a"][at]), pa.array(texts["b"][at]), pa.array(parts, pa.binary())], names=["row_a", "row_b", "places"])
 
-def packed(rows: list[tuple]) -> pa.RecordBatch:
-    columns = list(zip(*rows, strict=True)) if rows else [()] * 4
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [pa.int32()] + [pa.binary()] * 3, strict=True)], names=_PACKED_NAMES)
 
+def repeated_places(sent: DataFrame, shards: int) -> DataFrame:
+    """row_a, row_b, places: for each text that has any, the places whose hash occurs at least twice anywhere.
 
-def _answer(group: pa.Table) -> pa.Table:
-    """Of one shard: the places whose hash occurs at least twice, by text; answers given before are passed on."""
-    keys, places, hashes, index, seen = [], [], [], [], 0
-    out_keys, out_places = [], []
-    for h, r, p in zip(*(group.column(c).to_pylist() for c in _PACKED_NAMES[1:]), strict=True):
-        if h is None:
-            out_keys.append(np.frombuffer(r, "<u8"))
-            out_places.append(p)
-        else:
-            k, q = np.frombuffer(r, "<u8").reshape(-1, 2), np.frombuffer(p, "<u4").reshape(-1, 2)
-            keys.append(k)
-            hashes.append(np.frombuffer(h, "<u8").reshape(-1, 2))
-            index.append(q[:, 0].astype(np.int64) + seen)
-            places.append(q[:, 1])
-            seen += len(k)
-    if hashes:
-        h, keys, index, places = np.concatenate(hashes), np.concatenate(keys), np.concatenate(index), np.concatenate(places)
-        order = np.lexsort((h[:, 1], h[:, 0]))
-        s = h[order]
-        same = (s[1:] == s[:-1]).all(axis=1)
-        twice = np.zeros(len(s), bool)
-        twice[1:] |= same
-        twice[:-1] |= same
-        hit = order[twice]
-        # one row of the sender is one text, but two senders' rows may be alike in key; they are answered apart
-        for o, (r, p, _) in _texts(keys, index[hit], places[hit]):
-            out_keys.append(keys[o])
-            out_places.append(p)
-    both = np.stack(out_keys).view("<i8") if out_keys else np.empty((0, 2), np.int64)
-    return pa.table([pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy()), pa.array(out_places, pa.binary())], names=["row_a", "row_b", "places"])
-
-
-def repeated_places(sent: DataFrame) -> DataFrame:
-    """row_a, row_b, places of hashes that occur at least twice. A shard's size is bounded by how many there are."""
-    return sent.groupBy("shard").applyInArrow(_answer, FOUND)
+    Shards of the hash space decide, shards of the texts collect; each is bounded by how many of them there are.
+    """
+    return sent.groupBy("shard").applyInArrow(_answer(shards), PACKED).groupBy("shard").applyInArrow(_gather, FOUND)
