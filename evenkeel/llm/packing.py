@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import os
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -21,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Remembered, documents, raw, slices, written
+from .common import documents, raw, slices, written
 
 CAPACITY = 2048
 #: The id that ends each document.
@@ -37,21 +38,45 @@ class ChunkEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        tokens = sorted(self.tokenizer.get_vocab().items(), key=lambda x: x[1])
+        self.last = np.zeros(tokens[-1][1] + 1, bool)
+        self.last[[i for t, i in tokens if t.endswith("</w>")]] = True
         self.known: dict[bytes, bytes] = {}
 
-    def encode(self, texts: list[bytes], most: int = 600_000) -> list[bytes]:
+    def encode(self, texts: list[bytes], most: int = 900_000) -> list[bytes]:
         # the tokenizer lower-cases; doing A-Z first only lets more chunks be alike
         split = [t.lower().split() for t in texts]
         if len(self.known) > most:
             self.known.clear()
-        new = list(set().union(*split) - self.known.keys())
-        for i in range(0, len(new), 10_000):
-            part = new[i : i + 10_000]
-            for chunk, found in zip(part, self.tokenizer.encode_batch_fast([c.decode() for c in part], add_special_tokens=False), strict=True):
-                self.known[chunk] = np.array(found.ids, "<u4").tobytes()
-        get = self.known.__getitem__
+        known = self.known
+        new = set().union(*split) - known.keys()
+        # a full stop or comma after an ASCII letter is a pre-token of its own, so the chunk's ids are those of two chunks
+        ended = [c for c in new if c[-1] in b".," and c[-2:-1].islower()]
+        self._learn(list((new.difference(ended) | {c[:-1] for c in ended} | {c[-1:] for c in ended}) - known.keys()))
+        for c in ended:
+            known[c] = known[c[:-1]] + known[c[-1:]]
+        get = known.__getitem__
         return [b"".join(map(get, s)) for s in split]
 
+    def _learn(self, chunks: list[bytes]) -> None:
+        """Words of letters only give one run of tokens, of which just the last ends a word; so many go in one call."""
+        texts = [c.decode() for c in chunks]
+        words = [i for i, t in enumerate(texts) if t.isalpha() and t.lower().isalpha()]
+        for k in range(0, len(words), 5_000):
+            part = words[k : k + 5_000]
+            ids = np.array(self.tokenizer.encode_batch_fast([" ".join([texts[i] for i in part])], add_special_tokens=False)[0].ids, "<u4")
+            ends = np.flatnonzero(self.last[ids]) + 1
+            if len(ends) == len(part):
+                data, begin = ids.tobytes(), 0
+                for i, end in zip(part, (4 * ends).tolist(), strict=True):
+                    self.known[chunks[i]] = data[begin:end]
+                    begin = end
+        rest = [i for i, c in enumerate(chunks) if c not in self.known]
+        for k in range(0, len(rest), 10_000):
+            part = rest[k : k + 10_000]
+            for i, found in zip(part, self.tokenizer.encode_batch_fast([texts[i] for i in part], add_special_tokens=False), strict=True):
+                self.known[chunks[i]] = array("I", found.ids).tobytes()
+
 
 @lru_cache(maxsize=2)
 def encoder(path: str) -> ChunkEncoder:
