@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, fingerprints, jaccard_join, language_id, line_dedup, packing, private_data, quality, substring_dedup, url_rules
+from . import bpe, fingerprints, jaccard_join, language_id, line_dedup, oracles, packing, private_data, quality, substring_dedup, url_rules
 from .common import table
 
 
@@ -35,11 +35,11 @@ def op4_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return url_rules.judged(table(spark, sf_dir, "pages"))
+    return url_rules.judged(table(spark, sf_dir, "pages")).drop("component")
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_dedup.line_digests(table(spark, sf_dir, "documents"))
+    return line_dedup.line_digests(table(spark, sf_dir, "documents")).drop("keep_bitmap")
 
 
 def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -64,4 +64,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(oracles.SQL)
