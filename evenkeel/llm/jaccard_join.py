@@ -337,7 +337,8 @@ def linked_documents(docs: DataFrame, n: int = 5, percent: int = 80, block: int
     total, largest = members.join(sizes, "cluster").agg(F.sum("n_shingles"), F.max("total")).first()
     buckets = max(8, -(-(total or 0) // (block // 4)))
     sized = members.join(sizes, "cluster").withColumn("blocks", F.ceil(F.col("total") / block).cast("int")).drop("total", "n_shingles")
-    found = d.join(sized, ["row_a", "row_b"]).select("cluster", "name", "blocks", "text")
+    # always by a merge join: the members grow with the input, so they are never broadcast
+    found = d.join(sized.hint("merge"), ["row_a", "row_b"]).select("cluster", "name", "blocks", "text")
     sets = found.mapInArrow(shingles, "cluster long, name long, blocks int, shingles binary")
     # a cluster of one block shares a task with others; one of more has a task for each pair of its blocks
     split = F.col("blocks") > 1
