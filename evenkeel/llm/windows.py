@@ -80,6 +80,8 @@ def window_starts(lengths: np.ndarray, width: int) -> np.ndarray:
 # `places` pairs of (index into rows, position), `hashes` the hash of each pair; without hashes the pairs are answers.
 PACKED = "shard int, hashes binary, rows binary, places binary"
 FOUND = "row_a long, row_b long, places binary"
+#: 96 bits of each hash are sent: of 10**13 windows, two differing ones agree with a probability under one in 1,000.
+_SENT = np.dtype([("a", "<u8"), ("b", "<u4")])
 _PACKED_NAMES = ["shard", "hashes", "rows", "places"]
 
 
@@ -95,10 +97,16 @@ def _shard_rows(shard: np.ndarray, hashes: np.ndarray | None, keys: np.ndarray,
         if len(part):
             used, index = np.unique(owner[part], return_inverse=True)
             pairs = np.stack([index.astype("<u4"), places[part].astype("<u4")], axis=1)
-            rows.append((int(shard[part[0]]), None if hashes is None else hashes[part].tobytes(), keys[used].tobytes(), pairs.tobytes()))
+            rows.append((int(shard[part[0]]), None if hashes is None else _sent(hashes[part]), keys[used].tobytes(), pairs.tobytes()))
     return rows
 
 
+def _sent(hashes: np.ndarray) -> bytes:
+    out = np.empty(len(hashes), _SENT)
+    out["a"], out["b"] = hashes[:, 0], hashes[:, 1] >> np.uint64(32)
+    return out.tobytes()
+
+
 def _shard_of(x: np.ndarray, shards: int) -> np.ndarray:
     """By ranges of the upper half, so that shards ascend with x."""
     return ((x >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
@@ -136,7 +144,7 @@ class RepeatSender:
 
 
 def _unpacked(group: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """keys, and index, place of each entry; where a hash goes with the entry, its two halves, else none."""
+    """Row keys; index and place of each entry that has a hash; those hashes; index and place of each answer."""
     keys, pairs, hashes, seen = [np.empty((0, 2), np.uint64)], [np.empty((0, 2), np.int64)], [], 0
     answered = [np.empty((0, 2), np.int64)]
     for h, r, p in zip(*(group.column(c).to_pylist() for c in _PACKED_NAMES[1:]), strict=True):
@@ -144,18 +152,18 @@ def _unpacked(group: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.n
         q = np.frombuffer(p, "<u4").reshape(-1, 2).astype(np.int64) + [seen, 0]
         (answered if h is None else pairs).append(q)
         if h is not None:
-            hashes.append(np.frombuffer(h, "<u8").reshape(-1, 2))
+            hashes.append(np.frombuffer(h, _SENT))
         keys.append(k)
         seen += len(k)
-    return np.concatenate(keys), np.concatenate(pairs), np.concatenate([np.empty((0, 2), np.uint64), *hashes]), np.concatenate(answered)
+    return np.concatenate(keys), np.concatenate(pairs), np.concatenate([np.empty(0, _SENT), *hashes]), np.concatenate(answered)
 
 
 def _answer(shards: int):
     def answer(group: pa.Table) -> pa.Table:
         """Of one shard: the entries whose hash occurs at least twice, packed by the texts' shard; answers are passed on."""
         keys, pairs, h, answered = _unpacked(group)
-        order = np.lexsort((h[:, 1], h[:, 0]))
-        same = (h[order][1:] == h[order][:-1]).all(axis=1)
+        order = np.lexsort((h["b"], h["a"]))
+        same = h[order][1:] == h[order][:-1]
         twice = np.zeros(len(h), bool)
         twice[1:] |= same
         twice[:-1] |= same
