@@ -162,6 +162,8 @@ MOST_LITERALS = 20_000
 
 
 def _literal(values: list, kind: T.DataType) -> Column:
+    if isinstance(kind, T.TimestampNTZType):  # as text, so that no time zone has a say
+        values = [v.isoformat(sep=" ") for v in values]
     return F.lit(values).cast(T.ArrayType(kind)) if values else F.array().cast(T.ArrayType(kind))
 
 

@@ -16,7 +16,7 @@ from ..operators.assign import assign_lpt, assign_round_robin, range_costs
 from ..operators.joins import Options, fine_range_join, range_join
 from ..operators.routing import route_replicate, route_subset
 from ..operators.splitters import MEMBERSHIPS, exact_splits, sample_splits, table_of
-from ..sources.tables import load
+from ..sources.tables import load, utc
 from ..sources.workload import LINEITEM_ID, relation
 from ..streaming import streams
 from . import workloads as X
@@ -138,7 +138,7 @@ for _name in ("customer_orders", "documents_labels"):
 def send_all_duplicates(spark, sf_dir):
     """A control: rows of the plain join, and of the redundant one."""
     b, p = X.skewed(spark, sf_dir, 10000, 10, "product")
-    table = exact_splits(b, "bx", X.K, "upper", X.K)
+    table = exact_splits(b, "bx", X.K * X.FINE, "upper", X.K)
     twice = baselines.send_all_join(b, p, [("bx", "px")], table).groupBy().agg(F.count("*").alias("redundant"))
     return b.join(p, F.col("bx") == F.col("px")).groupBy().agg(F.count("*").alias("plain")).join(F.broadcast(twice)).select("plain", (F.col("redundant") > F.col("plain")).alias("repeats_answers"))
 
@@ -471,7 +471,7 @@ _add(
 )
 _add(
     "window_recent_events",
-    lambda spark, sf_dir: load(spark, sf_dir, "events").select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-86_400_000_000, 0)).alias("last_day")),
+    lambda spark, sf_dir: utc(load(spark, sf_dir, "events")).select("event_id", F.count("*").over(W.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-86_400_000_000, 0)).alias("last_day")),
     "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS last_day FROM events",
 )
 _add("set_operations", lambda spark, sf_dir: load(spark, sf_dir, "customer").select("c_nationkey").intersect(load(spark, sf_dir, "supplier").select("s_nationkey")).unionByName(load(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("c_nationkey")).exceptAll(load(spark, sf_dir, "supplier").select("s_nationkey").distinct())), "SELECT * FROM (SELECT c_nationkey FROM customer INTERSECT SELECT s_nationkey FROM supplier) UNION ALL SELECT * FROM (SELECT n_nationkey FROM nation EXCEPT ALL SELECT DISTINCT s_nationkey FROM supplier)")

@@ -18,6 +18,12 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def utc(df: DataFrame) -> DataFrame:
+    """Timestamps without zone become instants of UTC, whatever the session's zone; event times need instants."""
+    plain = [c for c, kind in df.dtypes if kind == "timestamp_ntz"]
+    return df.withColumns({c: F.concat(F.col(c).cast("string"), F.lit("Z")).cast("timestamp") for c in plain}) if plain else df
+
+
 def read(spark: SparkSession, path: str, kind: str = "parquet", schema=None, **options) -> DataFrame:
     """parquet, orc, csv or json; text formats need a schema, so that nothing is inferred by an extra pass."""
     if kind in ("csv", "json") and schema is None:

@@ -14,15 +14,15 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ..operators.joins import Options, key_pairs, split_table
 from ..operators.routing import PID, route_replicate, route_subset
 from ..operators.splitters import SplitTable
-from ..sources.tables import scratch_dir
+from ..sources.tables import load, scratch_dir, utc
 
 
 def stream_of(spark: SparkSession, sf_dir: str, name: str, files_per_trigger: int = 64) -> DataFrame:
     """A given table as a file stream."""
-    from ..sources.tables import load
-
-    schema = load(spark, sf_dir, name).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).option("pathGlobFilter", "*.parquet").parquet(f"{sf_dir}/{name}.parquet" if _is_folder(spark, f"{sf_dir}/{name}.parquet") else f"{sf_dir}/{name}.parque[t]")
+    path = f"{sf_dir}/{name}.parquet"
+    reader = spark.readStream.schema(load(spark, sf_dir, name).schema).option("maxFilesPerTrigger", files_per_trigger)
+    # a file source wants a folder or a pattern, and a table may be one file
+    return utc(reader.parquet(path if _is_folder(spark, path) else f"{sf_dir}/{name}.parque[t]"))
 
 
 def _is_folder(spark: SparkSession, path: str) -> bool:
