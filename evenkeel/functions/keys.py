@@ -34,4 +34,4 @@ def normalised(key: Column, kind: T.DataType) -> Column:
 
 def key_of(columns: list[str]) -> Column:
     """A single orderable key; several columns become a struct, compared from left to right."""
-    return F.col(columns[0]) if len(columns) == 1 else F.when(F.lit(True), F.struct(*columns))
+    return F.col(columns[0]) if len(columns) == 1 else F.struct(*columns)

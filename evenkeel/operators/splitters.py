@@ -164,6 +164,9 @@ MOST_LITERALS = 20_000
 def _literal(values: list, kind: T.DataType) -> Column:
     if isinstance(kind, T.TimestampNTZType):  # as text, so that no time zone has a say
         values = [v.isoformat(sep=" ") for v in values]
+    if isinstance(kind, T.StructType) and values:
+        parts = [F.struct(*(_literal([x], f.dataType)[0].alias(f.name) for x, f in zip(v, kind.fields, strict=True))) for v in values]
+        return F.array(*parts).cast(T.ArrayType(kind))
     return F.lit(values).cast(T.ArrayType(kind)) if values else F.array().cast(T.ArrayType(kind))
 
 
