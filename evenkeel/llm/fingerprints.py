@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from .common import SPACE, documents, shards
 
-BINS = 64
+BINS = 128
 WIDTH = 5
 #: Text bytes (as stored) of one range of documents.
 RANGE_BYTES = 4 << 20
@@ -53,14 +53,14 @@ def _gamma(h: Column) -> Column:
 
 
 def sample(h: Column, log_weight: Column | None) -> Column:
-    """bin, rank and sample of one term in one ascending number: 6, 41 and 16 bits."""
+    """bin, rank and sample of one term in one ascending number: 7, 40 and 16 bits."""
     b = _unit(h, 16)
     r, c = bound(F.xxhash64(h, F.lit(1)), _gamma), bound(F.xxhash64(h, F.lit(2)), _gamma)
 
     def coded(rank: Column, t: Column) -> Column:
-        value = F.floor((rank + 96.0) * float(1 << 34)).cast("bigint")
+        value = F.floor((rank + 96.0) * float(1 << 33)).cast("bigint")
         tag = F.pmod(F.xxhash64(h, t), F.lit(65535)) + 1
-        return F.shiftleft(h.bitwiseAND(BINS - 1), 57) + F.shiftleft(value, 16) + tag
+        return F.shiftleft(h.bitwiseAND(BINS - 1), 56) + F.shiftleft(value, 16) + tag
 
     # a weight of one makes t = 0
     once = coded(F.ln(c) - r * (1 - b), F.lit(0).cast("bigint"))
@@ -79,8 +79,8 @@ def samples(text: Column, width: int = WIDTH) -> Column:
         return F.when(F.size(F.array_distinct(s)) == F.size(s), F.transform(s, lambda h: sample(h, None))).otherwise(weighted)
 
     def winners(p: Column) -> Column:
-        first = F.filter(p, lambda x, i: (i == 0) | (F.shiftright(x, 57) != F.shiftright(F.element_at(p, F.greatest(i, F.lit(1))), 57)))
-        return F.transform(first, lambda x: (F.shiftright(x, 57) * 65536 + x.bitwiseAND(65535)).cast("int"))
+        first = F.filter(p, lambda x, i: (i == 0) | (F.shiftright(x, 56) != F.shiftright(F.element_at(p, F.greatest(i, F.lit(1))), 56)))
+        return F.transform(first, lambda x: (F.shiftright(x, 56) * 65536 + x.bitwiseAND(65535)).cast("int"))
 
     return bound(F.sort_array(bound(term_hashes(text, width), of_terms)), winners)
 

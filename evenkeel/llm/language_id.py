@@ -106,7 +106,7 @@ def _softmax(z: np.ndarray) -> np.ndarray:
     return e / e.sum(axis=1, keepdims=True)
 
 
-def training_segments(docs: DataFrame, per_language: int, segments: int = 6, words: int = 40) -> list[tuple[str, list[bytes]]]:
+def training_segments(docs: DataFrame, per_language: int, segments: int = 4, words: int = 30) -> list[tuple[str, list[bytes]]]:
     """(lang, words) of at most about `per_language` rows for each language, chosen by a hash of doc_id."""
     labelled = documents(docs, "lang").where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     counts = labelled.groupBy("lang").count()
@@ -128,7 +128,7 @@ def training_segments(docs: DataFrame, per_language: int, segments: int = 6, wor
     return sorted(zip(rows.column("lang").to_pylist(), (w.split() for w in rows.column("words").to_pylist()), strict=True), key=lambda x: (x[0], x[1]))
 
 
-def train(segments: list[tuple[str, list[bytes]]], dim: int = 16, epochs: int = 4, rate: float = 0.5, seed: int = 7, precision: float = 0.99) -> LanguageModel | None:
+def train(segments: list[tuple[str, list[bytes]]], dim: int = 16, epochs: int = 3, rate: float = 0.5, seed: int = 7, precision: float = 0.99) -> LanguageModel | None:
     """Mini-batch SGD on embeddings and softmax; the last tenth calibrates. Classes weigh alike whatever their counts."""
     segments = [(lang, w) for lang, w in segments if any(has_letters(x) for x in w)]
     labels = sorted({lang for lang, _ in segments})
@@ -138,7 +138,7 @@ def train(segments: list[tuple[str, list[bytes]]], dim: int = 16, epochs: int =
     y = np.array([labels.index(lang) for lang, _ in segments])
     bags = []
     for _, words in segments:
-        bags.append(subwords([w for w in words if has_letters(w)])[0])
+        bags.append(subwords([w for w in words if has_letters(w)])[0].astype(np.uint16))  # BUCKETS fit
     order = rng.permutation(len(bags))
     cut = max(1, len(bags) // 10) if len(bags) >= 20 else 0
     kept, fit = order[:cut], order[cut:]
