@@ -107,7 +107,7 @@ def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         maps = []
         for places in batch.column("places").to_pylist():
             at = np.frombuffer(b"".join(places), "<u4")
-            keep = np.ones(int(at.max()) + 1, bool)
+            keep = np.ones((int(at.max()) // 8 + 1) * 8, bool)  # whole bytes, so that none is padded with drops
             keep[at] = False
             maps.append(zlib.compress(np.packbits(keep).tobytes()))
         yield pa.RecordBatch.from_arrays([batch.column("row_a"), batch.column("row_b"), pa.array(maps, pa.binary())], names=["row_a", "row_b", "keep_bitmap"])
