@@ -1,8 +1,7 @@
 """Byte-level BPE encoding with a hierarchical-bitmap rank queue, and decoding.
 
 A pre-token's bytes are a linked list of symbols. Every adjacent pair that has a merge rank puts its left position into
-that rank's bucket; a bitmap of 64-bit words over the ranks, with two levels of summary words above it, gives the next
-rank by find-first-set. Entries whose pair has changed since are skipped when they come up. One merge costs a few word
+that rank's bucket; a bitmap over the ranks with a summary word above it gives the next rank by find-first-set. Entries whose pair has changed since are skipped when they come up. One merge costs a few word
 operations however long the pre-token is, so very long ones stay near linear.
 
 Defined results: a null text is empty and has no ids; pre-tokens are encoded apart; special tokens are ordinary text.
@@ -24,41 +23,41 @@ from .common import Remembered, documents, raw, slices
 
 
 class RankQueue:
-    """A queue of positions by rank: push, and pop from the least rank, leftmost first."""
+    """A queue of positions by rank: push, and pop the least rank with all its positions.
+
+    Two levels: a word of 256 bits says which of 256 ranks have a bucket, and a summary word which of those are not 0.
+    """
+
+    BIT = [1 << i for i in range(256)]
 
     def __init__(self, ranks: int):
-        self.leaves = [0] * (ranks // 64 + 1)
-        self.middle = [0] * (ranks // 4096 + 1)
-        self.top = 0
+        self.words = [0] * (ranks // 256 + 1)
+        self.summary = 0
         self.buckets: dict[int, list[int]] = {}
 
     def push(self, rank: int, position: int) -> None:
         bucket = self.buckets.get(rank)
         if bucket is None:
             self.buckets[rank] = [position]
-            leaf, middle = rank >> 6, rank >> 12
-            self.leaves[leaf] |= 1 << (rank & 63)
-            self.middle[middle] |= 1 << (leaf & 63)
-            self.top |= 1 << middle
+            word = rank >> 8
+            if not self.words[word]:
+                self.summary |= 1 << word
+            self.words[word] |= self.BIT[rank & 255]
         else:
             bucket.append(position)
 
     def pop(self) -> tuple[int, list[int]] | None:
-        """The least rank and its positions, which leave the queue."""
-        if not self.top:
+        """The least rank and its positions, which leave the queue; find-first-set on either level."""
+        summary = self.summary
+        if not summary:
             return None
-        middle = (self.top & -self.top).bit_length() - 1
-        word = self.middle[middle]
-        leaf = (middle << 6) + (word & -word).bit_length() - 1
-        bits = self.leaves[leaf]
-        rank = (leaf << 6) + (bits & -bits).bit_length() - 1
-        bits &= bits - 1
-        self.leaves[leaf] = bits
+        word = (summary & -summary).bit_length() - 1
+        bits = self.words[word]
+        first = bits & -bits
+        self.words[word] = bits = bits ^ first
         if not bits:
-            word &= word - 1
-            self.middle[middle] = word
-            if not word:
-                self.top &= ~(1 << middle)
+            self.summary = summary & (summary - 1)
+        rank = (word << 8) + first.bit_length() - 1
         return rank, self.buckets.pop(rank)
 
 
@@ -71,54 +70,53 @@ class BytePairCodec:
         self.tokens = {i: t for t, i in self.ranks.items()}
         self.find = regex.compile(pattern).findall
         self.queue = RankQueue(max(self.tokens) + 1)
-        self.remembered = Remembered(lambda word: tuple(self.encode_word(word.encode())))
+        self.bytes = [self.ranks[bytes([i])] for i in range(256)]
+        # two neighbours merge if their bytes together are a token, however they came about
+        self.pairs: dict[int, int] = {}
+        for token, rank in self.ranks.items():
+            for i in range(1, len(token)):
+                left, right = self.ranks.get(token[:i]), self.ranks.get(token[i:])
+                if left is not None and right is not None:
+                    self.pairs[left << 32 | right] = rank
+        self.remembered = Remembered(lambda word: tuple(self.encode_word(word.encode())), 1_000_000)
 
     def encode_word(self, word: bytes) -> list[int]:
-        ranks = self.ranks
-        if word in ranks:
-            return [ranks[word]]
-        n = len(word)
-        symbol: list[bytes | None] = [word[i : i + 1] for i in range(n)]
+        if (whole := self.ranks.get(word)) is not None:
+            return [whole]
+        symbols = list(map(self.bytes.__getitem__, word))
+        n, pairs, push = len(symbols), self.pairs.get, self.queue.push
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        queue = self.queue
-
-        def offer(i: int) -> None:
-            j = after[i]
-            if j < n:
-                rank = ranks.get(symbol[i] + symbol[j])
-                if rank is not None:
-                    queue.push(rank, i)
-
         for i in range(n - 1):
-            offer(i)
-        while (found := queue.pop()) is not None:
+            if (rank := pairs(symbols[i] << 32 | symbols[i + 1])) is not None:
+                push(rank, i)
+        while (found := self.queue.pop()) is not None:
             rank, positions = found
             if len(positions) > 1:
                 heapify(positions)  # equal ranks merge from left to right
-            pair, lower = self.tokens[rank], False
+            lower = False
             while positions and not lower:
                 i = heappop(positions)
-                if symbol[i] is None or (j := after[i]) >= n or symbol[i] + symbol[j] != pair:
+                if symbols[i] < 0 or (j := after[i]) >= n or pairs(symbols[i] << 32 | symbols[j]) != rank:
                     continue  # stale
-                symbol[i], symbol[j] = pair, None
+                symbols[i], symbols[j] = rank, -1
                 after[i] = k = after[j]
                 if k < n:
                     before[k] = i
-                for left in (before[i], i):
-                    if left >= 0 and after[left] < n:
-                        new = ranks.get(symbol[left] + symbol[after[left]])
+                    if (new := pairs(rank << 32 | symbols[k])) is not None:
                         if new == rank:
-                            heappush(positions, left)
-                        elif new is not None:
-                            queue.push(new, left)
-                            lower |= new < rank
+                            heappush(positions, i)
+                        else:
+                            push(new, i)
+                            lower = new < rank
+                if (h := before[i]) >= 0 and (new := pairs(symbols[h] << 32 | rank)) is not None:
+                    if new == rank:
+                        heappush(positions, h)
+                    else:
+                        push(new, h)
+                        lower |= new < rank
             for i in positions:  # a lower rank has come up and goes first
-                queue.push(rank, i)
-        ids, i = [], 0
-        while i < n:
-            ids.append(ranks[symbol[i]])
-            i = after[i]
-        return ids
+                push(rank, i)
+        return [s for s in symbols if s >= 0]
 
     def encode(self, text: str) -> list[int]:
         ids: list[int] = []
