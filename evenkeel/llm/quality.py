@@ -26,7 +26,9 @@ from .common import documents, raw, slices, written
 SYMBOLS = b"#*$%&|<>"
 MEASURES = ("chars_per_token", "byte_share", "token_entropy")
 #: Least distance of a band's edge from the quartile, by measure.
-FLOORS = (0.6, 0.02, 1.2)
+FLOORS = (0.45, 0.02, 0.85)
+#: Groups whose bands are broadcast; more are joined by a shuffle, whose hot groups Spark may split.
+MOST_BROADCAST = 10_000
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 MEASURED = "doc_id long, row_a long, row_b long, " + ", ".join(f"{c} long" for c in COUNTS) + ", script string, " + ", ".join(f"{m} double" for m in MEASURES)
 
@@ -139,13 +141,15 @@ def bands(rows: DataFrame, width: float) -> DataFrame:
     return rows.where(~F.col("base_failed")).groupBy("band").agg(F.count("*").alias("band_rows"), *edges)
 
 
-def judged(docs: DataFrame, vocabulary_path: str, width: float = 4.0, least_rows: int = 50) -> DataFrame:
+def judged(docs: DataFrame, vocabulary_path: str, width: float = 2.5, least_rows: int = 50) -> DataFrame:
     """measured() with base_failed, band (the group) and kept."""
     lang = "lang" in docs.columns
     rows = measured(docs, vocabulary_path, *(["lang"] if lang else []))
     named = F.concat(F.lit("lang:"), F.col("lang").cast("string")) if lang else F.lit(None).cast("string")
     rows = written(rows.withColumn("base_failed", base_failed()).withColumn("band", F.coalesce(named, F.concat(F.lit("script:"), "script"))))
-    own = bands(rows, width)
+    own = written(bands(rows, width))
+    if own.count() <= MOST_BROADCAST:
+        own = F.broadcast(own)
     whole = bands(rows.withColumn("band", F.lit("all")), width).drop("band")
     edges = [f"{m}_{e}" for m in MEASURES for e in ("low", "high")]
     whole = whole.select(*(F.col(e).alias(f"all_{e}") for e in edges))
