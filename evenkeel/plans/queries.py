@@ -64,10 +64,10 @@ def _splits(parts: int, source: str = "b", column: str = "bx") -> str:
       JOIN (SELECT unnest(range(1, {parts})) AS i) c ON o.rn = (c.i * o.cnt) // {parts})"""
 
 
-def _routed(name: str, ranges: int, k: int = X.K, sample: str | None = None) -> str:
+def _routed(name: str, ranges: int, k: int = X.K, sample: str | None = None, source: tuple[str, str] = ("b", "bx")) -> str:
     if not ranges:
         return f"""{_skewed(name)}, rb AS (SELECT brid, bx, bpay, {_h("bx")} % {k} AS pid FROM b), rp AS (SELECT prid, px, ppay, {_h("px")} % {k} AS pid FROM p)"""
-    splits = _splits(k * ranges) if sample is None else f"{sample}, {_splits(k * ranges, 'sm')}"
+    splits = _splits(k * ranges, *source) if sample is None else f"{sample}, {_splits(k * ranges, 'sm')}"
     return f"""{_skewed(name)}, {splits},
     ks AS (SELECT bx AS x FROM b UNION SELECT px FROM p),
     lk AS (SELECT x, count(*) FILTER (split < x) AS lo, greatest(1, count(*) FILTER (split = x)) AS span FROM ks, sp GROUP BY x),
@@ -325,6 +325,20 @@ _add(
     f"WITH {_BASE}, {_relation('b', 10000, 'product')}, {_relation('p', 10000, 'product')} SELECT count(*) AS output_rows FROM b JOIN p ON bx = px",
 )
 
+_add("imbalance_building_fine", lambda spark, sf_dir: M.imbalance(X.all_loads(spark, sf_dir, "build_x20k", X.FINE), "build_rows"), f"WITH {_routed('build_x20k', X.FINE)}, {_all_loads()} SELECT max(build_rows) AS most, min(build_rows) AS least, round(max(build_rows) / avg(build_rows), 6) AS max_over_mean, round(max(build_rows) / nullif(min(build_rows), 0), 6) AS max_over_min, round(100 * (max(build_rows) - min(build_rows)) / nullif(min(build_rows), 0), 6) AS spread_percent FROM ld")
+_add("loads_probe_vector", lambda spark, sf_dir: X.probe_vector_loads(spark, sf_dir, "probe_x20k", X.FINE), f"WITH {_routed('probe_x20k', X.FINE, source=('p', 'px'))}, {_all_loads()} SELECT pid, build_rows, probe_rows, output_rows, cost FROM ld")
+_add("choice_regret", X.choice_regret)
+
+
+def sized_join(spark, sf_dir):
+    """The smaller side builds, the skewed larger side gives the splits."""
+    out, decision = X.adaptive_skew_join(*X.sized_sides(spark, sf_dir), [("s_suppkey", "ref")], k=X.K, ranges=X.FINE)
+    return out.groupBy("s_nationkey").agg(F.count("*").alias("n"), F.sum("ppay").alias("pay")).withColumn("cut_from", F.lit(decision.balance))
+
+
+_add("join_different_sizes", sized_join, f"""WITH {_BASE}, {_relation('p', 50000, 'linear')}, s AS (SELECT count(*) AS m FROM supplier)
+  SELECT s_nationkey, count(*) AS n, sum(ppay)::BIGINT AS pay, 'probe' AS cut_from FROM supplier JOIN (SELECT CASE WHEN px = 1 THEN 1 ELSE px % m END AS ref, ppay FROM p, s) ON s_suppkey = ref GROUP BY 1""")
+
 # Sweeps: shape of the published tables in exact loads -----------------------------------------------------------------------
 
 

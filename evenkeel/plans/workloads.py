@@ -15,7 +15,7 @@ from ..operators.routing import route_hash, route_replicate, route_subset
 from ..operators.splitters import SplitTable, exact_splits
 from ..sources.tables import load
 from ..sources.workload import relation, scaled
-from .planner import adaptive_skew_join
+from .planner import adaptive_skew_join, choose_plan
 
 K = 30
 #: Fine ranges by relation size: eight samples a range need rows enough.
@@ -98,6 +98,34 @@ def all_loads(spark: SparkSession, sf_dir: str, name: str, ranges: int, k: int =
     return M.loads(b, p, "bx", "px", k)
 
 
+def probe_vector_loads(spark: SparkSession, sf_dir: str, name: str, ranges: int, k: int = K) -> DataFrame:
+    """Loads if the probing side's exact vector routes both sides: even probing rows, uneven building rows."""
+    b, p = skewed(spark, sf_dir, *SKEWS[name])
+    table = exact_splits(p, "px", k * ranges, "upper", k)
+    return M.loads(route_subset(b, ["bx"], table, row_id=["brid"]), route_replicate(p, ["px"], table), "bx", "px", k)
+
+
+def sized_sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """Sides of very different size, the large one with a hot key: suppliers and generated references to them."""
+    suppliers = load(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey")
+    n = suppliers.count()
+    _, p = skewed(spark, sf_dir, 1, 50000, "linear")
+    return suppliers, p.select(F.when(F.col("px") == 1, 1).otherwise(F.col("px") % n).alias("ref"), "ppay")
+
+
+def choice_regret(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each generated join: the chosen method, its exact makespan, and the better one of plain hash and fine ranges."""
+    out = None
+    for name in ("build_x1", "build_x20k", "probe_x20k", "product_10k_10"):
+        sides = SKEWS[name]
+        b, p = skewed(spark, sf_dir, *sides)
+        decision = choose_plan(b, p, [("bx", "px")], K, FINE)[0]
+        cost = {m: all_loads(spark, sf_dir, name, r).agg(F.max("cost").alias(m)) for m, r in (("hash", 0), ("fine", FINE))}
+        one = cost["hash"].join(F.broadcast(cost["fine"])).select(F.lit(name).alias("workload"), F.lit(decision.method).alias("chosen"), "hash", "fine", F.round(F.col(decision.method) / F.least("hash", "fine"), 4).alias("regret"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 BASELINES: dict[str, Callable[[DataFrame, DataFrame, list], DataFrame]] = {
     "hash_buckets_rr": lambda a, b, on: B.hashed_buckets_join(a, b, on, K, FINE),
     "hash_buckets_lpt": lambda a, b, on: B.scheduled_buckets_join(a, b, on, K, FINE),
