@@ -136,27 +136,59 @@ def forest(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return nodes[other], nodes[root[other]]
 
 
-def stars(hashes: np.ndarray, nodes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct hashes with their least node, and edges (node, least node) for the others."""
-    order = np.lexsort((nodes, hashes))
-    h, n = hashes[order], nodes[order]
-    first = np.ones(len(h), bool)
-    first[1:] = h[1:] != h[:-1]
-    hub = n[first][np.cumsum(first) - 1]
-    other = n != hub
-    return h[first], n[first], n[other], hub[other]
+def parity_sketch(s: np.ndarray) -> bytes:
+    """A bit for each bucket of the hashes' lower bits: whether an odd number of shingles is in it.
+
+    Two sets differ in at least as many shingles as their sketches differ in bits, also after folding both in half.
+    """
+    bits = max(64, 1 << max(0, len(s) - 1).bit_length())
+    return np.packbits((np.bincount((s & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1).astype(np.uint8)).tobytes()
+
+
+def may_link(sizes: np.ndarray, sketches: list[bytes], percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs whose sketches don't rule a link out."""
+    width = min(map(len, sketches))
+    rows = []
+    for x in sketches:
+        bits = np.frombuffer(x, "<u8")
+        while 8 * len(bits) > width:
+            bits = bits[: len(bits) // 2] ^ bits[len(bits) // 2 :]
+        rows.append(bits)
+    rows = np.stack(rows)
+    us, vs = [], []
+    for i in range(len(rows) - 1):
+        differ = np.bitwise_count(rows[i + 1 :] ^ rows[i]).sum(axis=1, dtype=np.int64)
+        at = np.flatnonzero((100 + percent) * differ <= (100 - percent) * (sizes[i + 1 :] + sizes[i]))
+        us.append(np.full(len(at), i))
+        vs.append(at + i + 1)
+    return np.concatenate(us), np.concatenate(vs)
+
+
+#: A part that more classes of one slice, or more in all, share links them all without a look at their sketches.
+MOST_LOCAL, MOST_COMPARED = 256, 1000
+_SENT = "shard int, hashes binary, nodes binary, many boolean"
+_MET = "u long, v long, nodes array<bigint>"
 
 
-_SENT = "shard int, hashes binary, nodes binary"
+def _sent(rows: list[tuple]) -> pa.RecordBatch:
+    columns = list(zip(*rows, strict=True)) if rows else [()] * 4
+    types = [pa.int32(), pa.binary(), pa.binary(), pa.bool_()]
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["shard", "hashes", "nodes", "many"])
 
 
-def _sent(rows: list[tuple]) -> pa.RecordBatch:
-    columns = list(zip(*rows, strict=True)) if rows else [()] * 3
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [pa.int32(), pa.binary(), pa.binary()], strict=True)], names=["shard", "hashes", "nodes"])
+def _runs(hashes: np.ndarray, nodes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct (hash, node) in order, where each hash begins, and how many nodes it has."""
+    order = np.lexsort((nodes, hashes))
+    h, n = hashes[order], nodes[order]
+    keep = np.ones(len(h), bool)
+    keep[1:] = (h[1:] != h[:-1]) | (n[1:] != n[:-1])
+    h, n = h[keep], n[keep]
+    begin = np.flatnonzero(np.append(True, h[1:] != h[:-1])) if len(h) else np.empty(0, np.int64)
+    return h, n, begin, np.diff(np.append(begin, len(h)))
 
 
-def candidate_edges(d: DataFrame, n: int, percent: int, parts: int) -> DataFrame:
-    """u, v: classes (first halves of their hashes) that have a part in common, as forests."""
+def candidate_groups(d: DataFrame, n: int, percent: int, parts: int) -> DataFrame:
+    """u, v: classes linked for further search; or nodes: few classes that have a part in common."""
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         done: set[int] = set()
@@ -171,18 +203,24 @@ def candidate_edges(d: DataFrame, n: int, percent: int, parts: int) -> DataFrame
                     found.append((part_hashes(s, percent), name))
             if not found:
                 continue
+            h, x, begin, size = _runs(np.concatenate([f for f, _ in found]), np.repeat(np.array([y for _, y in found], np.uint64), [len(f) for f, _ in found]))
             # a part that many texts of the slice share is sent once; the slice links those texts itself
-            hashes, nodes, u, v = stars(np.concatenate([h for h, _ in found]), np.repeat(np.array([x for _, x in found], np.uint64), [len(h) for h, _ in found]))
-            u, v = forest(u, v)
-            shard = ((hashes >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int64)
-            rows = [(int(shard[p[0]]), hashes[p].tobytes(), nodes[p].tobytes()) for p in np.split(np.arange(len(shard)), np.flatnonzero(np.diff(shard)) + 1) if len(p)]
+            many = np.repeat(size > MOST_LOCAL, size)
+            first = np.zeros(len(h), bool)
+            first[begin] = True
+            u, v = forest(x[many & ~first], x[np.repeat(begin, size)][many & ~first])
+            rows = []
+            for flag, chosen in ((False, ~many), (True, many & first)):
+                hs, xs = h[chosen], x[chosen]
+                shard = ((hs >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int64)
+                rows += [(int(shard[p[0]]), hs[p].tobytes(), xs[p].tobytes(), flag) for p in np.split(np.arange(len(shard)), np.flatnonzero(np.diff(shard)) + 1) if len(p)]
             if len(u):
-                rows.append((int(u[0] % np.uint64(parts)), None, np.stack([u, v]).tobytes()))
+                rows.append((int(u[0] % np.uint64(parts)), None, np.stack([u, v]).tobytes(), True))
             yield _sent(rows)
 
     def meet(group: pa.Table) -> pa.Table:
-        hashes, nodes, us, vs = [np.empty(0, np.uint64)], [np.empty(0, np.uint64)], [], []
-        for h, x in zip(group.column("hashes").to_pylist(), group.column("nodes").to_pylist(), strict=True):
+        hashes, nodes, flags, us, vs = [np.empty(0, np.uint64)], [np.empty(0, np.uint64)], [np.empty(0, bool)], [], []
+        for h, x, many in zip(*(group.column(c).to_pylist() for c in ("hashes", "nodes", "many")), strict=True):
             x = np.frombuffer(x, "<u8")
             if h is None:
                 us.append(x[: len(x) // 2])
@@ -190,11 +228,42 @@ def candidate_edges(d: DataFrame, n: int, percent: int, parts: int) -> DataFrame
             else:
                 hashes.append(np.frombuffer(h, "<u8"))
                 nodes.append(x)
-        _, _, u, v = stars(np.concatenate(hashes), np.concatenate(nodes))
-        u, v = forest(np.concatenate([u, *us]), np.concatenate([v, *vs]))
-        return pa.table({"u": u.view("<i8"), "v": v.view("<i8")})
-
-    return d.select("text").mapInArrow(send, _SENT).groupBy("shard").applyInArrow(meet, "u long, v long")
+                flags.append(np.full(len(x), many))
+        hashes, flags = np.concatenate(hashes), np.concatenate(flags)
+        hot = np.unique(hashes[flags])
+        h, x, begin, size = _runs(hashes, np.concatenate(nodes))
+        whole = np.isin(h[begin], hot) | (size > MOST_COMPARED)
+        star = np.repeat(whole, size)
+        u, v = forest(np.concatenate([x[star], *us]), np.concatenate([x[np.repeat(begin, size)][star], *vs]))
+        pair = begin[~whole & (size == 2)]
+        lists = {p.tobytes() for p in np.unique(np.stack([x[pair], x[pair + 1]], axis=1), axis=0)} if len(pair) else set()
+        lists |= {x[b : b + k].tobytes() for b, k in zip(begin[~whole & (size > 2)].tolist(), size[~whole & (size > 2)].tolist(), strict=True)}
+        few = pa.array([np.frombuffer(b, "<i8") for b in lists], pa.list_(pa.int64()))
+        none = pa.nulls(len(few), pa.int64())
+        edges = pa.table([pa.array(u.view("<i8")), pa.array(v.view("<i8")), pa.nulls(len(u), pa.list_(pa.int64()))], names=["u", "v", "nodes"])
+        return pa.concat_tables([edges, pa.table([none, none, few], names=["u", "v", "nodes"])])
+
+    return d.select("text").mapInArrow(send, _SENT).groupBy("shard").applyInArrow(meet, _MET)
+
+
+def compared(groups: DataFrame, sketches: DataFrame, percent: int, buckets: int) -> DataFrame:
+    """u, v: of classes that share a part, those whose sketches don't rule a link out, as forests."""
+
+    def compare(group: pa.Table) -> pa.Table:
+        order = np.argsort(group.column("group").to_numpy(), kind="stable")
+        names, sizes, sketch = group.column("node").to_numpy()[order], group.column("n_shingles").to_numpy()[order], group.column("sketch").take(pa.array(order)).to_pylist()
+        us, vs = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+        for part in np.split(np.arange(len(order)), np.flatnonzero(np.diff(group.column("group").to_numpy()[order])) + 1):
+            if len(part) > 1:
+                i, j = may_link(sizes[part], sketch[part[0] : part[-1] + 1], percent)
+                us.append(names[part[i]])
+                vs.append(names[part[j]])
+        u, v = forest(np.concatenate(us), np.concatenate(vs))
+        return pa.table({"u": u, "v": v})
+
+    few = groups.where("nodes is not null").select("nodes").distinct().select(F.xxhash64("nodes").alias("group"), F.explode("nodes").alias("node"))
+    known = few.join(sketches, "node").select("group", "node", "n_shingles", "sketch")
+    return known.groupBy(F.pmod("group", F.lit(buckets)).alias("bucket")).applyInArrow(lambda g: compare(g), "u long, v long")
 
 
 # Search in a cluster -----------------------------------------------------------------------------------------------
@@ -320,18 +389,22 @@ def linked_documents(docs: DataFrame, n: int = 5, percent: int = 80, block: int
         for batch in slices(batches):
             sets = shingle_sets(raw(batch), n)
             names = np.array([set_class(s) for s in sets], np.uint64).reshape(-1, 2).view("<i8")
-            columns = [batch.column("doc_id"), batch.column("row_a"), batch.column("row_b"), pa.array([len(s) for s in sets], pa.int64()), pa.array(names[:, 0].copy()), pa.array(names[:, 1].copy())]
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "row_a", "row_b", "n_shingles", "class_a", "class_b"])
+            columns = [batch.column("doc_id"), batch.column("row_a"), batch.column("row_b"), pa.array([len(s) for s in sets], pa.int64()), pa.array(names[:, 0].copy()), pa.array(names[:, 1].copy()), pa.array([parity_sketch(s) for s in sets], pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "row_a", "row_b", "n_shingles", "class_a", "class_b", "sketch"])
 
     def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             sets = [s.tobytes() for s in shingle_sets(raw(batch), n)]
             yield pa.RecordBatch.from_arrays([batch.column(c) for c in ("cluster", "name", "blocks")] + [pa.array(sets, pa.binary())], names=["cluster", "name", "blocks", "shingles"])
 
-    digests = written(d.mapInArrow(digest, "doc_id long, row_a long, row_b long, n_shingles long, class_a long, class_b long"))
+    digests = written(d.mapInArrow(digest, "doc_id long, row_a long, row_b long, n_shingles long, class_a long, class_b long, sketch binary"))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_a", "row_b")).alias("first")
     classes = digests.where("n_shingles > 0").groupBy("class_a", "class_b").agg(first, F.max("n_shingles").alias("n_shingles"))
-    clusters = written(components(candidate_edges(d, n, percent, shards(docs, 4 << 20))).withColumnRenamed("component", "cluster"))
+    parts = shards(docs, 4 << 20)
+    groups = written(candidate_groups(d, n, percent, parts))
+    sketches = digests.where("n_shingles > 0").groupBy(F.col("class_a").alias("node")).agg(F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch"))
+    edges = groups.where("nodes is null").select("u", "v").unionByName(compared(groups, sketches, percent, parts))
+    clusters = written(components(edges).withColumnRenamed("component", "cluster"))
     members = written(classes.join(clusters, F.col("class_a") == F.col("node")).select("cluster", F.col("class_a").alias("name"), "n_shingles", "first.row_a", "first.row_b"))
     sizes = members.groupBy("cluster").agg(F.sum("n_shingles").alias("total"))
     total, largest = members.join(sizes, "cluster").agg(F.sum("n_shingles"), F.max("total")).first()
