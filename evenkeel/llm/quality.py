@@ -150,13 +150,12 @@ def judged(docs: DataFrame, vocabulary_path: str, width: float = 2.5, least_rows
     own = written(bands(rows, width))
     if own.count() <= MOST_BROADCAST:
         own = F.broadcast(own)
-    whole = bands(rows.withColumn("band", F.lit("all")), width).drop("band")
-    edges = [f"{m}_{e}" for m in MEASURES for e in ("low", "high")]
-    whole = whole.select(*(F.col(e).alias(f"all_{e}") for e in edges))
-    found = rows.join(own, "band", "left").join(F.broadcast(whole), how="left")  # one row
+    # the bands of all rows, for small groups: one row of six numbers
+    whole = bands(rows.withColumn("band", F.lit("all")), width).first()
+    found = rows.join(own, "band", "left")
     inside = F.lit(True)
     for m in MEASURES:
-        low, high = (F.when(F.col("band_rows") >= least_rows, F.col(f"{m}_{e}")).otherwise(F.col(f"all_{m}_{e}")) for e in ("low", "high"))
+        low, high = (F.when(F.col("band_rows") >= least_rows, F.col(f"{m}_{e}")).otherwise(F.lit(whole and whole[f"{m}_{e}"]).cast("double")) for e in ("low", "high"))
         inside = inside & F.coalesce(F.col(m).between(low, high), F.lit(True))
     return found.withColumn("kept", ~F.col("base_failed") & inside).select("doc_id", "row_a", "row_b", *COUNTS, "base_failed", "kept", "band", *MEASURES)
 

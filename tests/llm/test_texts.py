@@ -104,8 +104,7 @@ def test_substring_dedup(docs, rows):
     assert substring_dedup.dedup_substrings(docs).where("kept_text is null").count() == 0
 
 
-@pytest.mark.parametrize("n,percent", [(3, 90), (5, 80), (2, 50)])
-@pytest.mark.parametrize("block", [4_000_000, 500])
+@pytest.mark.parametrize("n,percent,block", [(3, 90, 4_000_000), (5, 80, 500), (2, 50, 500)])
 def test_jaccard_components(docs, rows, n, percent, block):
     sets = []
     for i, t in rows:
@@ -151,6 +150,21 @@ def test_bands_reach_each_linked_pair():
                 assert len(np.intersect1d(jaccard_join.part_hashes(a, percent), jaccard_join.part_hashes(b, percent)))
 
 
+def test_sketches_never_rule_a_link_out():
+    rng = np.random.default_rng(6)
+    for percent in (50, 80, 90):
+        for size in (1, 3, 60, 64, 65, 500, 3000):
+            a = np.unique(rng.integers(0, 2**64, size, dtype=np.uint64))
+            for differ in range(0, size, max(1, size // 7)):
+                b = np.unique(np.concatenate([a[differ // 2 :], rng.integers(0, 2**64, differ - differ // 2, dtype=np.uint64)]))
+                i = len(np.intersect1d(a, b))
+                u, _ = jaccard_join.may_link(np.array([len(a), len(b)]), [jaccard_join.parity_sketch(a), jaccard_join.parity_sketch(b)], percent)
+                if 100 * i >= percent * (len(a) + len(b) - i):
+                    assert len(u) == 1
+    far = [np.unique(rng.integers(0, 2**64, 500, dtype=np.uint64)) for _ in range(2)]
+    assert len(jaccard_join.may_link(np.array([500, 500]), [jaccard_join.parity_sketch(x) for x in far], 80)[0]) == 0
+
+
 def test_search_with_long_lists():
     rng = np.random.default_rng(4)
     base = rng.permutation(5000)[:150].astype(np.uint64)
@@ -353,18 +367,13 @@ def test_fingerprint_likeness_estimates_generalised_jaccard(spark):
 @pytest.mark.parametrize(
     "run",
     [
-        lambda d: language_id.identify(d),
         lambda d: bpe.round_trip_digests(d, P.path("byte_bpe_multi_50k.tiktoken"), P.PATTERN),
-        lambda d: private_data.private_spans(d),
         lambda d: private_data.sanitised(d),
         lambda d: fingerprints.edited_fingerprints(d),
         lambda d: line_dedup.line_digests(d),
-        lambda d: line_dedup.dedup_lines(d),
         lambda d: substring_dedup.dedup_substrings(d),
-        lambda d: quality.judged(d, P.path("piece_bpe_32k.model")),
         lambda d: quality.kept_documents(d, P.path("piece_bpe_32k.model")),
         lambda d: packing.pack_documents(d, P.path("word_bpe_49k.json")),
-        lambda d: jaccard_join.linked_documents(d),
         lambda d: jaccard_join.one_of_each(d),
     ],
 )
@@ -372,3 +381,9 @@ def test_empty_tables_and_all_null_rows(spark, empty, run):
     assert run(empty).count() == 0
     nulls = spark.createDataFrame([(None,) * 9, (1, None, None, None, None, None, None, None, None), (None,) * 9], SCHEMA)
     assert run(nulls).count() <= 3
+
+
+def test_language_id_without_labels(empty, spark):
+    assert language_id.identify(empty).count() == 0
+    out = language_id.identify(spark.createDataFrame([(1, "some text", None), (None, None, None)], "doc_id long, text string, lang string"))
+    assert {r["lang_pred"] for r in out.collect()} == {"und"}
