@@ -24,10 +24,9 @@ def assign_lpt(costs: list[float], k: int) -> list[int]:
     return chosen
 
 
-def uniform_output(build: float, probe: float, low, high) -> float:
+def uniform_output(build: float, probe: float, low: int, high: int) -> float:
     """Output rows of a range if both sides' keys were uniform between its ends."""
-    width = high - low + 1 if isinstance(low, int) and isinstance(high, int) else None
-    return build * probe / max(1, width) if width is not None else build * probe
+    return build * probe / max(1, high - low + 1)
 
 
 def _estimate(table: SplitTable, sample: list, scale: float, replicated: bool) -> list[float]:

@@ -8,9 +8,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from ..functions.keys import h32, key_of
 from ..sources.tables import with_pages
@@ -141,18 +143,14 @@ def page_correlation(df: DataFrame, on: str, page_rows: int) -> DataFrame:
 
 def presorted(df: DataFrame, on: str) -> list[list]:
     """Each task's keys, sorted by the task itself; for merging at the coordinator."""
+    kind = df.schema[on].dataType
+    arrow = to_arrow_type(kind)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys = pa.chunked_array([b.column(0) for b in batches] or [pa.array([], df_type)])
-        keys = keys.combine_chunks()
-        yield pa.RecordBatch.from_arrays([pa.array([keys.take(pa.compute.array_sort_indices(keys)).to_pylist()], pa.list_(keys.type))], names=["keys"])
+        keys = pa.chunked_array([b.column(0).cast(arrow) for b in batches], arrow).combine_chunks()
+        yield pa.RecordBatch.from_arrays([pa.array([keys.take(pc.array_sort_indices(keys)).to_pylist()], pa.list_(arrow))], names=["keys"])
 
-    import pyarrow.compute  # noqa: F401
-    from pyspark.sql.pandas.types import to_arrow_type
-
-    field = df.schema[on].dataType
-    df_type = to_arrow_type(field)
-    return [r["keys"] for r in df.select(on).mapInArrow(run, f"keys array<{field.simpleString()}>").collect()]
+    return [r["keys"] for r in df.select(on).mapInArrow(run, f"keys array<{kind.simpleString()}>").collect()]
 
 
 def merge_sorted_samples(parts: list[list]) -> list:
@@ -163,6 +161,3 @@ def repeated_samples(sample: DataFrame, on: str) -> DataFrame:
     """How many samples repeat a value met before."""
     return sample.agg(F.count(on).alias("samples"), F.countDistinct(on).alias("values")).select("samples", "values", (F.col("samples") - F.col("values")).alias("repeats"))
 
-
-def spark_of(df: DataFrame) -> SparkSession:
-    return df.sparkSession
