@@ -36,10 +36,12 @@ def sf():
 def compare(spark):
     """Runs a query and its SQL and compares rows without order."""
     duckdb = pytest.importorskip("duckdb")
+    import pandas as pd
+
     from evenkeel.sources.tables import NAMES
 
     def text(x):
-        return "null" if x is None or x != x else f"{x:.9g}" if isinstance(x, float) else str(x)
+        return "null" if x is None or x is pd.NA or x != x else f"{x:.9g}" if isinstance(x, float) else str(x)
 
     def run(query, sql, sf_dir):
         con = duckdb.connect()
