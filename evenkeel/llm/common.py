@@ -51,14 +51,17 @@ def shards(df: DataFrame, each: int, least: int = 8, most: int = 1 << 20) -> int
 
 
 _WRITTEN: list[tuple[SparkSession, str]] = []
+_OWN_DIRS: dict[str, str] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder that the cluster names in spark.checkpoint.dir; a temporary one only where none is named."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
-        found = tempfile.mkdtemp(prefix="evenkeel-")
-        spark.conf.set("spark.checkpoint.dir", found)
+        app = spark.sparkContext.applicationId
+        if app not in _OWN_DIRS:  # the setting is fixed once the session has started, so the folder is kept here
+            _OWN_DIRS[app] = tempfile.mkdtemp(prefix="evenkeel-")
+        found = _OWN_DIRS[app]
     return found
 
 
