@@ -120,7 +120,17 @@ class RepeatSender:
     """
 
     def __init__(self, shards: int, most: int = 1 << 20):
-        self.shards, self.most, self.settled = shards, most, np.empty(0, np.uint64)
+        self.shards, self.most, self.settled = shards, most, np.empty((0, 2), np.uint64)
+
+    def _known(self, h: np.ndarray) -> np.ndarray:
+        if not len(self.settled):
+            return np.zeros(len(h), bool)
+        at = np.minimum(np.searchsorted(self.settled[:, 0], h[:, 0]), len(self.settled) - 1)
+        return (self.settled[at] == h).all(axis=1)
+
+    def _settle(self, h: np.ndarray) -> None:
+        both = np.concatenate([self.settled, h])
+        self.settled = both[np.argsort(both[:, 0], kind="stable")] if len(both) <= self.most else np.empty((0, 2), np.uint64)
 
     def batch(self, hashes: np.ndarray, keys: np.ndarray, owner: np.ndarray, places: np.ndarray) -> pa.RecordBatch:
         """hashes (n, 2); keys (texts, 2); owner: each hash's text; places: its position there."""
@@ -130,12 +140,10 @@ class RepeatSender:
         fresh[1:] = (h[1:] != h[:-1]).any(axis=1)
         begin = np.flatnonzero(fresh)
         run = np.cumsum(fresh) - 1
-        known = np.isin(h[:, 0], self.settled)
+        known = self._known(h)
         here = (np.diff(np.append(begin, len(h)))[run] > 1) | known
         send = ~known & (np.arange(len(h)) - begin[run] < 2)
-        self.settled = np.union1d(self.settled, h[here, 0])
-        if len(self.settled) > self.most:
-            self.settled = np.empty(0, np.uint64)
+        self._settle(h[here & fresh & ~known])
         rows = _shard_rows(_shard_of(h[send, 0], self.shards), h[send], keys, owner[send], places[send])
         if here.any():
             anywhere = int(keys[owner[here][0], 0] % np.uint64(self.shards))
