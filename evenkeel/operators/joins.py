@@ -175,3 +175,18 @@ def weighted_range_join(build: DataFrame, probe: DataFrame, on, how: str = "inne
 def fine_range_join(build: DataFrame, probe: DataFrame, on, how: str = "inner", k: int = 30, ranges_per_proc: int = 60, assign: str = "round_robin", **options) -> DataFrame:
     """Many ranges for each processor, dealt round robin or by estimated cost ("lpt")."""
     return range_join(build, probe, on, Options(how=how, k=k, ranges=ranges_per_proc, assign=assign, **options))
+
+
+def task_per_range_join(build: DataFrame, probe: DataFrame, on, how: str = "inner", ranges: int = 240, n_samples: int | None = None, seed: int = 17, **options) -> DataFrame:
+    """A task for each range, numbered by falling estimated cost: Spark starts tasks by number, so its scheduler deals
+    the longest first to whichever core is free. A one-level table; there are as many exchange partitions as ranges."""
+    pairs = key_pairs(on)
+    n = n_samples or SAMPLES_PER_RANGE * ranges
+    first, second = sample_keys(build, [a for a, _ in pairs], n, seed=seed), sample_keys(probe, [b for _, b in pairs], n, seed=seed + 1)
+    o = Options(how=how, k=ranges, ranges=1, seed=seed, **options)
+    if not first[0]:
+        return range_join(build, probe, on, o, (first, second))
+    table = sample_splits(first[0], ranges, o.membership, ranges)
+    costs = [c["cost"] for c in range_costs(first[0], second[0], table, first[1], second[1], o.output)]
+    number = {r: i for i, r in enumerate(sorted(range(table.parts), key=lambda r: (-costs[r], r)))}
+    return range_join(build, probe, on, o, (first, second), table.with_assignment([number[r] for r in range(table.parts)], ranges))

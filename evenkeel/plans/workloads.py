@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions import measures as M
 from ..operators import baselines as B
-from ..operators.joins import even_range_join, fine_range_join, hash_redistribute_join, weighted_range_join
+from ..operators.joins import even_range_join, fine_range_join, hash_redistribute_join, task_per_range_join, weighted_range_join
 from ..operators.routing import route_hash, route_replicate, route_subset
 from ..operators.splitters import SplitTable, exact_splits
 from ..sources.tables import load
@@ -143,5 +143,5 @@ BASELINES: dict[str, Callable[[DataFrame, DataFrame, list], DataFrame]] = {
     "weighted_fine": lambda a, b, on: fine_range_join(a, b, on, k=K, ranges_per_proc=FINE, membership="weighted"),
     "lpt_joint": lambda a, b, on: fine_range_join(a, b, on, k=K, ranges_per_proc=FINE, assign="lpt", output="joint"),
     "closed_even": lambda a, b, on: even_range_join(a, b, on, k=K, membership="closed"),
-    "task_per_range": lambda a, b, on: even_range_join(a, b, on, k=K * 4),
+    "task_per_range": lambda a, b, on: task_per_range_join(a, b, on, ranges=K * 4),
 }

@@ -2,7 +2,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from evenkeel.operators import baselines, relational
-from evenkeel.operators.joins import Options, even_range_join, fine_range_join, hash_redistribute_join, range_join, weighted_range_join
+from evenkeel.operators.joins import Options, even_range_join, fine_range_join, hash_redistribute_join, range_join, split_table, task_per_range_join, weighted_range_join
 from evenkeel.operators.splitters import exact_splits, table_of
 from evenkeel.plans import workloads as X
 from evenkeel.plans.planner import adaptive_skew_join, decide, sample_skew
@@ -39,6 +39,20 @@ def test_every_method_and_type_equals_the_plain_join(sides, method, how):
     assert relational.same_rows(got, want)
 
 
+def test_one_range_a_processor_is_the_even_method(sides):
+    left, right = sides
+    tables = [split_table(left, right, [("k", "k")], Options(k=5, ranges=r, n_samples=100)) for r in (1, 1)]
+    assert tables[0] == tables[1] and tables[0].parts == 5 and tables[0].lower == (0, 1, 2, 3, 4)
+
+
+def test_task_per_range_orders_tasks_by_cost(sides):
+    left, right = sides
+    out = task_per_range_join(left, right, ["k"], ranges=12)
+    assert relational.same_rows(out, left.join(right, "k"))
+    rows = [r["n"] for r in out.groupBy(F.spark_partition_id().alias("p")).agg(F.count("*").alias("n")).orderBy("p").collect()]
+    assert max(rows) in rows[:3]
+
+
 def test_plan_has_two_exchanges_and_no_broadcast(sides):
     left, right = sides
     table = exact_splits(left, "k", 40, "upper", 5)
