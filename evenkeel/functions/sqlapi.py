@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+from bisect import bisect_right
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.routing import route_replicate, route_subset
-from ..operators.splitters import SplitTable, sample_splits
+from ..operators.splitters import SplitTable, int_array, sample_splits
 
 
 def arrow_lookup(table: SplitTable):
@@ -27,7 +29,7 @@ def bucketizer_lookup(df: DataFrame, on: str, table: SplitTable, output: str = "
     from pyspark.ml.feature import Bucketizer
 
     u = [float(x) for x in table.distinct]
-    base = F.lit([0] + [len([s for s in table.splits if s <= x]) for x in table.distinct])
+    base = int_array([0] + [bisect_right(table.splits, x) for x in table.distinct])
     found = Bucketizer(splits=[-float("inf"), *u, float("inf")], inputCol="_d", outputCol="_b", handleInvalid="keep").transform(df.withColumn("_d", F.col(on).cast("double")))
     return found.withColumn(output, F.element_at(base, F.col("_b").cast("int") + 1)).drop("_d", "_b")
 

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.keys import h32, key_of, normalised, row_hash, unit
-from .splitters import SplitTable, lookup, pick
+from .splitters import SplitTable, int_array, lookup, pick
 
 PID = "pid"
 
@@ -30,7 +30,7 @@ def route_hash(df: DataFrame, on: list[str], k: int, portable: bool = False) ->
 def route_buckets(df: DataFrame, on: list[str], k: int, per_processor: int, lower: list[int] | None = None, portable: bool = False) -> DataFrame:
     """Many hash buckets for each processor, dealt round robin or by `lower`. One key still has one bucket."""
     routed = route_hash(df, on, k * per_processor, portable).withColumnRenamed(PID, "bucket")
-    pid = F.pmod("bucket", F.lit(k)) if lower is None else F.element_at(F.lit(lower), F.col("bucket") + 1)
+    pid = F.pmod("bucket", F.lit(k)) if lower is None else F.element_at(int_array(lower), F.col("bucket") + 1)
     return routed.withColumn(PID, pid.cast("int")).drop("bucket")
 
 
@@ -42,7 +42,7 @@ def _lower(table: SplitTable, r: Column) -> Column:
     """A range's processor; round robin is arithmetic."""
     if table.lower == tuple(i % table.k for i in range(table.parts)):
         return F.pmod(r, F.lit(table.k)).cast("int")
-    return F.element_at(F.lit(list(table.lower)), r + 1)
+    return F.element_at(int_array(list(table.lower)), r + 1)
 
 
 def route_subset(df: DataFrame, on: list[str], table: SplitTable, seed: int = 17, row_id: list[str] | None = None, keep_range: bool = False) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from bisect import bisect_left, bisect_right
 from dataclasses import dataclass, field
 from fractions import Fraction
+from functools import cached_property
 from typing import Any
 
 from pyspark.sql import Column, DataFrame
@@ -37,7 +38,7 @@ class SplitTable:
     def parts(self) -> int:
         return len(self.splits) + 1
 
-    @property
+    @cached_property
     def distinct(self) -> list:
         return sorted(set(self.splits))
 
@@ -161,13 +162,27 @@ def _weighted_exact(splits: list, places: dict, total: int, k: int | None) -> Sp
 MOST_LITERALS = 20_000
 
 
-def _literal(values: list, kind: T.DataType) -> Column:
-    if isinstance(kind, T.TimestampNTZType):  # as text, so that no time zone has a say
-        values = [v.isoformat(sep=" ") for v in values]
-    if isinstance(kind, T.StructType) and values:
-        parts = [F.struct(*(_literal([x], f.dataType)[0].alias(f.name) for x, f in zip(v, kind.fields, strict=True))) for v in values]
+_BY_TEXT = (T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.FloatType, T.DoubleType, T.DateType, T.TimestampNTZType, T.StringType)
+
+
+def literal_array(values: list, kind: T.DataType) -> Column:
+    """A constant array. Most types travel as one text that the optimizer folds into the array: a call, not one a value.
+
+    Timestamps without zone must go as text, so that no session's zone has a say.
+    """
+    if not values:
+        return F.array().cast(T.ArrayType(kind))
+    texts = [str(v) if isinstance(v, str) else repr(v) if isinstance(v, float) else v.isoformat() if hasattr(v, "isoformat") else str(v) for v in values]
+    if isinstance(kind, _BY_TEXT) and not any("\x01" in t for t in texts):
+        return F.split(F.lit("\x01".join(texts)), "\x01").cast(T.ArrayType(kind))
+    if isinstance(kind, T.StructType):
+        parts = [F.struct(*(literal_array([x], f.dataType)[0].alias(f.name) for x, f in zip(v, kind.fields, strict=True))) for v in values]
         return F.array(*parts).cast(T.ArrayType(kind))
-    return F.lit(values).cast(T.ArrayType(kind)) if values else F.array().cast(T.ArrayType(kind))
+    return F.lit(values).cast(T.ArrayType(kind))
+
+
+def int_array(values: list[int]) -> Column:
+    return literal_array(values, T.IntegerType())
 
 
 def lookup(table: SplitTable, key: Column, kind: T.DataType) -> Column:
@@ -182,11 +197,11 @@ def lookup(table: SplitTable, key: Column, kind: T.DataType) -> Column:
     zero = F.lit(0)
     if not u:
         return F.struct(zero.alias("lo"), zero.alias("hi"), zero.alias("at"))
-    values = _literal(u, kind)
-    steps = F.lit([1 << i for i in reversed(range(len(u).bit_length()))])
+    values = literal_array(u, kind)
+    steps = int_array([1 << i for i in reversed(range(len(u).bit_length()))])
     at = F.aggregate(steps, zero, lambda at, s: F.when(F.try_element_at(values, at + s) <= key, at + s).otherwise(at))
-    base = F.lit([bisect_left(table.splits, v) for v in u] + [len(table.splits)])
-    lows, highs = F.lit([lo for lo, _ in table.spans]), F.lit([hi for _, hi in table.spans])
+    base = int_array([bisect_left(table.splits, v) for v in u] + [len(table.splits)])
+    lows, highs = int_array([lo for lo, _ in table.spans]), int_array([hi for _, hi in table.spans])
     # the search's result is bound once, as a lambda's variable
     found = F.transform(F.array(at), lambda a: F.struct(a.alias("a"), ((a > 0) & F.coalesce(F.try_element_at(values, F.greatest(a, F.lit(1))) == key, F.lit(False))).alias("hit")))
     ranges = F.transform(
@@ -203,6 +218,12 @@ def pick(table: SplitTable, found: Column, u: Column) -> Column:
     even = found["lo"] + F.floor(u * (found["hi"] - found["lo"] + 1)).cast("int")
     if table.membership != "weighted" or not table.weights:
         return F.when(found["lo"] == found["hi"], found["lo"]).otherwise(even)
-    weights = F.array(*(F.lit([float(x) for x in w]) for w in table.weights))
-    among = F.size(F.filter(F.element_at(weights, F.greatest(found["at"], F.lit(1))), lambda c: c <= u))
+    # the cumulative weights of all spans end to end, and where each span's begin
+    flat = literal_array([float(x) for w in table.weights for x in w], T.DoubleType())
+    begins, at = [], 1
+    for w in table.weights:
+        begins.append(at)
+        at += len(w)
+    mine = F.slice(flat, F.element_at(int_array(begins), F.greatest(found["at"], F.lit(1))), found["hi"] - found["lo"] + 1)
+    among = F.size(F.filter(mine, lambda c: c <= u))
     return F.when(found["lo"] == found["hi"], found["lo"]).otherwise(F.least(found["lo"] + among, found["hi"]))

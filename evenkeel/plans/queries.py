@@ -72,7 +72,7 @@ def _routed(name: str, ranges: int, k: int = X.K, sample: str | None = None, sou
     ks AS (SELECT bx AS x FROM b UNION SELECT px FROM p),
     lk AS (SELECT x, count(*) FILTER (split < x) AS lo, greatest(1, count(*) FILTER (split = x)) AS span FROM ks, sp GROUP BY x),
     rb AS (SELECT brid, bx, bpay, ((lo + floor({_h("'pick17'", "brid")} / 4294967296.0 * span)::BIGINT) % {k}) AS pid FROM b JOIN lk ON bx = x),
-    rp AS (SELECT DISTINCT prid, px, ppay, pid FROM (SELECT prid, px, ppay, (lo + unnest(range(0, span))) % {k} AS pid FROM p JOIN lk ON px = x))"""
+    rp AS (SELECT prid, px, ppay, unnest(list_distinct(list_transform(range(0, span), lambda j: (lo + j) % {k}))) AS pid FROM p JOIN lk ON px = x)"""
 
 
 def _all_loads(k: int = X.K) -> str:
