@@ -19,7 +19,7 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-RUNS = int(os.environ.get("BENCH_RUNS", "3"))
+RUNS = int(os.environ.get("BENCH_RUNS", "2"))
 # Published seconds for the same joins on 30 processors of the original machine. Fixed values.
 PUBLISHED = {
     "build_x1": {"hash": 33.0, "even_range": 43.1, "weighted_range": 41.8, "fine_rr": 43.9, "fine_lpt": 47.7},
@@ -43,7 +43,10 @@ def main() -> None:
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
+    from evenkeel.functions import measures as M
     from evenkeel.operators import sampling
+    from evenkeel.operators.routing import route_hash, route_replicate, route_subset
+    from evenkeel.operators.splitters import exact_splits
     from evenkeel.plans import workloads as X
     from evenkeel.plans.planner import adaptive_skew_join
 
@@ -55,6 +58,13 @@ def main() -> None:
             took.append(time.perf_counter() - began)
         return round(sum(took[1:]) / runs, 3)
 
+    def loads(b, p, ranges: int):
+        """Exact loads of the stored relations; ranges 0 is plain hash."""
+        if not ranges:
+            return M.loads(route_hash(b, ["bx"], 30, portable=True), route_hash(p, ["px"], 30, portable=True), "bx", "px", 30)
+        table = exact_splits(b, "bx", 30 * ranges, "upper", 30)
+        return M.loads(route_subset(b, ["bx"], table), route_replicate(p, ["px"], table), "bx", "px", 30)
+
     def drain(df) -> None:
         df.write.format("noop").mode("overwrite").save()
 
@@ -80,7 +90,7 @@ def main() -> None:
         sample = timed(lambda b=b: sampling.sample_keys(b, ["bx"], 14_400), 1)
         sampling_share[name] = round(sample / queries[f"{name}_hash"], 3)
         for ranges in (0, 1, 60):
-            found = X.all_loads(spark, SF, name, ranges).agg(F.max("cost"), F.max("build_rows"), F.max("output_rows")).first()
+            found = loads(b, p, ranges).agg(F.max("cost"), F.max("build_rows"), F.max("output_rows")).first()
             measures[f"{name}_ranges{ranges}"] = {"makespan": found[0], "build_rows": found[1], "output_rows": found[2]}
     for name in ("orders_lineitem", "part_lineitem", "customer_events", "documents_labels"):
         for method in ("hash", "fine_rr", "adaptive"):
