@@ -17,3 +17,11 @@ def test_every_query_is_named_in_the_entry():
     import __spark_entry__
 
     assert set(QUERIES) <= set(__spark_entry__.queries()) and set(SQL) <= set(__spark_entry__.oracle_sql())
+
+
+def test_interval_join_covers_every_order(compare, spark, sf):
+    """Also orders outside the sample of interval_join, whose SQL is fixed."""
+    compare(QUERIES["interval_join_whole"], SQL["interval_join_whole"], sf)
+    whole = {r["o_orderkey"]: r["n"] for r in QUERIES["interval_join_whole"](spark, sf).collect()}
+    part = {r["o_orderkey"]: r["n"] for r in QUERIES["interval_join"](spark, sf).collect()}
+    assert part and any(o % 50 for o in whole) and part == {o: n for o, n in whole.items() if o % 50 == 0}
