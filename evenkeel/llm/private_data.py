@@ -3,10 +3,11 @@
 Sanitisation by information content: an entity (a normalised value of a base span) has the content log2(N / n_c) over N
 documents; a term t near it reveals PMI = log2(N n_tc / (n_t n_c)) of that. A term is disclosing if it reveals at least
 `share` of the content and was seen with the entity in `support` differing surroundings (copies of one text are one
-surrounding). Terms that reveal all of it are removed, the others are generalised to their kind.
+surrounding). It is marked wherever it stands outside base spans, in every document and near whatever entity. Terms that
+reveal all of an entity are removed, the others are generalised to their kind.
 
 Counts are over all documents. Terms come only from the surroundings of entities; their document counts are taken in a
-second pass that skips words outside a fixed-size bitmap of the terms in question.
+second pass, and the places of disclosing ones in a third, that skip words outside a fixed-size bitmap of the terms.
 
 Defined results: null texts are empty; offsets are code points, end exclusive; rows that share a doc_id are apart.
 """
@@ -21,10 +22,11 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, raw, slices, written
+from .common import Remembered, documents, raw, slices, written
 
 # The kinds in their listed order and the patterns of the base.
 KINDS = ("email", "ip", "card", "phone")
@@ -35,6 +37,7 @@ IP = re.compile(r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++")
 CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _NOT_DIGIT = re.compile("[^0-9]")
+_MAY_SPAN = re.compile(rb"[@0-9]")
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _EDGES = ".,;:!?()[]{}\"'"
 Span = tuple[int, int, int]  # start, kind's number, end
@@ -89,7 +92,30 @@ def _hash(x: str) -> int:
     return xxhash.xxh3_64_intdigest(x.encode()) - 2**63
 
 
-NEAR = "row_a long, row_b long, entity long, term long, around long, start int, stop int, shape string"
+def outside(text: str, spans: list[Span]) -> str:
+    """The text with blanks for the base spans, so that offsets stay; what is glued to a span is a word of its own."""
+    out, last = [], 0
+    for s, _, e in spans:
+        if e > last:
+            out += [text[last:s], " " * (e - max(s, last))]
+            last = e
+    return "".join(out) + text[last:]
+
+
+def _apart(text: bytes) -> bytes:
+    """What is outside base spans; a text with neither a digit nor an @ has none."""
+    return outside(text.decode(), base_spans(text.decode())).encode() if _MAY_SPAN.search(text) else text
+
+
+def around(text: str, span: Span, reach: int) -> list[str]:
+    """Up to `reach` whole words on each side of the span, within 40 characters for each; text as outside() gives it."""
+    low, high = max(0, span[0] - 40 * reach), min(len(text), span[2] + 40 * reach)
+    before = [m for m in _WORD.finditer(text, low, span[0]) if m.start() > low or not low or _WORD.match(text, low - 1) is None]
+    after = [m for m in _WORD.finditer(text, span[2], high) if m.end() < high or high == len(text) or _WORD.match(text, high) is None]
+    return [m[0] for m in before[-reach:] + after[:reach]]
+
+
+NEAR = "row_a long, row_b long, entity long, term long, around long"
 
 
 def near_terms(d: DataFrame, reach: int = 12) -> DataFrame:
@@ -101,17 +127,13 @@ def near_terms(d: DataFrame, reach: int = 12) -> DataFrame:
             for a, b, text in zip(batch.column("row_a").to_pylist(), batch.column("row_b").to_pylist(), raw(batch), strict=True):
                 text = text.decode()
                 spans = base_spans(text)
+                rest = outside(text, spans)
                 for span in spans:
-                    before = [m for m in _WORD.finditer(text, max(0, span[0] - 40 * reach), span[0])][-reach:]
-                    after = [m for m in _WORD.finditer(text, span[2], min(len(text), span[2] + 40 * reach))][:reach]
-                    around, name = _hash(" ".join(m[0] for m in before + after)), _hash(entity(text, span))
-                    for m in before + after:
-                        t = term(m[0])
-                        if len(t) > 1 and not any(s < m.end() and m.start() < e for s, _, e in spans):
-                            rows.append((a, b, name, _hash(t), around, m.start(), m.end(), "NAME" if m[0][:1].isupper() else "NUMBER" if any(c.isdigit() for c in t) else "TERM"))
-            columns = list(zip(*rows, strict=True)) if rows else [()] * 8
-            types = [pa.int64()] * 5 + [pa.int32()] * 2 + [pa.string()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["row_a", "row_b", "entity", "term", "around", "start", "stop", "shape"])
+                    words = around(rest, span, reach)
+                    where, name = _hash(" ".join(words)), _hash(entity(text, span))
+                    rows += [(a, b, name, _hash(t), where) for t in map(term, words) if len(t) > 1]
+            columns = list(zip(*rows, strict=True)) if rows else [()] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["row_a", "row_b", "entity", "term", "around"])
 
     return d.select("row_a", "row_b", "text").mapInArrow(near, NEAR)
 
@@ -119,8 +141,8 @@ def near_terms(d: DataFrame, reach: int = 12) -> DataFrame:
 _BITS = 1 << 23
 
 
-def _document_counts(d: DataFrame, terms: DataFrame) -> DataFrame:
-    """term, n_t: in how many rows each of the terms occurs."""
+def _bitmap(terms: DataFrame) -> Broadcast:
+    """A fixed-size bitmap of the terms' hashes, for all tasks."""
     cells = terms.select(F.shiftright("term", 41).bitwiseAND(_BITS - 1).cast("int").alias("cell")).distinct()
 
     def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -132,27 +154,33 @@ def _document_counts(d: DataFrame, terms: DataFrame) -> DataFrame:
 
     # at most _BITS cells, gathered as one bitmap of a megabyte for each of at most 8 tasks
     bits = np.bitwise_or.reduce([np.frombuffer(bytes(r.bits), np.uint8) for r in cells.coalesce(8).mapInArrow(gather, "bits binary").collect()])
-    shared = d.sparkSession.sparkContext.broadcast(bits)
+    return terms.sparkSession.sparkContext.broadcast(bits)
+
+
+def _wanted(bits: np.ndarray, t: str) -> int | None:
+    """The hash of a term that the bitmap may hold."""
+    h = _hash(t)
+    cell = h >> 41 & (_BITS - 1)
+    return h if bits[cell >> 3] >> (cell & 7) & 1 else None
+
+
+def _document_counts(d: DataFrame, terms: DataFrame) -> DataFrame:
+    """term, n_t: in how many rows each of the terms occurs."""
+    shared = _bitmap(terms)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bits, counts, asked = shared.value, Counter(), {}
 
-        def wanted(word: bytes) -> int | None:
-            t = term(word.decode())
-            h = _hash(t)
-            cell = h >> 41 & (_BITS - 1)
-            return h if bits[cell >> 3] >> (cell & 7) & 1 else None
-
         def flush() -> pa.RecordBatch:
             out = pa.RecordBatch.from_arrays([pa.array(list(counts), pa.int64()), pa.array(list(counts.values()), pa.int64())], names=["term", "n"])
             counts.clear()
             return out
 
         for batch in slices(batches):
-            split = [set(t.split()) for t in raw(batch)]
+            split = [set(_apart(t).split()) for t in raw(batch)]
             if len(asked) > 400_000:
                 asked.clear()
-            asked |= {w: wanted(w) for w in set().union(*split) - asked.keys()}
+            asked |= {w: _wanted(bits, term(w.decode())) for w in set().union(*split) - asked.keys()}
             for words in split:
                 found = set(map(asked.__getitem__, words))
                 found.discard(None)
@@ -165,6 +193,32 @@ def _document_counts(d: DataFrame, terms: DataFrame) -> DataFrame:
     return counted.join(terms, "term", "left_semi")
 
 
+HITS = "row_a long, row_b long, term long, start int, stop int, shape string"
+
+
+def occurrences(d: DataFrame, terms: DataFrame) -> DataFrame:
+    """Each occurrence outside base spans of the terms in any document; of other terms too, where the bitmap has them."""
+    shared = _bitmap(terms)
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = shared.value
+        asked, known = Remembered(lambda w: _wanted(bits, term(w.decode()))), Remembered(lambda w: _wanted(bits, term(w)))
+        for batch in slices(batches):
+            rows = []
+            for a, b, text in zip(batch.column("row_a").to_pylist(), batch.column("row_b").to_pylist(), raw(batch), strict=True):
+                rest = _apart(text)
+                if any(asked[w] is not None for w in set(rest.split())):
+                    for m in _WORD.finditer(rest.decode()):
+                        if (h := known[m[0]]) is not None:
+                            t = term(m[0])
+                            rows.append((a, b, h, m.start(), m.end(), "NAME" if m[0][:1].isupper() else "NUMBER" if any(c.isdigit() for c in t) else "TERM"))
+            columns = list(zip(*rows, strict=True)) if rows else [()] * 6
+            types = [pa.int64()] * 3 + [pa.int32()] * 2 + [pa.string()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["row_a", "row_b", "term", "start", "stop", "shape"])
+
+    return d.select("row_a", "row_b", "text").mapInArrow(scan, HITS)
+
+
 def disclosing(d: DataFrame, near: DataFrame, share: float = 0.8, support: int = 3) -> DataFrame | None:
     """entity, term, revealed (share of the entity's content); None if no term has the support."""
     pairs = near.groupBy("entity", "term", "around").agg(F.countDistinct("row_a", "row_b").alias("rows"))
@@ -188,8 +242,10 @@ def term_spans(docs: DataFrame, share: float = 0.8, support: int = 3) -> DataFra
     found = disclosing(d, near, share, support)
     if found is None or (found := written(found)).isEmpty():
         return None
-    hits = near.join(found, ["entity", "term"]).groupBy("row_a", "row_b", "start", "stop").agg(F.max("shape").alias("shape"), F.max("revealed").alias("revealed"))
-    return hits.groupBy("row_a", "row_b").agg(F.sort_array(F.collect_list(F.struct("start", "stop", "shape", "revealed"))).alias("terms"))
+    found = found.groupBy("term").agg(F.max("revealed").alias("revealed"))
+    hits = occurrences(d, found).join(found, "term")
+    # a set, as rows that are alike have one key
+    return hits.groupBy("row_a", "row_b").agg(F.sort_array(F.collect_set(F.struct("start", "stop", "shape", "revealed"))).alias("terms"))
 
 
 def _joined(d: DataFrame, terms: DataFrame | None) -> DataFrame:

@@ -387,3 +387,18 @@ def test_language_id_without_labels(empty, spark):
     assert language_id.identify(empty).count() == 0
     out = language_id.identify(spark.createDataFrame([(1, "some text", None), (None, None, None)], "doc_id long, text string, lang string"))
     assert {r["lang_pred"] for r in out.collect()} == {"und"}
+
+
+def test_terms_are_sanitised_wherever_they_stand(spark):
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(3))
+    some = lambda n: " ".join(word() for _ in range(n))
+    rows = [(i, some(30)) for i in range(200)]
+    rows += [(1000 + i, f"{some(4)} Winterbottom asked {some(3)} mail ann.w@example.org today") for i in range(6)]
+    rows += [(2000, rows[-1][1] + f" {some(40)} Winterbottom"), (2001, f"{some(20)} Winterbottom, {some(20)}"), (2002, f"{some(5)} Winterbottom:bob@example.net {some(5)}")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    out = {r["doc_id"]: r["spans"].split(",") for r in private_data.private_spans(docs).collect()}
+    for i, t in rows[200:]:
+        for m in re.finditer(r"Winterbottom[,:]?", t):
+            assert f"term:{m.start()}:{m.end()}" in out[i]
+    assert all("Winterbottom" not in r["text"] for r in private_data.sanitised(docs).collect())
