@@ -2,8 +2,8 @@
 
 Sanitisation by information content: an entity (a normalised value of a base span) has the content log2(N / n_c) over N
 documents; a term t near it reveals PMI = log2(N n_tc / (n_t n_c)) of that. A term is disclosing if it reveals at least
-`share` of the content and was seen with the entity in `support` differing surroundings (copies of one text are one
-surrounding). It is marked wherever it stands outside base spans, in every document and near whatever entity. Terms that
+`share` of the content and was seen with the entity in `support` documents, or in all of them if the entity has fewer;
+copies count as documents. It is marked wherever it stands outside base spans, in every document and near whatever entity. Terms that
 reveal all of an entity are removed, the others are generalised to their kind.
 
 Counts are over all documents. Terms come only from the surroundings of entities; their document counts are taken in a
@@ -115,11 +115,11 @@ def around(text: str, span: Span, reach: int) -> list[str]:
     return [m[0] for m in before[-reach:] + after[:reach]]
 
 
-NEAR = "row_a long, row_b long, entity long, term long, around long"
+NEAR = "row_a long, row_b long, entity long, term long"
 
 
 def near_terms(d: DataFrame, reach: int = 12) -> DataFrame:
-    """A row for each word within `reach` words of a base span; the surrounding is known by a hash of those words."""
+    """A row for each entity of a document and each term within `reach` words of it; one without a term for the entity itself."""
 
     def near(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
@@ -128,12 +128,14 @@ def near_terms(d: DataFrame, reach: int = 12) -> DataFrame:
                 text = text.decode()
                 spans = base_spans(text)
                 rest = outside(text, spans)
+                found = set()
                 for span in spans:
-                    words = around(rest, span, reach)
-                    where, name = _hash(" ".join(words)), _hash(entity(text, span))
-                    rows += [(a, b, name, _hash(t), where) for t in map(term, words) if len(t) > 1]
-            columns = list(zip(*rows, strict=True)) if rows else [()] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["row_a", "row_b", "entity", "term", "around"])
+                    name = _hash(entity(text, span))
+                    found.add((a, b, name, None))
+                    found |= {(a, b, name, _hash(t)) for t in map(term, around(rest, span, reach)) if len(t) > 1}
+                rows += found
+            columns = list(zip(*rows, strict=True)) if rows else [()] * 4
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["row_a", "row_b", "entity", "term"])
 
     return d.select("row_a", "row_b", "text").mapInArrow(near, NEAR)
 
@@ -221,17 +223,18 @@ def occurrences(d: DataFrame, terms: DataFrame) -> DataFrame:
 
 def disclosing(d: DataFrame, near: DataFrame, share: float = 0.8, support: int = 3) -> DataFrame | None:
     """entity, term, revealed (share of the entity's content); None if no term has the support."""
-    pairs = near.groupBy("entity", "term", "around").agg(F.countDistinct("row_a", "row_b").alias("rows"))
-    pairs = pairs.groupBy("entity", "term").agg(F.count("*").alias("surroundings"), F.sum("rows").alias("n_tc")).where(F.col("surroundings") >= support)
+    rows = F.countDistinct("row_a", "row_b")
+    n_c = near.groupBy("entity").agg(rows.alias("n_c"))
+    pairs = near.where("term is not null").groupBy("entity", "term").agg(rows.alias("n_tc"))
+    pairs = pairs.join(n_c, "entity").where(F.col("n_tc") >= F.least(F.lit(support), "n_c"))
     pairs = written(pairs)
     if pairs.isEmpty():
         return None
     total = d.count()
-    n_c = near.groupBy("entity", "around").agg(F.countDistinct("row_a", "row_b").alias("rows")).groupBy("entity").agg(F.sum("rows").alias("n_c"))
     n_t = _document_counts(d, pairs.select("term").distinct())
     content = F.log2(F.lit(float(total)) / F.col("n_c"))
     pmi = F.log2(F.lit(float(total)) * F.col("n_tc") / (F.col("n_t") * F.col("n_c")))
-    found = pairs.join(n_t, "term").join(n_c, "entity").withColumn("revealed", F.when(content > 0, pmi / content))
+    found = pairs.join(n_t, "term").withColumn("revealed", F.when(content > 0, pmi / content))
     return found.where(F.col("revealed") >= share).select("entity", "term", "revealed")
 
 

@@ -402,3 +402,15 @@ def test_terms_are_sanitised_wherever_they_stand(spark):
         for m in re.finditer(r"Winterbottom[,:]?", t):
             assert f"term:{m.start()}:{m.end()}" in out[i]
     assert all("Winterbottom" not in r["text"] for r in private_data.sanitised(docs).collect())
+
+
+def test_terms_of_copied_passages_and_rare_entities_are_sanitised(spark):
+    rng = random.Random(9)
+    some = lambda n: " ".join("".join(rng.choice("abcdefgh") for _ in range(3)) for _ in range(n))
+    rows = [(i, some(30)) for i in range(200)]
+    passage = f"{some(13)} Winterbottom mail ann.w@example.org {some(13)}"
+    rows += [(1000 + i, f"{some(10)} {passage} {some(10)}") for i in range(6)] + [(2000, f"{some(9)} Summerfield at bob@example.net {some(9)}")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    clean = {r["doc_id"]: r["text"] for r in private_data.sanitised(docs).collect()}
+    assert not any("Winterbottom" in t or "Summerfield" in t for t in clean.values())
+    assert clean[5] == rows[5][1]
