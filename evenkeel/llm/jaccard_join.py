@@ -60,7 +60,7 @@ def shingle_sets(texts: list[bytes], n: int) -> list[np.ndarray]:
 
 @lru_cache(maxsize=8)
 def bands(percent: int, most: int = 1 << 24) -> list[int]:
-    """Least set size of each band; sets that may be linked are in one band or in neighbouring ones."""
+    """Least set size of each band, the last at least `most`; sets that may be linked are in one band or in neighbours."""
     least = [1]
     while least[-1] < most:
         least.append(100 * least[-1] // percent + 1)
@@ -68,9 +68,9 @@ def bands(percent: int, most: int = 1 << 24) -> list[int]:
 
 
 @lru_cache(maxsize=4096)
-def parts_of(band: int, percent: int) -> tuple[int, int, int]:
+def parts_of(band: int, percent: int, most: int = 1 << 24) -> tuple[int, int, int]:
     """(parts, spare, small) for pairs whose smaller set is in `band`; 0 parts: such sets are linked only if equal."""
-    least, after = bands(percent)[band : band + 2]
+    least, after = bands(percent, most)[band : band + 2]
     differ = (100 - percent) * (after - 1) // percent
     if not differ:
         return 0, 0, 0
@@ -93,10 +93,11 @@ def part_hashes(s: np.ndarray, percent: int) -> np.ndarray:
     """What a set sends: part hashes for its band and for the one below."""
     if not len(s):
         return np.empty(0, np.uint64)
-    own = int(np.searchsorted(bands(percent), len(s), side="right")) - 1
+    most = 1 << max(24, len(s).bit_length())  # above the size, so the set's band isn't the last
+    own = int(np.searchsorted(bands(percent, most), len(s), side="right")) - 1
     out = []
     for band in (own - 1, own):
-        parts, spare, small = parts_of(band, percent) if band >= 0 else (0, 0, 0)
+        parts, spare, small = parts_of(band, percent, most) if band >= 0 else (0, 0, 0)
         if parts:
             part = ((s >> np.uint64(32)) * np.uint64(parts)) >> np.uint64(32)  # ascending, as s is
             begin = np.flatnonzero(np.diff(part, prepend=np.uint64(parts)))

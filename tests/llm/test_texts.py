@@ -414,3 +414,8 @@ def test_terms_of_copied_passages_and_rare_entities_are_sanitised(spark):
     clean = {r["doc_id"]: r["text"] for r in private_data.sanitised(docs).collect()}
     assert not any("Winterbottom" in t or "Summerfield" in t for t in clean.values())
     assert clean[5] == rows[5][1]
+
+
+def test_part_hashes_of_sets_beyond_the_usual_bands():
+    s = np.arange(jaccard_join.bands(80)[-1], dtype=np.uint64) * np.uint64((1 << 64) // 20_500_000)
+    assert len(jaccard_join.part_hashes(s, 80)) > 1000
