@@ -110,7 +110,7 @@ def training_segments(docs: DataFrame, per_language: int, segments: int = 4, wor
     """(lang, words) of at most about `per_language` rows for each language, chosen by a hash of doc_id."""
     labelled = documents(docs, "lang").where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     counts = labelled.groupBy("lang").count()
-    shares = F.broadcast(counts.orderBy(F.desc("count"), "lang").limit(1000).withColumn("share", per_language / F.col("count")).drop("count"))  # 1000 languages at most
+    shares = F.broadcast(counts.withColumn("share", per_language / F.col("count")).drop("count"))  # a row for each language
     chosen = labelled.join(shares, "lang").where(F.pmod(F.xxhash64(F.lit("learn"), "doc_id"), F.lit(1 << 30)) < F.col("share") * (1 << 30))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

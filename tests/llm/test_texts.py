@@ -419,3 +419,8 @@ def test_terms_of_copied_passages_and_rare_entities_are_sanitised(spark):
 def test_part_hashes_of_sets_beyond_the_usual_bands():
     s = np.arange(jaccard_join.bands(80)[-1], dtype=np.uint64) * np.uint64((1 << 64) // 20_500_000)
     assert len(jaccard_join.part_hashes(s, 80)) > 1000
+
+
+def test_every_language_is_learned(spark):
+    rows = [(i, f"some text {i}", f"l{i % 1100}") for i in range(6600)]
+    assert len({lang for lang, _ in language_id.training_segments(spark.createDataFrame(rows, "doc_id long, text string, lang string"), 1500)}) > 1090
