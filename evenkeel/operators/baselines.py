@@ -5,55 +5,63 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from collections.abc import Callable
+
+from ..functions.keys import fresh_names, row_hash
 from .assign import assign_lpt
-from .joins import joined, key_pairs
-from .routing import PID, route_buckets, route_everywhere, route_hash
+from .joins import dealt_join, key_pairs, local_method, sides_of, with_keys
+from .routing import route_buckets, route_everywhere, route_hash
 from .splitters import SplitTable
 
 
+def _inner(build: DataFrame, probe: DataFrame, on, k: int, left_route: Callable, right_route: Callable) -> DataFrame:
+    """An inner join of two sides routed by functions of a frame, its keys and the routing column's name."""
+    s = sides_of(build, probe, on)
+    names = fresh_names("_pid", s.left, s.right)
+    pids = next(names), next(names)
+    lk, rk = [a for a, _ in s.pairs], [b for _, b in s.pairs]
+    routed = left_route(with_keys(s.left, lk), lk, pids[0]), right_route(with_keys(s.right, rk), rk, pids[1])
+    return s.finished(dealt_join(*routed, s.pairs, pids, "inner", k, local_method(s.left, k, "auto", False)), "inner")
+
+
 def hashed_buckets_join(build: DataFrame, probe: DataFrame, on, k: int = 30, per_processor: int = 60, portable: bool = False) -> DataFrame:
     """Many hash buckets for each processor, dealt round robin: evens out keys, can't divide one."""
-    pairs = key_pairs(on)
-    a, b = (route_buckets(df, [p[i] for p in pairs], k, per_processor, None, portable) for i, df in enumerate((build, probe)))
-    return joined(a, b, pairs, "inner", k, "hash", "left")
+    route = lambda df, keys, pid: route_buckets(df, keys, k, per_processor, None, portable, pid)
+    return _inner(build, probe, on, k, route, route)
 
 
 def scheduled_buckets(build: DataFrame, probe: DataFrame, on, k: int, per_processor: int) -> list[int]:
     """Each bucket's processor by longest first, from exact counts over both whole sides."""
-    pairs = key_pairs(on)
+    s = sides_of(build, probe, on)
     buckets = k * per_processor
 
     def counts(df: DataFrame, keys: list[str]) -> dict[int, int]:
         # one row for each bucket comes to the driver
-        return {r[PID]: r["n"] for r in route_hash(df.select(*keys), keys, buckets).groupBy(PID).agg(F.count("*").alias("n")).collect()}
+        bucket = next(fresh_names("_bucket", df))
+        return {r[0]: r["n"] for r in route_hash(df.select(*keys), keys, buckets, pid=bucket).groupBy(bucket).agg(F.count("*").alias("n")).collect()}
 
-    b, p = counts(build, [x for x, _ in pairs]), counts(probe, [y for _, y in pairs])
+    b, p = counts(s.left, [x for x, _ in s.pairs]), counts(s.right, [y for _, y in s.pairs])
     return assign_lpt([float(b.get(i, 0) + p.get(i, 0)) for i in range(buckets)], k)
 
 
 def scheduled_buckets_join(build: DataFrame, probe: DataFrame, on, k: int = 30, per_processor: int = 60) -> DataFrame:
     """Hash buckets scheduled by full-scan statistics: two extra passes."""
-    pairs = key_pairs(on)
     lower = scheduled_buckets(build, probe, on, k, per_processor)
-    a, b = (route_buckets(df, [p[i] for p in pairs], k, per_processor, lower) for i, df in enumerate((build, probe)))
-    return joined(a, b, pairs, "inner", k, "hash", "left")
+    route = lambda df, keys, pid: route_buckets(df, keys, k, per_processor, lower, False, pid)
+    return _inner(build, probe, on, k, route, route)
 
 
 def fragment_replicate_join(build: DataFrame, probe: DataFrame, on, k: int = 30) -> DataFrame:
     """Building rows dealt by the row, probing rows to all k processors: immune to skew, k times the probing side."""
-    from ..functions.keys import row_hash
-
-    pairs = key_pairs(on)
-    a = build.withColumn(PID, F.pmod(row_hash(build, 23), F.lit(k)).cast("int"))
-    b = probe.withColumn(PID, F.explode(F.sequence(F.lit(0), F.lit(k - 1))))
-    return joined(a, b, pairs, "inner", k, "hash", "left")
+    deal = lambda df, keys, pid: df.withColumn(pid, F.pmod(row_hash(df, 23), F.lit(k)).cast("int"))
+    copy = lambda df, keys, pid: df.withColumn(pid, F.explode(F.sequence(F.lit(0), F.lit(k - 1))))
+    return _inner(build, probe, on, k, deal, copy)
 
 
 def send_all_join(build: DataFrame, probe: DataFrame, on, table: SplitTable) -> DataFrame:
     """A negative control that repeats answers: spanning keys of both sides go everywhere."""
-    pairs = key_pairs(on)
-    a, b = route_everywhere(build, [x for x, _ in pairs], table), route_everywhere(probe, [y for _, y in pairs], table)
-    return joined(a, b, pairs, "inner", table.k, "hash", "left")
+    route = lambda df, keys, pid: route_everywhere(df, keys, table, pid)
+    return _inner(build, probe, on, table.k, route, route)
 
 
 def spark_join(build: DataFrame, probe: DataFrame, on, how: str = "inner", hint: str | None = None) -> DataFrame:
@@ -70,17 +78,15 @@ def spark_join(build: DataFrame, probe: DataFrame, on, how: str = "inner", hint:
 
 def salted_join(build: DataFrame, probe: DataFrame, on, fan_out: int = 8) -> DataFrame:
     """Building rows get one of `fan_out` salts, probing rows all of them, whether their key is hot or not."""
-    from ..functions.keys import row_hash
-
-    pairs = key_pairs(on)
-    a = build.withColumn("_salt", F.pmod(row_hash(build, 29), F.lit(fan_out)).cast("int"))
-    b = probe.withColumn("_salted", F.explode(F.sequence(F.lit(0), F.lit(fan_out - 1))))
-    condition = F.col("_salt") == F.col("_salted")
-    for x, y in pairs:
-        condition = condition & (a[x] == b[y])
-    same = {x for x, y in pairs if x == y}
-    out = a.join(b, condition)
-    return out.select(*(a[c] for c in build.columns), *(b[c] for c in probe.columns if c not in same))
+    s = sides_of(build, probe, on)
+    names = fresh_names("_salt", s.left, s.right)
+    mine, other = next(names), next(names)
+    a = s.left.withColumn(mine, F.pmod(row_hash(s.left, 29), F.lit(fan_out)).cast("int"))
+    b = s.right.withColumn(other, F.explode(F.sequence(F.lit(0), F.lit(fan_out - 1))))
+    condition = F.col(mine) == F.col(other)
+    for x, y in s.pairs:
+        condition = condition & (F.col(x) == F.col(y))
+    return s.finished(a.join(b, condition), "inner")
 
 
 def nested_loop_join(build: DataFrame, probe: DataFrame, condition, most_rows: int = 5000) -> DataFrame:

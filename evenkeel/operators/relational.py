@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from .routing import PID, route_subset
 from .sampling import sample_keys
-from .splitters import SplitTable, lookup, sample_splits
+from .splitters import SplitTable, lookup, sample_splits, with_ranges
 
 
 def band_join(left: DataFrame, right: DataFrame, left_on: str, right_on: str, below, above, parts: int = 32, n_samples: int = 4096) -> DataFrame:
@@ -101,4 +101,4 @@ def same_rows(a: DataFrame, b: DataFrame) -> bool:
 def range_lookup(df: DataFrame, on: str, table: SplitTable) -> DataFrame:
     """Adds lo and hi, the candidate ranges of each row."""
     kind = df.schema[on].dataType
-    return df.withColumn("_f", lookup(table, F.col(on), kind)).select("*", F.col("_f.lo").alias("lo"), F.col("_f.hi").alias("hi")).drop("_f")
+    return with_ranges(df, table, F.col(on), kind, "_f").select("*", F.col("_f.lo").alias("lo"), F.col("_f.hi").alias("hi")).drop("_f")

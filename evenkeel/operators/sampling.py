@@ -9,30 +9,55 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
-from ..functions.keys import h32, key_of
+from ..functions.keys import h32, key_of, missing, named
 from ..sources.tables import with_pages
 
 
-def _values(rows: list, width: int) -> list:
-    return [r[0] if width == 1 else tuple(r[0]) for r in rows]
+UNITS = ("row", "page", "strata")
+#: Rows of a sampled page.
+PAGE_ROWS = 64
 
 
-def sample_keys(df: DataFrame, on: list[str], n: int, total: int | None = None, seed: int = 3) -> tuple[list, int]:
+def _collected(keys: DataFrame) -> list:
+    """One column of a small frame, in order: executors sort, the driver merges their runs (its sort finds runs)."""
+    return sorted(tuple(r[0]) if isinstance(r[0], Row) else r[0] for r in keys.sortWithinPartitions("key").collect())
+
+
+def sample_keys(df: DataFrame, on: list[str], n: int, total: int | None = None, seed: int = 3, unit: str = "row", page_rows: int = PAGE_ROWS) -> tuple[list, int]:
     """About n non-null keys, sorted, from all input splits in proportion to their rows; and the number of rows.
 
-    Only the key columns are scanned. The sample comes to the driver: n is k times a constant, never a share of the data.
+    unit "row" draws rows in one pass over the key columns. "page" draws whole pages of the files through their extent
+    map and "strata" gives each file its share of the pages: only files with a chosen page are read. Frames that
+    aren't scans have no pages and fall back to rows. The sample comes to the driver: n is k times a constant, never a
+    share of the data.
     """
-    key = key_of(on)
-    some = df.select(key.alias("key")).where(" and ".join(f"`{c}` is not null" for c in on)) if len(on) > 1 else df.select(key.alias("key")).where("key is not null")
+    if unit not in UNITS:
+        raise ValueError(f"unit is one of {UNITS}")
+    if unit != "row" and _is_scan(df):
+        extents = ExtentMap.of_table(df, page_rows)
+        total = sum(e.rows for e in extents.extents)
+        if total > n:
+            rows = page_sample(df, on, n, page_rows, seed, extents, stratified=unit == "strata")
+            return _collected(rows.where(~missing(on)).select(key_of(on).alias("key"))), total
+    some = df.where(~missing(on)).select(key_of(on).alias("key"))
     total = df.count() if total is None else total
     if total > n:
         some = some.sample(min(1.0, n / max(1, total)), seed)
-    return sorted(_values(some.collect(), len(on))), total
+    return _collected(some), total
+
+
+def _is_scan(df: DataFrame) -> bool:
+    """Whether rows know their file: a scan, perhaps under filters and projections, that isn't streaming."""
+    try:
+        return not df.isStreaming and bool(df.select("_metadata.file_path").columns)
+    except AnalysisException:
+        return False
 
 
 def hashed_sample(df: DataFrame, on: str, share: float, seed: str, row_id: list[str]) -> DataFrame:
@@ -64,7 +89,7 @@ def stratum_quota(counts: dict, n: int) -> dict:
 
 @dataclass(frozen=True)
 class Extent:
-    """A run of pages that lie together: a file block or row group."""
+    """A run of pages that lie together: a file, or a part of one from first_row on."""
 
     name: str
     first_row: int
@@ -81,9 +106,12 @@ class ExtentMap:
 
     @classmethod
     def of_table(cls, df: DataFrame, page_rows: int) -> ExtentMap:
-        """One row for each file block comes to the driver."""
-        found = df.groupBy(F.col("_metadata.file_path").alias("f"), F.col("_metadata.file_block_start").alias("b")).agg(F.min("_metadata.row_index").alias("first"), F.count("*").alias("n")).orderBy("f", "b").collect()
-        return cls([Extent(r["f"], r["first"], r["n"]) for r in found], page_rows)
+        """From counts by file: no column is read, so file footers answer. One row a file comes to the driver.
+
+        Splits of a file change with what is read, its row ordinals don't: a file is an extent.
+        """
+        found = df.groupBy(F.col("_metadata.file_path").alias("f")).agg(F.count("*").alias("n")).orderBy("f").collect()
+        return cls([Extent(r["f"], 0, r["n"]) for r in found], page_rows)
 
     @property
     def total(self) -> int:
@@ -121,18 +149,42 @@ class ExtentMap:
         return m / max(fill, 1e-9) / (self.page_rows * fill if by_page else 1)
 
 
-def page_sample(df: DataFrame, on: list[str], n_rows: int, page_rows: int, seed: int = 5) -> DataFrame:
-    """All rows of randomly chosen pages of a file scan: file, page, row and the keys."""
-    pages = ExtentMap.of_table(df, page_rows)
-    chosen = sorted(set(pages.random_pages(-(-n_rows // page_rows), seed)))
-    rows = []
-    for number in chosen:
-        e, p = pages.place(number)
-        rows.append((pages.extents[e].name, (pages.extents[e].first_row // page_rows) + p))
-    wanted = df.sparkSession.createDataFrame(rows, "file string, page long")
-    files = sorted({f for f, _ in rows})
-    scan = with_pages(df.select(*on, "_metadata"), page_rows).where(F.col("file").isin(files)).select("file", "page", "row", *on)
-    return scan.join(F.broadcast(wanted), ["file", "page"])  # one row for each chosen page
+def page_sample(df: DataFrame, on: list[str], n_rows: int, page_rows: int, seed: int = 5, extents: ExtentMap | None = None, stratified: bool = False) -> DataFrame:
+    """All rows of randomly chosen pages of a file scan: file, page, row and the keys.
+
+    Pages are drawn without repeats, over all extents or, stratified, each extent its share by rows. Only files that
+    hold a chosen page are scanned; in those, rows are told by their ordinals.
+    """
+    pages = extents or ExtentMap.of_table(df, page_rows)
+    wanted = -(-n_rows // page_rows)
+    rng = np.random.default_rng(seed)
+    chosen: list[int] = []
+    if stratified:
+        quota = stratum_quota({i: e.rows for i, e in enumerate(pages.extents)}, wanted)
+        for i, m in quota.items():
+            begin, have = int(pages.ends[i] - pages.pages[i]), int(pages.pages[i])
+            chosen += (begin + rng.choice(have, min(m, have), replace=False)).tolist()
+    elif pages.total:
+        chosen = rng.choice(pages.total, min(wanted, pages.total), replace=False).tolist()
+    rows = [(pages.extents[e].name, pages.extents[e].first_row // page_rows + p) for e, p in map(pages.place, sorted(chosen))]
+    return _rows_at(df, on, rows, "page", page_rows).select("file", "page", "row", *(named(c) for c in on))
+
+
+def row_sample(df: DataFrame, on: list[str], m: int, seed: int = 5, page_rows: int = PAGE_ROWS) -> DataFrame:
+    """About m equally likely rows of a file scan, drawn as (page, place on it) and read by their ordinals.
+
+    Draws that fall on one row are one row.
+    """
+    rows = sorted(set(ExtentMap.of_table(df, page_rows).random_rows(m, seed)))
+    return _rows_at(df, on, rows, "row", page_rows).select("file", "row", *(named(c) for c in on))
+
+
+def _rows_at(df: DataFrame, on: list[str], wanted: list[tuple[str, int]], what: str, page_rows: int) -> DataFrame:
+    """The rows of a scan whose (file, page) or (file, row) is wanted: as many broadcast rows as were drawn."""
+    files = sorted({f for f, _ in wanted})
+    names = df.sparkSession.createDataFrame(wanted, f"file string, {what} long")
+    scan = with_pages(df.where(F.col("_metadata.file_path").isin(files)).select(*(named(c) for c in on), "_metadata"), page_rows)
+    return scan.join(F.broadcast(names), ["file", what])
 
 
 def page_correlation(df: DataFrame, on: str, page_rows: int) -> DataFrame:

@@ -4,15 +4,15 @@ from __future__ import annotations
 
 from bisect import bisect_left, bisect_right
 from dataclasses import dataclass, field
-from fractions import Fraction
 from functools import cached_property
 from typing import Any
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..functions.keys import fresh_names, key_of, missing
 from ..sources.tables import written
 
 MEMBERSHIPS = ("lower", "upper", "closed", "weighted")
@@ -42,6 +42,10 @@ class SplitTable:
     def distinct(self) -> list:
         return sorted(set(self.splits))
 
+    @cached_property
+    def round_robin(self) -> bool:
+        return self.lower == tuple(i % self.k for i in range(self.parts))
+
     def candidates(self, value: Any) -> dict[int, float]:
         """Range -> probability for one value; the driver-side twin of lookup()."""
         u = self.distinct
@@ -75,13 +79,8 @@ def _spans(splits: list, membership: str, sample: list | None) -> tuple[tuple, t
             # copies take sample places [f, g); range i owns [i s / P, (i + 1) s / P); all times P to stay exact
             s = len(sample)
             f, g = parts * bisect_left(sample, v), parts * bisect_right(sample, v)
-            shares = [max(0, min(g, (i + 1) * s) - max(f, i * s)) for i in range(parts)]
-            owned = [i for i, x in enumerate(shares) if x]
-            lo, hi = owned[0], owned[-1]
-            total, run, cumulative = sum(shares), 0, []
-            for i in range(lo, hi + 1):
-                run += shares[i]
-                cumulative.append(float(Fraction(run, total)))
+            lo, hi = f // s, (g - 1) // s
+            cumulative = [(min(g, (i + 1) * s) - f) / (g - f) for i in range(lo, hi + 1)]
             spans.append((lo, hi))
             weights.append(tuple(cumulative))
             continue
@@ -114,12 +113,17 @@ def sample_splits(sample: list, parts: int, membership: str = "upper", k: int |
     return table_of(cut(ordered, parts), membership, ordered, k)
 
 
-def exact_splits(df: DataFrame, on: str, parts: int, membership: str = "upper", k: int | None = None) -> SplitTable:
-    """The exact vector of the whole column: counts by key, sorted by ranges; each row finds the cuts that fall on it.
+def _plain(key: Any) -> Any:
+    return tuple(key) if isinstance(key, Row) else key
+
+
+def exact_splits(df: DataFrame, on: str | list[str], parts: int, membership: str = "upper", k: int | None = None) -> SplitTable:
+    """The exact vector of the whole key: counts by key, sorted by ranges; each row finds the cuts that fall on it.
 
     Only the P - 1 splits (with key counts, for weights) reach the driver. No window spans more than one range.
     """
-    keys = df.where(F.col(on).isNotNull()).groupBy(F.col(on).alias("key")).agg(F.count("*").alias("n"))
+    on = [on] if isinstance(on, str) else list(on)
+    keys = df.where(~missing(on)).groupBy(key_of(on).alias("key")).agg(F.count("*").alias("n"))
     width = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     ranged = written(keys.repartitionByRange(width, "key").withColumn("part", F.spark_partition_id()))
     sums = {r["part"]: r["n"] for r in ranged.groupBy("part").agg(F.sum("n").alias("n")).collect()}  # one row for each range
@@ -135,10 +139,10 @@ def exact_splits(df: DataFrame, on: str, parts: int, membership: str = "upper",
     first = F.greatest(F.lit(1), F.ceil(F.col("f") * parts / F.lit(total)))
     last = F.least(F.lit(parts - 1), F.ceil((F.col("f") + F.col("n")) * parts / F.lit(total)) - 1)
     found = placed.where(first <= last).select("key", "f", "n", (last - first + 1).alias("times")).orderBy("key").collect()
-    splits = [r["key"] for r in found for _ in range(r["times"])]
+    splits = [_plain(r["key"]) for r in found for _ in range(r["times"])]
     if membership != "weighted":
         return table_of(splits, membership, None, k)
-    return _weighted_exact(splits, {r["key"]: (r["f"], r["n"]) for r in found}, total, k)
+    return _weighted_exact(splits, {_plain(r["key"]): (r["f"], r["n"]) for r in found}, total, k)
 
 
 def _weighted_exact(splits: list, places: dict, total: int, k: int | None) -> SplitTable:
@@ -158,11 +162,7 @@ def _weighted_exact(splits: list, places: dict, total: int, k: int | None) -> Sp
 
 # Lookup as Spark expressions ------------------------------------------------------------------------------------------
 
-#: Tables with more distinct splits than this travel as a broadcast row, not as literals in the plan.
-MOST_LITERALS = 20_000
-
-
-_BY_TEXT = (T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.FloatType, T.DoubleType, T.DateType, T.TimestampNTZType, T.StringType)
+_BY_TEXT = (T.BooleanType, T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.FloatType, T.DoubleType, T.DecimalType, T.DateType, T.TimestampNTZType, T.StringType)
 
 
 def literal_array(values: list, kind: T.DataType) -> Column:
@@ -176,8 +176,7 @@ def literal_array(values: list, kind: T.DataType) -> Column:
     if isinstance(kind, _BY_TEXT) and not any("\x01" in t for t in texts):
         return F.split(F.lit("\x01".join(texts)), "\x01").cast(T.ArrayType(kind))
     if isinstance(kind, T.StructType):
-        parts = [F.struct(*(literal_array([x], f.dataType)[0].alias(f.name) for x, f in zip(v, kind.fields, strict=True))) for v in values]
-        return F.array(*parts).cast(T.ArrayType(kind))
+        return F.arrays_zip(*(literal_array([v[i] for v in values], f.dataType) for i, f in enumerate(kind.fields))).cast(T.ArrayType(kind))
     return F.lit(values).cast(T.ArrayType(kind))
 
 
@@ -185,45 +184,110 @@ def int_array(values: list[int]) -> Column:
     return literal_array(values, T.IntegerType())
 
 
+#: Distinct splits that stand in the plan as constants; larger tables add a second, broadcast level.
+MOST_LITERALS = 4_000
+#: Distinct splits of the largest table that is broadcast: some 100 MB of long keys.
+MOST_SPLITS = 4_000_000
+
+
+def _search(values: Column, most: int, key: Column) -> Column:
+    """How many of at most `most` ascending values are no greater than the key: a fold over the powers of two."""
+    steps = int_array([1 << i for i in reversed(range(most.bit_length()))])
+    return F.aggregate(steps, F.lit(0), lambda at, s: F.when(F.try_element_at(values, at + s) <= key, at + s).otherwise(at))
+
+
+def _found(t: dict[str, Column], at: Column, key: Column, first: Column | int = 0) -> Column:
+    """struct(lo, hi, at, ...) from a segment's arrays and how many of its splits are at most the key."""
+    # the search's result is bound once, as a lambda's variable
+    bound = F.transform(F.array(at), lambda a: F.struct(a.alias("a"), ((a > 0) & F.coalesce(F.try_element_at(t["values"], F.greatest(a, F.lit(1))) == key, F.lit(False))).alias("hit")))
+    extra = [n for n in ("pids", "weights") if n in t]
+
+    def ranges(x: Column) -> Column:
+        a, gap = x["a"], F.element_at(t["base"], x["a"] + 1)
+        hit = F.struct(F.element_at(t["lows"], a).alias("lo"), F.element_at(t["highs"], a).alias("hi"), (a + first).alias("at"), *(F.element_at(t[n], a).alias(n) for n in extra))
+        none = {"pids": lambda: F.array(F.element_at(t["gap_pids"], a + 1)), "weights": lambda: F.array(F.lit(1.0))}
+        miss = F.struct(gap.alias("lo"), gap.alias("hi"), F.lit(0).alias("at"), *(none[n]().alias(n) for n in extra))
+        return F.when(x["hit"], hit).otherwise(miss)
+
+    return F.transform(bound, ranges)[0]
+
+
+def _parts_of(table: SplitTable) -> dict[str, list]:
+    u = table.distinct
+    return {
+        "values": u,
+        "base": [bisect_left(table.splits, v) for v in u] + [len(table.splits)],
+        "lows": [lo for lo, _ in table.spans],
+        "highs": [hi for _, hi in table.spans],
+    }
+
+
 def lookup(table: SplitTable, key: Column, kind: T.DataType) -> Column:
     """struct(lo, hi, at): the candidate ranges lo..hi, and which distinct split the key equals (0: none).
 
-    A binary search over the distinct splits by a fold over the powers of two: any orderable type, inside the JVM.
-    Null keys get lo = hi = 0.
+    Any orderable type, inside the JVM; the table's arrays are constants. Null keys get lo = hi = 0.
     """
-    u = table.distinct
-    if len(u) > MOST_LITERALS:
-        raise ValueError(f"more than {MOST_LITERALS} distinct splits; use fewer ranges")
     zero = F.lit(0)
-    if not u:
+    if not table.splits:
         return F.struct(zero.alias("lo"), zero.alias("hi"), zero.alias("at"))
-    values = literal_array(u, kind)
-    steps = int_array([1 << i for i in reversed(range(len(u).bit_length()))])
-    at = F.aggregate(steps, zero, lambda at, s: F.when(F.try_element_at(values, at + s) <= key, at + s).otherwise(at))
-    base = int_array([bisect_left(table.splits, v) for v in u] + [len(table.splits)])
-    lows, highs = int_array([lo for lo, _ in table.spans]), int_array([hi for _, hi in table.spans])
-    # the search's result is bound once, as a lambda's variable
-    found = F.transform(F.array(at), lambda a: F.struct(a.alias("a"), ((a > 0) & F.coalesce(F.try_element_at(values, F.greatest(a, F.lit(1))) == key, F.lit(False))).alias("hit")))
-    ranges = F.transform(
-        found,
-        lambda x: F.when(x["hit"], F.struct(F.element_at(lows, x["a"]).alias("lo"), F.element_at(highs, x["a"]).alias("hi"), x["a"].alias("at"))).otherwise(
-            F.struct(F.element_at(base, x["a"] + 1).alias("lo"), F.element_at(base, x["a"] + 1).alias("hi"), zero.alias("at"))
-        ),
-    )
-    return ranges[0]
+    parts = _parts_of(table)
+    arrays = {n: literal_array(x, kind) if n == "values" else int_array(x) for n, x in parts.items()}
+    return _found(arrays, _search(arrays["values"], len(parts["values"]), key), key)
+
+
+def with_ranges(df: DataFrame, table: SplitTable, key: Column, kind: T.DataType, name: str) -> DataFrame:
+    """Adds `name`, a lookup(). Past MOST_LITERALS splits the table has two levels: constants name the key's segment, and a
+    broadcast row of each segment holds its splits, ranges and, if those aren't round robin, processors and weights."""
+    size = len(table.distinct)
+    if size <= MOST_LITERALS:
+        return df.withColumn(name, lookup(table, key, kind))
+    if size > MOST_SPLITS:
+        raise ValueError(f"more than {MOST_SPLITS} distinct splits: fewer ranges, or a coarser key")
+    names = fresh_names("_segment", df)
+    at, segment, mine = next(names), next(names), next(names)
+    g = -(-size // MOST_LITERALS)
+    parts = _parts_of(table)
+    upper = SplitTable(tuple(parts["values"][g::g]), "lower", 1, (), 0, tuple((i + 1, i + 1) for i in range(len(parts["values"][g::g]))))
+    fields = {"values": T.ArrayType(kind), **dict.fromkeys(("base", "lows", "highs"), T.ArrayType(T.IntegerType()))}
+    if not table.round_robin:
+        parts["pids"] = [list(table.lower[lo : hi + 1]) for lo, hi in table.spans]
+        parts["gap_pids"] = [table.lower[b] for b in parts["base"]]
+        fields |= {"pids": T.ArrayType(T.ArrayType(T.IntegerType())), "gap_pids": T.ArrayType(T.IntegerType())}
+    if table.membership == "weighted":
+        parts["weights"] = [[float(x) for x in w] for w in table.weights]
+        fields["weights"] = T.ArrayType(T.ArrayType(T.DoubleType()))
+    rows = [(i, tuple(parts[n][i * g : (i + 1) * g + (n in ("base", "gap_pids"))] for n in fields)) for i in range(-(-size // g))]
+    schema = T.StructType([T.StructField(segment, T.IntegerType()), T.StructField(mine, T.StructType([T.StructField(n, t) for n, t in fields.items()]))])
+    segments = df.sparkSession.createDataFrame(rows, schema)
+    near = df.withColumn(at, lookup(upper, key, kind)["lo"]).join(F.broadcast(segments), F.col(at) == F.col(segment))
+    arrays = {n: F.col(f"{mine}.{n}") for n in fields}
+    found = _found(arrays, _search(arrays["values"], g, key), key, F.col(segment) * g)
+    return near.withColumn(name, found).drop(at, segment, mine)
 
 
 def pick(table: SplitTable, found: Column, u: Column) -> Column:
-    """One range of found (a lookup()) for a row with the uniform number u."""
+    """One range of found (a with_ranges() column) for a row with the uniform number u."""
     even = found["lo"] + F.floor(u * (found["hi"] - found["lo"] + 1)).cast("int")
     if table.membership != "weighted" or not table.weights:
         return F.when(found["lo"] == found["hi"], found["lo"]).otherwise(even)
-    # the cumulative weights of all spans end to end, and where each span's begin
-    flat = literal_array([float(x) for w in table.weights for x in w], T.DoubleType())
-    begins, at = [], 1
-    for w in table.weights:
-        begins.append(at)
-        at += len(w)
-    mine = F.slice(flat, F.element_at(int_array(begins), F.greatest(found["at"], F.lit(1))), found["hi"] - found["lo"] + 1)
+    if len(table.distinct) > MOST_LITERALS:
+        mine = found["weights"]
+    else:
+        # the cumulative weights of all spans end to end, and where each span's begin
+        flat = literal_array([float(x) for w in table.weights for x in w], T.DoubleType())
+        begins, at = [], 1
+        for w in table.weights:
+            begins.append(at)
+            at += len(w)
+        mine = F.slice(flat, F.element_at(int_array(begins), F.greatest(found["at"], F.lit(1))), found["hi"] - found["lo"] + 1)
     among = F.size(F.filter(mine, lambda c: c <= u))
     return F.when(found["lo"] == found["hi"], found["lo"]).otherwise(F.least(found["lo"] + among, found["hi"]))
+
+
+def processor(table: SplitTable, found: Column, r: Column) -> Column:
+    """The processor of r, one of found's ranges; round robin is arithmetic."""
+    if table.round_robin:
+        return F.pmod(r, F.lit(table.k)).cast("int")
+    if len(table.distinct) > MOST_LITERALS:
+        return F.element_at(found["pids"], r - found["lo"] + 1)
+    return F.element_at(int_array(list(table.lower)), r + 1)

@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 from collections import Counter
+from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import asdict, dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 
-from ..operators.joins import Options, hash_redistribute_join, key_pairs, range_join
+from ..operators.joins import Options, hash_redistribute_join, range_join, sides_of
 from ..operators.sampling import sample_keys
 
 RULES = ("excess", "repeats", "joint")
@@ -68,11 +69,12 @@ def joint_pairs(left: list, right: list, n_left: int, n_right: int) -> float:
     return scale * sum(n * b[v] for v, n in a.items() if v in b and (n > 1 or b[v] > 1))
 
 
-def decide(left: SampleSkew, right: SampleSkew, k: int = 30, rule: str = "excess", threshold: float = 0.025, size_ratio: float = 4.0, pairs: float = 0.0) -> PlanDecision:
+def decide(left: SampleSkew, right: SampleSkew, k: int = 30, rule: str = "excess", threshold: float = 0.025, size_ratio: float = 4.0, pairs: float = 0.0, fixed: str | None = None) -> PlanDecision:
     """Plain hash if neither side appears skewed; else fine ranges, cut from and building on the more skewed side.
 
     If the sizes differ greatly the smaller side builds and the larger one, if skewed, gives the splits and is the
-    subset side.
+    subset side. fixed: the side that must build, as in outer joins; if only the other appears skewed, splits can't
+    divide its hot keys and plain hash is the cheapest.
     """
     if rule not in RULES:
         raise ValueError(f"rule is one of {RULES}")
@@ -82,6 +84,11 @@ def decide(left: SampleSkew, right: SampleSkew, k: int = 30, rule: str = "excess
         hot = dict.fromkeys(hot, True)
     if not any(hot.values()):
         return PlanDecision(rule, left, right, "hash", smaller, "build", "neither side appears skewed")
+    if fixed:
+        other = "right" if fixed == "left" else "left"
+        if hot[other] and not hot[fixed]:
+            return PlanDecision(rule, left, right, "hash", fixed, "build", "only the probing side appears skewed, and the join can't turn")
+        return PlanDecision(rule, left, right, "fine", fixed, "build", "the side that must build appears skewed")
     measure = (lambda x: x.repeats) if rule == "repeats" else (lambda x: x.excess)
     worse = "left" if measure(left) > measure(right) else "right" if measure(right) > measure(left) else smaller
     sizes = sorted((max(1, left.rows), max(1, right.rows)))
@@ -90,17 +97,17 @@ def decide(left: SampleSkew, right: SampleSkew, k: int = 30, rule: str = "excess
     return PlanDecision(rule, left, right, "fine", worse, "build", "the more skewed side builds")
 
 
-def pilot(left: DataFrame, right: DataFrame, pairs: list[tuple[str, str]], n: int, seed: int = 3) -> tuple[tuple, tuple]:
+def pilot(left: DataFrame, right: DataFrame, pairs: list[tuple[str, str]], n: int, seed: int = 3, unit: str = "row") -> tuple[tuple, tuple]:
     """Both samples, by two jobs at once."""
     with ThreadPoolExecutor(2) as pool:
-        a = pool.submit(sample_keys, left, [x for x, _ in pairs], n, None, seed)
-        b = pool.submit(sample_keys, right, [y for _, y in pairs], n, None, seed + 1)
+        a = pool.submit(sample_keys, left, [x for x, _ in pairs], n, None, seed, unit)
+        b = pool.submit(sample_keys, right, [y for _, y in pairs], n, None, seed + 1, unit)
         return a.result(), b.result()
 
 
-def choose_plan(left: DataFrame, right: DataFrame, on, k: int = 30, ranges: int = 60, n_samples: int | None = None, **options) -> tuple[PlanDecision, tuple, tuple]:
-    pairs = key_pairs(on)
-    a, b = pilot(left, right, pairs, n_samples or 8 * k * ranges)
+def choose_plan(left: DataFrame, right: DataFrame, on, k: int = 30, ranges: int = 60, n_samples: int | None = None, unit: str = "row", **options) -> tuple[PlanDecision, tuple, tuple]:
+    s = sides_of(left, right, on)
+    a, b = pilot(s.left, s.right, s.pairs, n_samples or 8 * k * ranges, unit=unit)
     joint = joint_pairs(a[0], b[0], a[1], b[1]) if options.get("rule") == "joint" else 0.0
     return decide(sample_skew(*a), sample_skew(*b), k, pairs=joint, **options), a, b
 
@@ -110,17 +117,19 @@ def decision_frame(decision: PlanDecision, spark) -> DataFrame:
     return spark.createDataFrame([row | {"rule": decision.rule, "method": decision.method, "build_side": decision.build_side, "balance": decision.balance}])
 
 
-def adaptive_skew_join(left: DataFrame, right: DataFrame, on, how: str = "inner", k: int = 30, ranges: int = 60, local: str = "hash", n_samples: int | None = None, **options) -> tuple[DataFrame, PlanDecision]:
-    """The join and its decision. The pilot sample of the building side is used again to cut its ranges."""
-    decision, a, b = choose_plan(left, right, on, k, ranges, n_samples, **options)
-    pairs = key_pairs(on)
-    columns = [*left.columns, *(c for c in right.columns if c not in {y for x, y in pairs if x == y})]
+def adaptive_skew_join(left: DataFrame, right: DataFrame, on, how: str = "inner", k: int = 30, ranges: int = 60, local: str = "auto", n_samples: int | None = None, unit: str = "row", residual: Column | Callable | None = None, **options) -> tuple[DataFrame, PlanDecision]:
+    """The join and its decision. The pilot sample of the building side is used again to cut its ranges.
+
+    Inner joins may turn round, so that the more skewed side builds; the columns stay left before right.
+    """
+    options.setdefault("fixed", None if how == "inner" else "right" if how == "right" else "left")
+    decision, a, b = choose_plan(left, right, on, k, ranges, n_samples, unit, **options)
+    turn = how == "inner" and decision.build_side == "right"
+    s = sides_of(left, right, on, residual)
+    build, probe, pairs, samples = (s.right, s.left, [(y, x) for x, y in s.pairs], (b, a)) if turn else (s.left, s.right, s.pairs, (a, b))
     if decision.method == "hash":
-        if decision.build_side == "right" and how == "inner":
-            turned = hash_redistribute_join(right, left, [(y, x) for x, y in pairs], how, k, local)
-            return turned.select(columns), decision
-        return hash_redistribute_join(left, right, on, how, k, local), decision
-    o = Options(how=how, k=k, ranges=ranges, local=local, balance=decision.balance, subset="probe" if decision.balance == "probe" and how == "inner" else "build")
-    if how != "inner" or decision.build_side == "left":
-        return range_join(left, right, on, o, (a, b)), decision
-    return range_join(right, left, [(y, x) for x, y in pairs], o, (b, a)).select(columns), decision
+        out = hash_redistribute_join(build, probe, pairs, how, k, local, s.residual)
+    else:
+        o = Options(how=how, k=k, ranges=ranges, local=local, balance=decision.balance, subset="probe" if decision.balance == "probe" and how == "inner" else "build", residual=s.residual, unit=unit)
+        out = range_join(build, probe, pairs, o, samples)
+    return s.finished(out, how), decision
