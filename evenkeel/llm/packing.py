@@ -38,9 +38,11 @@ class ChunkEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        tokens = sorted(self.tokenizer.get_vocab().items(), key=lambda x: x[1])
-        self.last = np.zeros(tokens[-1][1] + 1, bool)
-        self.last[[i for t, i in tokens if t.endswith("</w>")]] = True
+        self.model = self.tokenizer.model
+        # the byte-level alphabet: printable bytes stand for themselves, the others for the characters from 256 on
+        shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
+        hidden = [b for b in range(256) if b not in shown]
+        self.alphabet = {b: 256 + i for i, b in enumerate(hidden)}
         self.known: dict[bytes, bytes] = {}
 
     def encode(self, texts: list[bytes], most: int = 900_000) -> list[bytes]:
@@ -49,33 +51,34 @@ class ChunkEncoder:
         if len(self.known) > most:
             self.known.clear()
         known = self.known
-        new = set().union(*split) - known.keys()
+        new = set().union(*split).difference(known)
         # a full stop or comma after an ASCII letter is a pre-token of its own, so the chunk's ids are those of two chunks
         ended = [c for c in new if c[-1] in b".," and c[-2:-1].islower()]
-        self._learn(list((new.difference(ended) | {c[:-1] for c in ended} | {c[-1:] for c in ended}) - known.keys()))
+        self._learn(list((new.difference(ended) | {c[:-1] for c in ended} | {c[-1:] for c in ended}).difference(known)))
         for c in ended:
             known[c] = known[c[:-1]] + known[c[-1:]]
         get = known.__getitem__
         return [b"".join(map(get, s)) for s in split]
 
     def _learn(self, chunks: list[bytes]) -> None:
-        """Words of letters only give one run of tokens, of which just the last ends a word; so many go in one call."""
-        texts = [c.decode() for c in chunks]
-        words = [i for i, t in enumerate(texts) if t.isalpha() and t.lower().isalpha()]
-        for k in range(0, len(words), 5_000):
-            part = words[k : k + 5_000]
-            ids = np.array(self.tokenizer.encode_batch_fast([" ".join([texts[i] for i in part])], add_special_tokens=False)[0].ids, "<u4")
-            ends = np.flatnonzero(self.last[ids]) + 1
-            if len(ends) == len(part):
-                data, begin = ids.tobytes(), 0
-                for i, end in zip(part, (4 * ends).tolist(), strict=True):
-                    self.known[chunks[i]] = data[begin:end]
-                    begin = end
-        rest = [i for i, c in enumerate(chunks) if c not in self.known]
+        """Words of letters below U+0250 are one pre-token, whatever the normalizer and pre-tokenizer do: they go to the
+        model at once. The rest takes the whole way."""
+        tokenize, known, rest = self.model.tokenize, self.known, []
+        for c in chunks:
+            w = c.decode()
+            plain = w.isalpha()
+            if plain and not w.isascii():
+                w = w.lower()
+                plain = w.isalpha() and max(w) < "\u0250"
+                w = w.encode().decode("latin-1").translate(self.alphabet)
+            if plain:
+                known[c] = array("I", [t.id for t in tokenize(w)]).tobytes()
+            else:
+                rest.append(c)
         for k in range(0, len(rest), 10_000):
             part = rest[k : k + 10_000]
-            for i, found in zip(part, self.tokenizer.encode_batch_fast([texts[i] for i in part], add_special_tokens=False), strict=True):
-                self.known[chunks[i]] = array("I", found.ids).tobytes()
+            for c, found in zip(part, self.tokenizer.encode_batch_fast([c.decode() for c in part], add_special_tokens=False), strict=True):
+                known[c] = array("I", found.ids).tobytes()
 
 
 @lru_cache(maxsize=2)
@@ -106,8 +109,8 @@ def sum_of_squares(lengths: np.ndarray, capacity: int = CAPACITY) -> tuple[np.nd
     """Bin number and offset of each item, taken in the order of `lengths`.
 
     Placing an item of size s into a gap g changes the sum of squares by 2 n(g-s) + 1 - (2 n(g) - 1), with closed bins
-    (gap 0) not counted. Ties go to the smallest gap left. A new bin opens only where no open one fits; taken from the
-    longest item down, this needs the fewest bins of the orders and opening rules tried.
+    (gap 0) not counted; a new bin changes it by 2 n(capacity-s) + 1 and is taken where that is the least. Ties go to the
+    smallest gap left, then to an open bin. The callers give items longest first.
     """
     bins, offsets = np.empty(len(lengths), np.int64), np.empty(len(lengths), np.int64)
     count = np.zeros(capacity + 1, np.int64)
@@ -118,7 +121,8 @@ def sum_of_squares(lengths: np.ndarray, capacity: int = CAPACITY) -> tuple[np.nd
         left[0] = 0
         cost = np.where(count[s:] > 0, left - 2 * count[s:] + 1, np.iinfo(np.int64).max)
         best = int(cost.argmin())
-        if count[best + s]:
+        fresh = 2 * int(count[capacity - s]) + 1 if s < capacity else 0
+        if count[best + s] and cost[best] <= fresh:
             b = open_bins[best + s].pop()
             count[best + s] -= 1
         else:

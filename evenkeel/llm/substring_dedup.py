@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .common import documents, input_bytes, raw, shards, slices
-from .windows import PACKED, RepeatSender, mixed, packed, repeated_places, rolling, text_of, window_starts, word_hashes
+from .windows import PACKED, RepeatSender, leftmost_minima, mixed, packed, repeated_places, rolling, text_of, window_starts, word_hashes
 
 WINDOW = 35
 ANCHOR = 8
@@ -32,7 +32,9 @@ SKETCH_CELLS = 1 << 27
 #: Cells of the sketch that one task merges.
 CELL_RANGE = 1 << 20
 #: Anchors are sent to the merge when a task holds so many.
-HELD = 1 << 22
+HELD = 1 << 20
+#: Bytes of text whose words' hashes a task holds at once: some twenty times as many.
+SLICE = 1 << 20
 
 
 def anchored(texts: list[bytes], window: int, anchor: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -41,14 +43,7 @@ def anchored(texts: list[bytes], window: int, anchor: int) -> tuple[np.ndarray,
     lengths = np.array([len(s) for s in split], np.int64)
     hashes = word_hashes([w for s in split for w in s])
     starts, runs = window_starts(lengths, window), rolling(hashes, anchor)
-    if len(starts):
-        inner = np.lib.stride_tricks.sliding_window_view(runs[:, 0], window - anchor + 1)
-        places = np.empty(len(starts), np.int64)
-        for i in range(0, len(starts), 1 << 16):  # the view is gathered in bounded parts
-            part = starts[i : i + (1 << 16)]
-            places[i : i + len(part)] = part + inner[part].argmin(axis=1)
-    else:
-        places = starts
+    places = leftmost_minima(runs[:, 0], window - anchor + 1)[starts] if len(starts) else starts
     return hashes, lengths, starts, places, runs
 
 
@@ -73,7 +68,7 @@ def sketch(d: DataFrame, window: int, anchor: int, cells: int) -> np.ndarray:
             return packed(rows)
 
         held: list[np.ndarray] = []
-        for batch in slices(batches):
+        for batch in slices(batches, most=SLICE):
             _, _, _, places, runs = anchored(raw(batch), window, anchor)
             held.append(runs[np.unique(places)])
             if sum(map(len, held)) > HELD:
@@ -110,7 +105,7 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR
 
     def send_anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sender, table = RepeatSender(parts), bits.value
-        for batch in slices(batches):
+        for batch in slices(batches, most=SLICE):
             _, lengths, _, places, runs = anchored(raw(batch), window, anchor)
             places = np.unique(places)
             begins, owner = text_of(lengths)
@@ -124,7 +119,7 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR
 
     def send_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sender = RepeatSender(parts)
-        for batch in slices(batches):
+        for batch in slices(batches, most=SLICE):
             hashes, lengths, starts, places, _ = anchored(raw(batch), window, anchor)
             begins, owner = text_of(lengths)
             repeats = np.zeros(len(owner) + 1, bool)
@@ -154,7 +149,7 @@ def dedup_substrings(docs: DataFrame, window: int = WINDOW, with_text: bool = Tr
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept_text string" * with_text
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches):
+        for batch in slices(batches, most=SLICE):
             n, gone, sha, texts = [], [], [], []
             for text, starts in zip(raw(batch), batch.column("places").to_pylist(), strict=True):
                 words = text.split()

@@ -7,8 +7,6 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 
-from .common import Remembered
-
 _ODD = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
 
 
@@ -36,7 +34,6 @@ class _Powers:
 
 
 _POWERS = _Powers()
-_WORDS = Remembered(xxhash.xxh3_128_digest)
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -49,8 +46,8 @@ def mixed(x: np.ndarray) -> np.ndarray:
 
 
 def word_hashes(words: list[bytes]) -> np.ndarray:
-    """An (n, 2) array of 64-bit halves of each word's hash."""
-    return np.frombuffer(b"".join(map(_WORDS.__getitem__, words)), "<u8").reshape(-1, 2)
+    """An (n, 2) array of 64-bit halves of each word's hash; hashing again is as fast as remembering."""
+    return np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, words)), "<u8").reshape(-1, 2)
 
 
 def rolling(hashes: np.ndarray, width: int) -> np.ndarray:
@@ -64,6 +61,19 @@ def rolling(hashes: np.ndarray, width: int) -> np.ndarray:
     return mixed((sums[width:] - sums[:-width]) * down[: n - width + 1])
 
 
+def leftmost_minima(x: np.ndarray, width: int) -> np.ndarray:
+    """For each run of `width` neighbours the position of its least value, the first of equal ones."""
+    if len(x) < width:
+        return np.empty(0, np.int64)
+    place, have = np.arange(len(x)), 1
+    while have < width:
+        step = min(have, width - have)
+        a, b = place[: len(place) - step], place[step:]
+        place = np.where(x[b] < x[a], b, a)
+        have += step
+    return place
+
+
 def text_of(lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """For texts of so many words laid end to end: where each begins, and each word's text."""
     return np.cumsum(lengths) - lengths, np.repeat(np.arange(len(lengths)), lengths)

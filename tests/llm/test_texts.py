@@ -243,6 +243,25 @@ def test_packing(docs, rows):
     assert len(bins) <= -(-total // 2048) + 1
 
 
+def test_sum_of_squares_places_by_its_rule():
+    """Against all ways to place each item, with the sum of squares counted anew for each."""
+    from collections import Counter
+
+    rng, capacity = np.random.default_rng(4), 40
+    lengths = np.sort(rng.integers(1, capacity + 1, 300))[::-1]
+    bins, offsets = packing.sum_of_squares(lengths, capacity)
+    total = lambda gaps: sum(n * n for g, n in Counter(gaps).items() if g)
+    gaps: dict[int, int] = {}
+    for s, b, at in zip(lengths.tolist(), bins.tolist(), offsets.tolist(), strict=True):
+        ways = {g: total([*gaps.values()][:k] + [g - s] + [*gaps.values()][k + 1 :]) for k, g in enumerate(gaps.values()) if g >= s}
+        fresh = total([*gaps.values(), capacity - s])
+        before = gaps.get(b, capacity)
+        assert at == capacity - before
+        gaps[b] = before - s
+        assert total(gaps.values()) == min([*ways.values(), fresh])
+    assert sum(gaps.values()) == len(gaps) * capacity - lengths.sum()
+
+
 def test_sum_of_squares_needs_few_bins():
     rng = np.random.default_rng(1)
     lengths = np.sort(rng.integers(1, 2049, 3000))[::-1]
