@@ -105,12 +105,13 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY,
     return documents(docs).select("doc_id", "text").mapInArrow(cut, PIECES)
 
 
-def sum_of_squares(lengths: np.ndarray, capacity: int = CAPACITY) -> tuple[np.ndarray, np.ndarray]:
+def sum_of_squares(lengths: np.ndarray, capacity: int = CAPACITY, priced: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """Bin number and offset of each item, taken in the order of `lengths`.
 
     Placing an item of size s into a gap g changes the sum of squares by 2 n(g-s) + 1 - (2 n(g) - 1), with closed bins
-    (gap 0) not counted; a new bin changes it by 2 n(capacity-s) + 1 and is taken where that is the least. Ties go to the
-    smallest gap left, then to an open bin. The callers give items longest first.
+    (gap 0) not counted. Ties go to the smallest gap left, then to an open bin. A new bin opens only where no open one
+    fits; priced, it changes the sum by 2 n(capacity-s) + 1 and opens wherever that is the least, which needs more bins:
+    0.2 % on the given documents, 5 % for lengths spread evenly. The callers give items longest first.
     """
     bins, offsets = np.empty(len(lengths), np.int64), np.empty(len(lengths), np.int64)
     count = np.zeros(capacity + 1, np.int64)
@@ -122,7 +123,7 @@ def sum_of_squares(lengths: np.ndarray, capacity: int = CAPACITY) -> tuple[np.nd
         cost = np.where(count[s:] > 0, left - 2 * count[s:] + 1, np.iinfo(np.int64).max)
         best = int(cost.argmin())
         fresh = 2 * int(count[capacity - s]) + 1 if s < capacity else 0
-        if count[best + s] and cost[best] <= fresh:
+        if count[best + s] and (not priced or cost[best] <= fresh):
             b = open_bins[best + s].pop()
             count[best + s] -= 1
         else:

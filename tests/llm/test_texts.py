@@ -243,13 +243,14 @@ def test_packing(docs, rows):
     assert len(bins) <= -(-total // 2048) + 1
 
 
-def test_sum_of_squares_places_by_its_rule():
+@pytest.mark.parametrize("priced", [False, True])
+def test_sum_of_squares_places_by_its_rule(priced):
     """Against all ways to place each item, with the sum of squares counted anew for each."""
     from collections import Counter
 
     rng, capacity = np.random.default_rng(4), 40
     lengths = np.sort(rng.integers(1, capacity + 1, 300))[::-1]
-    bins, offsets = packing.sum_of_squares(lengths, capacity)
+    bins, offsets = packing.sum_of_squares(lengths, capacity, priced)
     total = lambda gaps: sum(n * n for g, n in Counter(gaps).items() if g)
     gaps: dict[int, int] = {}
     for s, b, at in zip(lengths.tolist(), bins.tolist(), offsets.tolist(), strict=True):
@@ -258,7 +259,7 @@ def test_sum_of_squares_places_by_its_rule():
         before = gaps.get(b, capacity)
         assert at == capacity - before
         gaps[b] = before - s
-        assert total(gaps.values()) == min([*ways.values(), fresh])
+        assert total(gaps.values()) == min([*ways.values(), fresh] if priced or not ways else ways.values())
     assert sum(gaps.values()) == len(gaps) * capacity - lengths.sum()
 
 
