@@ -6,6 +6,7 @@ import atexit
 import tempfile
 import uuid
 from collections.abc import Iterator
+from functools import wraps
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -40,6 +41,30 @@ def documents(docs: DataFrame, *more: str) -> DataFrame:
     return docs.select(doc.alias("doc_id"), text.alias("text"), *keys, *(docs[c] for c in more))
 
 
+#: Names of the row keys beside a table's own columns, which may be called row_a or row_b themselves.
+ROW = ("_evenkeel_row_a", "_evenkeel_row_b")
+
+
+def with_rows(docs: DataFrame) -> DataFrame:
+    """All columns of docs as they are, and the row keys of documents() under names of their own."""
+    text, doc = F.coalesce(docs["text"], F.lit("")), docs["doc_id"].cast("long")
+    return docs.select("*", *(F.xxhash64(F.lit(i), doc.isNull(), doc, text).alias(name) for i, name in enumerate(ROW)))
+
+
+def whole_rows(operator):
+    """For operators that return docs' own columns: the others go through under names that no working column has.
+
+    doc_id, text and lang keep theirs; the rest may be called anything, and one name may occur twice.
+    """
+
+    @wraps(operator)
+    def run(docs: DataFrame, *args, **options) -> DataFrame:
+        names = [c if c in ("doc_id", "text", "lang") else f"_evenkeel_column_{i}" for i, c in enumerate(docs.columns)]
+        return operator(docs.toDF(*names), *args, **options).select(*names).toDF(*docs.columns)
+
+    return run
+
+
 def input_bytes(df: DataFrame) -> int:
     """Catalyst's size estimate of the plan, which for files is their length; never runs a job."""
     return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))

@@ -10,8 +10,8 @@
    ones merged, and what could still reach the overlap is looked up in the long ones by binary search.
 
 Clusters of more than `block` shingles are cut into blocks, and each pair of blocks is searched by a task of its own.
-Inside a task no pair is searched whose sets are linked through others already, so a large family of near copies costs
-about its size times the few sets that it is first compared with.
+Inside a task sets that are linked through others already aren't searched for again, so a large family of near copies
+costs about its size times the few sets that it is first compared with.
 
 Defined results: A-Z count as a-z; fewer words than n give one shingle, the whole sequence; null, empty and blank texts
 have no shingles and are linked with nothing, not even with each other; rows that share a doc_id are separate rows with
@@ -20,6 +20,7 @@ one id; a null doc_id never names a component unless all its rows have none.
 
 from __future__ import annotations
 
+import heapq
 import math
 from collections.abc import Iterator
 from functools import lru_cache
@@ -30,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, raw, shards, slices, written
+from .common import ROW, documents, raw, shards, slices, whole_rows, with_rows, written
 from .components import components
 from .windows import mixed, rolling, text_of, word_hashes
 
@@ -38,6 +39,10 @@ from .windows import mixed, rolling, text_of, word_hashes
 BLOCK = 4_000_000
 #: Lists set aside as long: T / (SHARE * log2(longest list) + 1) of them.
 SHARE = 0.0085
+#: Entries of short lists that are merged on a heap; more are merged as sorted runs.
+MOST_ON_HEAP = 4096
+#: Sets after which a cluster's largest component gets leaders.
+LEAST_FAMILY = 32
 
 
 def shingle_sets(texts: list[bytes], n: int) -> list[np.ndarray]:
@@ -192,16 +197,16 @@ def candidate_groups(d: DataFrame, n: int, percent: int, parts: int) -> DataFram
     """u, v: classes linked for further search; or nodes: few classes that have a part in common."""
 
     def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        done: set[int] = set()
+        done: set[tuple[int, int]] = set()
         for batch in slices(batches):
             found = []
             for s in shingle_sets(raw(batch), n):
-                name = set_class(s)[0]
+                name = set_class(s)
                 if len(s) and name not in done:
-                    if len(done) > 1_000_000:
+                    if len(done) > 200_000:
                         done.clear()
                     done.add(name)
-                    found.append((part_hashes(s, percent), name))
+                    found.append((part_hashes(s, percent), name[0]))
             if not found:
                 continue
             h, x, begin, size = _runs(np.concatenate([f for f, _ in found]), np.repeat(np.array([y for _, y in found], np.uint64), [len(f) for f, _ in found]))
@@ -256,7 +261,9 @@ def compared(groups: DataFrame, sketches: DataFrame, percent: int, buckets: int)
         us, vs = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
         for part in np.split(np.arange(len(order)), np.flatnonzero(np.diff(group.column("group").to_numpy()[order])) + 1):
             if len(part) > 1:
-                i, j = may_link(sizes[part], sketch[part[0] : part[-1] + 1], percent)
+                mine = sketch[part[0] : part[-1] + 1]
+                # two classes of one name have no sketch: all that meet them may be linked
+                i, j = may_link(sizes[part], mine, percent) if None not in mine else (np.zeros(len(part) - 1, np.int64), np.arange(1, len(part)))
                 us.append(names[part[i]])
                 vs.append(names[part[j]])
         u, v = forest(np.concatenate(us), np.concatenate(vs))
@@ -285,7 +292,8 @@ class Search:
         self.list_at = np.searchsorted(tokens[by_token], np.arange(tokens.max() + 2))
         self.mark = np.zeros(tokens.max() + 1, bool)
         self.labels = np.arange(len(order))
-        self.most_leaders, self.leaders, self.main = leaders, [], 0
+        self.most_leaders, self.leaders, self.main = leaders, [], -1
+        self.searches = 0
 
     def set_of(self, i: int) -> np.ndarray:
         return self.tokens[self.ends[i] - self.sizes[i] : self.ends[i]]
@@ -304,35 +312,70 @@ class Search:
             keep, gone = (b, a) if b == self.main else (a, b)
             self.labels[self.labels == gone] = keep
 
-    def occurrences(self, i: int, low: int) -> np.ndarray:
-        """Sets low..i-1 with enough of set i's tokens."""
+    def occurrences(self, i: int, low: int, wanted: np.ndarray) -> np.ndarray:
+        """Sets low..i-1, of those wanted, with enough of set i's tokens: DivideSkip.
+
+        Of set i's inverted lists the longest are set aside, as many as the least overlap allows; the short ones are
+        merged on a heap, and what could still reach the overlap is looked up in each long one by binary search.
+        """
+        self.searches += 1
         mine, n = self.set_of(i), int(self.sizes[i])
-        begin, end = self.list_at[mine], self.list_at[mine + 1]
-        # each list, cut to low..i-1
-        inside = [self.lists[b:e] for b, e in zip(begin.tolist(), end.tolist(), strict=True) if e - b > 1]
-        inside = [x[np.searchsorted(x, low) : np.searchsorted(x, i)] for x in inside]
-        inside = sorted((x for x in inside if len(x)), key=len)
+        begin, size = self.list_at[mine], self.list_at[mine + 1] - self.list_at[mine]
+        begin, size = begin[size > 1], size[size > 1]  # the others hold set i alone
         least = int(self.needed(n, int(self.sizes[low])))
-        if len(inside) < least:
+        if len(size) < least:
             return np.empty(0, np.int64)
-        aside = min(least - 1, int(least / (SHARE * math.log2(len(inside[-1]) + 1) + 1)))
-        short, long = inside[: len(inside) - aside], inside[len(inside) - aside :]
-        merged = np.sort(np.concatenate(short), kind="stable")  # runs of sorted lists are merged
-        at = np.flatnonzero(np.diff(merged, prepend=-1))
-        found, count = merged[at], np.diff(np.append(at, len(merged)))
+        by_size = np.argsort(size, kind="stable")
+        begin, size = begin[by_size], size[by_size]
+        aside = min(least - 1, int(least / (SHARE * math.log2(int(size[-1]) + 1) + 1)))
+        found, count = self._merged(begin[: len(begin) - aside], size[: len(begin) - aside], wanted)
         need = self.needed(n, self.sizes[found])
-        for k, x in enumerate(long):
-            may = count + len(long) - k >= need
-            found, count, need = found[may], count[may], need[may]
-            if not len(found):
-                break
-            where = np.minimum(np.searchsorted(x, found), len(x) - 1)
-            count = count + (x[where] == found)
+        may = count + aside >= need
+        found, count, need = found[may], count[may], need[may]
+        if aside and len(found):
+            count = count + self._probed(found, begin[-aside:], begin[-aside:] + size[-aside:])
         return found[count >= need]
 
+    def _merged(self, begin: np.ndarray, size: np.ndarray, wanted: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The wanted sets on the lists, ascending, and on how many each is.
+
+        Few entries go through a heap; many are merged by a stable sort, which finds the lists' runs and merges those.
+        """
+        ends = np.cumsum(size)
+        at = np.repeat(begin - (ends - size), size) + np.arange(ends[-1])
+        sets = self.lists[at]
+        inside = wanted[sets]
+        sets, of = sets[inside], np.repeat(np.arange(len(size)), size)[inside]
+        if len(sets) > MOST_ON_HEAP:
+            merged = np.sort(sets, kind="stable")
+        else:
+            runs = np.split(sets, np.flatnonzero(np.diff(of)) + 1)
+            merged = np.fromiter(heapq.merge(*(r.tolist() for r in runs)), np.int64, len(sets))
+        first = np.flatnonzero(np.diff(merged, prepend=-1))
+        return merged[first], np.diff(np.append(first, len(merged)))
+
+    def _probed(self, found: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+        """On how many of the lists begin..end each found set is: one binary search for each, all at once."""
+        out = np.zeros(len(found), np.int64)
+        step = max(1, (1 << 18) // len(begin))
+        for k in range(0, len(found), step):
+            part = found[k : k + step, None]
+            low, high = np.repeat(begin[None], len(part), 0), np.repeat(end[None], len(part), 0)
+            for _ in range(int((end - begin).max()).bit_length()):
+                middle = (low + high) >> 1
+                below = (self.lists[np.minimum(middle, len(self.lists) - 1)] < part) & (low < high)
+                low, high = np.where(below, middle + 1, low), np.where(below, high, middle)
+            out[k : k + step] = ((low < end) & (self.lists[np.minimum(low, len(self.lists) - 1)] == part)).sum(axis=1)
+        return out
+
     def run(self) -> np.ndarray:
-        """A component label for each set, in the order given."""
+        """A component label for each set, in the order given.
+
+        A set is first held against a few leaders of the largest component, by direct counts; all sets of its size
+        window that aren't linked to it by then go through the T-occurrence search.
+        """
         lows = np.searchsorted(self.sizes, -(-self.percent * self.sizes // 100))
+        wanted = np.zeros(len(self.order), bool)
         for i, low in enumerate(lows.tolist()):
             if low >= i:
                 continue
@@ -340,44 +383,45 @@ class Search:
             self.mark[mine] = True
             if any(low <= j and self.linked(i, j) for j in self.leaders):
                 self.labels[i] = self.main
-            rest = low + np.flatnonzero(self.labels[low:i] != self.labels[i])
-            if len(rest) <= 32:
-                for j in rest.tolist():
-                    if self.labels[j] != self.labels[i] and self.linked(i, j):
-                        self.join(i, j)
-            else:
-                for j in self.occurrences(i, low).tolist():
+            self.mark[mine] = False
+            wanted[low:i] = self.labels[low:i] != self.labels[i]
+            if wanted[low:i].any():
+                for j in self.occurrences(i, low, wanted).tolist():
                     self.join(i, j)
                 if self.labels[i] == self.main and len(self.leaders) < self.most_leaders:
                     self.leaders.append(i)
-            self.mark[mine] = False
+            wanted[low:i] = False
             if i & (i - 1) == 0 or i % 512 == 0:
-                main = int(np.bincount(self.labels[: i + 1]).argmax())
-                if main != self.main or not self.leaders:
-                    self.main, members = main, np.flatnonzero(self.labels[: i + 1] == main)
-                    self.leaders = members[:: max(1, len(members) // 4)].tolist()[:4]
-                elif len(self.leaders) >= self.most_leaders:
-                    self.leaders = self.leaders[::2]
+                self._choose_leaders(i)
         out = np.empty(len(self.order), np.int64)
         out[self.order] = self.labels
         return out
 
+    def _choose_leaders(self, i: int) -> None:
+        if i < LEAST_FAMILY:
+            return
+        main = int(np.bincount(self.labels[: i + 1]).argmax())
+        if main != self.main or not self.leaders:
+            self.main, members = main, np.flatnonzero(self.labels[: i + 1] == main)
+            self.leaders = members[:: max(1, len(members) // 4)].tolist()[:4]
+        elif len(self.leaders) >= self.most_leaders:
+            self.leaders = self.leaders[::2]
+
 
 def _search(percent: int):
     def search(group: pa.Table) -> pa.Table:
-        clusters: dict[int, dict[int, np.ndarray]] = {}
-        for c, name, s in zip(*(group.column(x).to_pylist() for x in ("cluster", "name", "shingles")), strict=True):
-            clusters.setdefault(c, {})[name] = np.frombuffer(s, "<u8")
-        nodes, roots = [], []
+        clusters: dict[int, dict[tuple, np.ndarray]] = {}
+        for c, a, b, s in zip(*(group.column(x).to_pylist() for x in ("cluster", "class_a", "class_b", "shingles")), strict=True):
+            clusters.setdefault(c, {})[a, b] = np.frombuffer(s, "<u8")
+        rows: list[tuple] = []
         for members in clusters.values():
-            names = np.array(list(members), np.int64)
-            labels = Search(list(members.values()), percent).run()
-            _, first, index = np.unique(labels, return_index=True, return_inverse=True)
-            least = np.full(len(first), np.iinfo(np.int64).max)
-            np.minimum.at(least, index, names)
-            nodes.append(names)
-            roots.append(least[index])
-        return pa.table({"u": np.concatenate(nodes), "v": np.concatenate(roots)})
+            names = list(members)
+            labels = Search(list(members.values()), percent).run().tolist()
+            least: dict[int, tuple] = {}
+            for name, label in zip(names, labels, strict=True):
+                least[label] = min(least.get(label, name), name)
+            rows += [(*name, *least[label]) for name, label in zip(names, labels, strict=True)]
+        return pa.table([pa.array(x, pa.int64()) for x in (zip(*rows, strict=True) if rows else [()] * 4)], names=["u_a", "u_b", "v_a", "v_b"])
 
     return search
 
@@ -396,36 +440,40 @@ def linked_documents(docs: DataFrame, n: int = 5, percent: int = 80, block: int
     def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
             sets = [s.tobytes() for s in shingle_sets(raw(batch), n)]
-            yield pa.RecordBatch.from_arrays([batch.column(c) for c in ("cluster", "name", "blocks")] + [pa.array(sets, pa.binary())], names=["cluster", "name", "blocks", "shingles"])
+            yield pa.RecordBatch.from_arrays([batch.column(c) for c in ("cluster", "class_a", "class_b", "blocks")] + [pa.array(sets, pa.binary())], names=["cluster", "class_a", "class_b", "blocks", "shingles"])
 
     digests = written(d.mapInArrow(digest, "doc_id long, row_a long, row_b long, n_shingles long, class_a long, class_b long, sketch binary"))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_a", "row_b")).alias("first")
     classes = digests.where("n_shingles > 0").groupBy("class_a", "class_b").agg(first, F.max("n_shingles").alias("n_shingles"))
     parts = shards(docs, 4 << 20)
     groups = written(candidate_groups(d, n, percent, parts))
-    sketches = digests.where("n_shingles > 0").groupBy(F.col("class_a").alias("node")).agg(F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch"))
+    # clusters name a class by half of its hash, which costs a search more where two halves agree; links use all of it
+    alone = F.min("class_b") == F.max("class_b")
+    sketches = digests.where("n_shingles > 0").groupBy(F.col("class_a").alias("node")).agg(F.first("n_shingles").alias("n_shingles"), F.when(alone, F.first("sketch")).alias("sketch"))
     edges = groups.where("nodes is null").select("u", "v").unionByName(compared(groups, sketches, percent, parts))
     clusters = written(components(edges).withColumnRenamed("component", "cluster"))
-    members = written(classes.join(clusters, F.col("class_a") == F.col("node")).select("cluster", F.col("class_a").alias("name"), "n_shingles", "first.row_a", "first.row_b"))
+    members = written(classes.join(clusters, F.col("class_a") == F.col("node")).select("cluster", "class_a", "class_b", "n_shingles", "first.row_a", "first.row_b"))
     sizes = members.groupBy("cluster").agg(F.sum("n_shingles").alias("total"))
     total, largest = members.join(sizes, "cluster").agg(F.sum("n_shingles"), F.max("total")).first()
     buckets = max(8, -(-(total or 0) // (block // 4)))
     sized = members.join(sizes, "cluster").withColumn("blocks", F.ceil(F.col("total") / block).cast("int")).drop("total", "n_shingles")
     # always by a merge join: the members grow with the input, so they are never broadcast
-    found = d.join(sized.hint("merge"), ["row_a", "row_b"]).select("cluster", "name", "blocks", "text")
-    sets = found.mapInArrow(shingles, "cluster long, name long, blocks int, shingles binary")
+    found = d.join(sized.hint("merge"), ["row_a", "row_b"]).select("cluster", "class_a", "class_b", "blocks", "text")
+    sets = found.mapInArrow(shingles, "cluster long, class_a long, class_b long, blocks int, shingles binary")
     # a cluster of one block shares a task with others; one of more has a task for each pair of its blocks
     split = F.col("blocks") > 1
-    mine = F.pmod(F.xxhash64("name"), F.col("blocks")).cast("int")
+    mine = F.pmod(F.xxhash64("class_a", "class_b"), F.col("blocks")).cast("int")
     pairs = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.least(mine, j).alias("i"), F.greatest(mine, j).alias("j")))
     pairs = F.when(split, F.filter(pairs, lambda p: p["i"] < p["j"])).otherwise(F.array(F.struct(F.lit(0).alias("i"), F.lit(0).alias("j"))))
     task = F.when(split, F.col("cluster")).otherwise(F.pmod(F.xxhash64("cluster"), F.lit(buckets)))
-    dealt = sets.select("cluster", "name", "shingles", task.alias("task"), split.alias("split"), F.explode(pairs).alias("pair"))
+    dealt = sets.select("cluster", "class_a", "class_b", "shingles", task.alias("task"), split.alias("split"), F.explode(pairs).alias("pair"))
     search = _search(percent)
-    links = dealt.groupBy("split", "task", "pair").applyInArrow(lambda g: search(g), "u long, v long")
+    links = dealt.groupBy("split", "task", "pair").applyInArrow(lambda g: search(g), "u_a long, u_b long, v_a long, v_b long")
+    links = links.select(F.struct(F.col("u_a").alias("class_a"), F.col("u_b").alias("class_b")).alias("u"), F.struct(F.col("v_a").alias("class_a"), F.col("v_b").alias("class_b")).alias("v"))
     labels = components(links) if (largest or 0) > block else links.select(F.col("u").alias("node"), F.col("v").alias("component"))
+    labels = labels.select("node.class_a", "node.class_b", "component")
     # the least document of each component, through its classes
-    named = classes.join(labels, F.col("class_a") == F.col("node"), "left").select("class_a", "class_b", F.coalesce("component", "class_a").alias("component"), F.col("first.doc_id").alias("least"))
+    named = classes.join(labels, ["class_a", "class_b"], "left").select("class_a", "class_b", F.coalesce("component", F.struct("class_a", "class_b")).alias("component"), F.col("first.doc_id").alias("least"))
     named = written(named)
     least = named.groupBy("component").agg(F.min("least").alias("component_id"))
     by_class = named.join(least, "component").select("class_a", "class_b", "component_id")
@@ -434,6 +482,7 @@ def linked_documents(docs: DataFrame, n: int = 5, percent: int = 80, block: int
     return out.select(columns).unionByName(digests.where("n_shingles = 0").withColumn("component_id", F.col("doc_id")).select(columns))
 
 
+@whole_rows
 def one_of_each(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """docs' own columns for one row of each component: the least doc_id; rows alike in doc_id and text stay once."""
     found = linked_documents(docs, n, percent)
@@ -441,8 +490,7 @@ def one_of_each(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     group = F.struct(empty, F.when(~empty, F.col("component_id")), F.when(empty, F.col("row_a")), F.when(empty, F.col("row_b")))
     stay = found.groupBy(group.alias("group")).agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_a", "row_b")).alias("first"))
     stay = stay.select("first.row_a", "first.row_b")
-    more = [c for c in docs.columns if c not in ("doc_id", "text", "row_a", "row_b")]
-    return documents(docs, *more).join(stay, ["row_a", "row_b"]).dropDuplicates(["row_a", "row_b"]).select(docs.columns)
+    return with_rows(docs).join(stay.toDF(*ROW), [*ROW]).dropDuplicates([*ROW]).select(docs.columns)
 
 
 def join_rows(docs: DataFrame, n: int, percent: int) -> DataFrame:

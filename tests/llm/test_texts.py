@@ -76,7 +76,8 @@ def test_line_dedup(docs, rows):
         want[(i, len(lines), len(lines) - len(kept), hashlib.sha256("\n".join(kept).encode()).hexdigest())] += 1
     assert keyed(line_dedup.line_digests(docs).drop("keep_bitmap")) == want
     out = line_dedup.dedup_lines(docs)
-    assert set(out.columns) == set(docs.columns) - {"row_a", "keep_bitmap"} and out.count() == len(rows)
+    assert out.columns == docs.columns and out.count() == len(rows)
+    assert {(r["row_a"], r["places"], r["keep_bitmap"], r["terms"]) for r in out.collect()} == {("clash", 1, "clash", "clash")}
 
 
 def test_line_dedup_across_partitions(spark):
@@ -138,6 +139,66 @@ def test_one_of_each(docs, rows):
     assert {0, 1, 2} <= set(kept)
 
 
+def test_columns_that_clash_with_working_ones_come_back(spark):
+    text = "the quick brown fox jumps over the lazy dog while seven wise owls watch from an old tall tree near our quiet river bank and every other animal sleeps " * 3
+    rows = [(i, f"{text} number {i} " + " ".join(f"w{i * 7 + j}" for j in range(60)), f"a{i}", f"b{i}", f"t{i}", f"k{i}") for i in range(12)] + [(99, None, "a", "b", "t", "k")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, row_a string, row_b string, terms string, keep_bitmap string")
+    for run in (jaccard_join.one_of_each, line_dedup.dedup_lines, private_data.sanitised, lambda d: quality.kept_documents(d, P.path("piece_bpe_32k.model"))):
+        out = run(docs)
+        assert out.columns == docs.columns
+        for r in out.collect():
+            i = "" if r["doc_id"] == 99 else r["doc_id"]
+            assert tuple(r)[2:] == (f"a{i}", f"b{i}", f"t{i}", f"k{i}")
+    assert [r["text"] for r in jaccard_join.one_of_each(docs).where("doc_id = 99").collect()] == [None]
+
+
+def test_given_documents_go_through_the_search(sf):
+    """Clusters by common part hashes, as the operator sends them; every pair in a size window is searched or linked."""
+    import pyarrow.parquet as pq
+
+    sets = jaccard_join.shingle_sets([(t or "").encode() for t in pq.read_table(f"{sf}/documents.parquet", columns=["text"]).column(0).to_pylist()], 3)
+    sets = list({s.tobytes(): s for s in sets if len(s)}.values())
+    by_part: dict[int, list[int]] = {}
+    for i, s in enumerate(sets):
+        for h in jaccard_join.part_hashes(s, 90).tolist():
+            by_part.setdefault(h, []).append(i)
+    u, v = jaccard_join.forest(np.array([m[0] for m in by_part.values() for _ in m]), np.array([x for m in by_part.values() for x in m]))
+    clusters: dict[int, list[int]] = {}
+    for i in range(len(sets)):
+        clusters.setdefault(dict(zip(u.tolist(), v.tolist(), strict=True)).get(i, i), []).append(i)
+    runs = 0
+    for members in clusters.values():
+        if len(members) > 1:
+            search = jaccard_join.Search([sets[i] for i in members], 90)
+            search.run()
+            runs += search.searches
+    assert runs >= sum(len(m) > 1 for m in clusters.values()) > 0
+
+
+def test_occurrences_equal_direct_counts():
+    rng = np.random.default_rng(5)
+    for percent, heap in ((90, 4096), (60, 4096), (60, 0)):
+        base = [np.unique(rng.integers(0, 3000, 120)) for _ in range(4)]
+        sets = []
+        for k in range(90):
+            s = base[k % 4].copy()
+            s[rng.integers(0, len(s), rng.integers(0, 50))] = rng.integers(3000, 9000)
+            sets.append(np.unique(s).astype(np.uint64))
+        search = jaccard_join.Search(sets, percent)
+        before, jaccard_join.MOST_ON_HEAP = jaccard_join.MOST_ON_HEAP, heap
+        try:
+            for i in range(1, len(sets)):
+                low = int(np.searchsorted(search.sizes, -(-percent * search.sizes[i] // 100)))
+                wanted = np.zeros(len(sets), bool)
+                wanted[low:i] = rng.random(i - low) < 0.8
+                if wanted.any():
+                    mine = search.set_of(i)
+                    want = [j for j in np.flatnonzero(wanted) if len(np.intersect1d(mine, search.set_of(j))) >= search.needed(len(mine), len(search.set_of(j)))]
+                    assert search.occurrences(i, low, wanted).tolist() == want
+        finally:
+            jaccard_join.MOST_ON_HEAP = before
+
+
 def test_bands_reach_each_linked_pair():
     rng = np.random.default_rng(2)
     for percent in (90, 80, 60):
@@ -367,6 +428,29 @@ def test_fingerprints(docs, rows):
     assert all(len(x) == 1 for x in by_text.values())
 
 
+@pytest.mark.parametrize("size", [1 << 30, 400])
+def test_edited_fingerprints_equal_those_of_edited_texts(spark, docs, rows, size, monkeypatch):
+    """Next documents, edited texts and likenesses against plain Python, in one range and in many."""
+    monkeypatch.setattr(fingerprints, "RANGE_BYTES", size)
+    ordered = sorted(((i, t or "") for i, t in rows), key=lambda r: (r[0] is not None, r[0] or 0, r[1]))
+    edited = []
+    for k, (_, t) in enumerate(ordered):
+        half = len(t) // 2
+        edited.append(t[: len(t) - half] + ordered[(k + 1) % len(ordered)][1][:half])
+    both = spark.createDataFrame(list(enumerate([t for _, t in ordered] + edited)), "doc_id long, text string")
+    prints = [r["fingerprint"] for r in fingerprints.fingerprints(both).orderBy("doc_id").collect()]
+
+    def near(a: str, b: str) -> float:
+        a, b = ({x[k : k + 6] for k in range(0, len(x), 6)} for x in (a, b))
+        bins = {x[:2] for x in a | b}
+        return len(a & b) / len(bins) if bins else 1.0
+
+    n = len(ordered)
+    want = Counter((i, hashlib.sha256(edited[k].encode()).hexdigest(), prints[k], prints[n + k], round(near(prints[k], prints[n + k]), 9), round(near(prints[k], prints[(k + 1) % n]), 9)) for k, (i, _) in enumerate(ordered))
+    got = Counter((r["doc_id"], r["edited_sha256"], r["fingerprint"], r["edited_fingerprint"], round(r["near_edited"], 9), round(r["near_next"], 9)) for r in fingerprints.edited_fingerprints(docs).collect())
+    assert got == want
+
+
 def test_fingerprint_likeness_estimates_generalised_jaccard(spark):
     rng = random.Random(3)
     vocabulary = [f"w{i}" for i in range(3000)]
