@@ -23,8 +23,10 @@ from .common import SPACE, documents, shards
 
 BINS = 128
 WIDTH = 5
-#: Text bytes (as stored) of one range of documents.
-RANGE_BYTES = 4 << 20
+#: Text bytes (as stored) of one range of documents, and the most ranges: past it ranges grow and their sorts spill, but
+#: neither the plan nor the rows that the driver collects and broadcasts do (16 bytes or so a range).
+RANGE_BYTES = 16 << 20
+MOST_RANGES = 16_384
 
 
 def bound(value: Column, use) -> Column:
@@ -106,25 +108,26 @@ def fingerprints(docs: DataFrame, width: int = WIDTH) -> DataFrame:
 def _ranges(docs: DataFrame) -> tuple[list[int], list[int], dict[int, int]]:
     """Lower ends of the doc_id ranges, the ranges that hold rows, and each range's first doc_id.
 
-    Quantiles of doc_id by a sketch and one row for each range come to the driver, as many as there are ranges.
+    Spark's own range exchange cuts the ids; at most MOST_RANGES rows come to the driver, one for each range.
     """
-    n = shards(docs, RANGE_BYTES, least=1)
+    n = shards(docs, RANGE_BYTES, least=1, most=MOST_RANGES)
+    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"))
     ends: list[int] = []
     if n > 1:
-        cut = F.percentile_approx("doc_id", [i / n for i in range(1, n)], max(10_000, 10 * n))
-        ends = sorted(set(docs.select(F.col("doc_id").cast("long").alias("doc_id")).agg(cut).first()[0] or []))
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id")).select("doc_id", _range_of(F.col("doc_id"), ends).alias("range")).groupBy("range")
+        cut = ids.where("doc_id is not null").repartitionByRange(n, "doc_id").groupBy(F.spark_partition_id().alias("p")).agg(F.min("doc_id").alias("least"))
+        ends = sorted({r["least"] for r in cut.collect()})[1:]
+    rows = ids.select("doc_id", _range_of(F.col("doc_id"), ends).alias("range")).groupBy("range")
     found = rows.agg(F.min("doc_id").alias("least"), F.max(F.col("doc_id").isNull()).alias("none")).collect()
     first = {r["range"]: None if r["none"] else r["least"] for r in found}
     return ends, sorted(first), first
 
 
 def _range_of(doc_id: Column, ends: list[int]) -> Column:
-    """How many ends are at most doc_id, by binary search; a null doc_id is in range 0."""
+    """How many ends are at most doc_id, by binary search; a null doc_id is in range 0. The ends are one text constant."""
     if not ends:
         return F.lit(0)
     steps = [1 << i for i in reversed(range(len(ends).bit_length()))]
-    table = F.array(*(F.lit(e) for e in ends))
+    table = F.split(F.lit(",".join(map(str, ends))), ",").cast("array<bigint>")
     return F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda at, s: F.when(F.coalesce(F.try_element_at(table, at + s), F.lit(None)) <= doc_id, at + s).otherwise(at))
 
 
