@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, raw, shards, slices, written
+from .common import documents, raw, shards, slices, whole_rows, written
 
 LINES = "h1 long, h2 long, doc_id long, row_a long, row_b long, places binary"
 LOST = "h1 long, h2 long, doc_id long, row_a long, row_b long, places binary, kind int"
@@ -133,9 +133,10 @@ def with_bitmaps(docs: DataFrame, *more: str, min_chars: int = 10) -> DataFrame:
     return documents(docs, *more).join(keep_bitmaps(docs, min_chars), ["row_a", "row_b"], "left")
 
 
+@whole_rows
 def dedup_lines(docs: DataFrame, min_chars: int = 10) -> DataFrame:
     """docs' own columns with the kept text in place of text; other columns are as they were."""
-    more = [c for c in docs.columns if c not in ("doc_id", "text", "row_a", "row_b", "keep_bitmap")]
+    more = [c for c in docs.columns if c not in ("doc_id", "text")]
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):

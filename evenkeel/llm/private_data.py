@@ -26,7 +26,7 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Remembered, documents, raw, slices, written
+from .common import Remembered, documents, raw, slices, whole_rows, written
 
 # The kinds in their listed order and the patterns of the base.
 KINDS = ("email", "ip", "card", "phone")
@@ -108,11 +108,15 @@ def _apart(text: bytes) -> bytes:
 
 
 def around(text: str, span: Span, reach: int) -> list[str]:
-    """Up to `reach` whole words on each side of the span, within 40 characters for each; text as outside() gives it."""
-    low, high = max(0, span[0] - 40 * reach), min(len(text), span[2] + 40 * reach)
-    before = [m for m in _WORD.finditer(text, low, span[0]) if m.start() > low or not low or _WORD.match(text, low - 1) is None]
-    after = [m for m in _WORD.finditer(text, span[2], high) if m.end() < high or high == len(text) or _WORD.match(text, high) is None]
-    return [m[0] for m in before[-reach:] + after[:reach]]
+    """Up to `reach` whole words on each side of the span, however long they are; text as outside() gives it."""
+    after = [m[0] for m, _ in zip(_WORD.finditer(text, span[2]), range(reach), strict=False)]
+    width = 40 * reach
+    while True:  # what lies before is looked at in growing pieces
+        low = max(0, span[0] - width)
+        before = [m for m in _WORD.finditer(text, low, span[0]) if m.start() > low or not low or _WORD.match(text, low - 1) is None]
+        if len(before) >= reach or not low:
+            return [m[0] for m in before[-reach:]] + after
+        width *= 4
 
 
 NEAR = "row_a long, row_b long, entity long, term long"
@@ -293,9 +297,10 @@ def redacted(text: str, terms: list | None) -> str:
     return "".join(out) + text[last:]
 
 
+@whole_rows
 def sanitised(docs: DataFrame, share: float = 0.8, support: int = 3) -> DataFrame:
     """docs' own columns with the sanitised text."""
-    more = [c for c in docs.columns if c not in ("doc_id", "text", "row_a", "row_b", "terms")]
+    more = [c for c in docs.columns if c not in ("doc_id", "text")]
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches):
@@ -303,4 +308,4 @@ def sanitised(docs: DataFrame, share: float = 0.8, support: int = 3) -> DataFram
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(texts, pa.string()), *(batch.column(c) for c in more)], names=["doc_id", "text", *more])
 
     rows = _joined(documents(docs, *more), term_spans(docs, share, support))
-    return rows.select("doc_id", "text", "terms", *more).mapInArrow(apply, rows.select("doc_id", "text", *more).schema).select([c for c in docs.columns if c in ("doc_id", "text", *more)])
+    return rows.select("doc_id", "text", "terms", *more).mapInArrow(apply, rows.select("doc_id", "text", *more).schema)

@@ -21,16 +21,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import documents, raw, slices, written
+from .common import ROW, documents, raw, slices, whole_rows, with_rows, written
 
 SYMBOLS = b"#*$%&|<>"
 MEASURES = ("chars_per_token", "byte_share", "token_entropy")
-#: Least distance of a band's edge from the quartile, by measure.
+#: What bands are made of: entropy counts as if short texts had 256 tokens, since it can't pass the log of their number.
+COMPARED = ("chars_per_token", "byte_share", "compared_entropy")
+#: Least distance of a band's edge from the quartile, by measure: characters, share and bits. Groups of much alike texts
+#: have quartiles so near each other that a multiple of their distance alone would reject ordinary texts.
 FLOORS = (0.45, 0.02, 0.85)
 #: Groups whose bands are broadcast; more are joined by a shuffle, whose hot groups Spark may split.
 MOST_BROADCAST = 10_000
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
-MEASURED = "doc_id long, row_a long, row_b long, " + ", ".join(f"{c} long" for c in COUNTS) + ", script string, " + ", ".join(f"{m} double" for m in MEASURES)
+MEASURED = "doc_id long, row_a long, row_b long, " + ", ".join(f"{c} long" for c in COUNTS) + ", script string, " + ", ".join(f"{m} double" for m in (*MEASURES, "compared_entropy"))
 
 
 class Segmenter:
@@ -46,7 +49,7 @@ class Segmenter:
     def learn(self, words: set[bytes], most: int = 600_000) -> None:
         if len(self.known) > most:
             self.known.clear()
-        new = list(words - self.known.keys())
+        new = list(words.difference(self.known))
         for i in range(0, len(new), 10_000):
             part = new[i : i + 10_000]
             for w, ids in zip(part, self.model.encode([w.decode() for w in part], num_threads=1), strict=True):
@@ -114,13 +117,13 @@ def measured(docs: DataFrame, vocabulary_path: str, *more: str) -> DataFrame:
                 n = len(ids)
                 _, counts = np.unique(ids, return_counts=True)
                 entropy = math.log2(n) - float((counts * np.log2(counts)).sum()) / n if n else 0.0
-                # entropy can't pass log2 of the tokens; for short texts it's compared as if they had 256
-                entropy += max(0.0, 8 - math.log2(n)) if n else 0.0
-                rows.append((len(words), chars, symbols, duplicate_lines(text), repeated_words(words), script(text), chars / n if n else 0.0, float(model.fallback[ids].mean()) if n else 0.0, entropy))
-            columns = list(zip(*rows, strict=True)) if rows else [()] * 9
-            types = [pa.int64()] * 5 + [pa.string()] + [pa.float64()] * 3
+                # entropy can't pass log2 of the tokens; texts of fewer than 256 are compared as if they had as many
+                compared = entropy + max(0.0, 8 - math.log2(n)) if n else 0.0
+                rows.append((len(words), chars, symbols, duplicate_lines(text), repeated_words(words), script(text), chars / n if n else 0.0, float(model.fallback[ids].mean()) if n else 0.0, entropy, compared))
+            columns = list(zip(*rows, strict=True)) if rows else [()] * 10
+            types = [pa.int64()] * 5 + [pa.string()] + [pa.float64()] * 4
             kept = ["doc_id", "row_a", "row_b"]
-            yield pa.RecordBatch.from_arrays([batch.column(c) for c in kept] + [pa.array(c, t) for c, t in zip(columns, types, strict=True)] + [batch.column(m) for m in more], names=kept + list(COUNTS) + ["script", *MEASURES, *more])
+            yield pa.RecordBatch.from_arrays([batch.column(c) for c in kept] + [pa.array(c, t) for c, t in zip(columns, types, strict=True)] + [batch.column(m) for m in more], names=kept + list(COUNTS) + ["script", *MEASURES, "compared_entropy", *more])
 
     d = documents(docs, *more)
     extra = "".join(f", `{m}` {t}" for m, t in d.select(*more).dtypes) if more else ""
@@ -134,7 +137,7 @@ def base_failed(least_words: int = 50, repeat_percent: int = 50):
 def bands(rows: DataFrame, width: float) -> DataFrame:
     """One row for each group: low and high of each measure. Sketched quartiles, aggregated before the shuffle."""
     edges = []
-    for m, floor in zip(MEASURES, FLOORS, strict=True):
+    for m, floor in zip(COMPARED, FLOORS, strict=True):
         q = F.percentile_approx(m, [0.25, 0.75], 1000)
         reach = F.greatest(F.lit(floor), width * (q[1] - q[0]))
         edges += [(q[0] - reach).alias(f"{m}_low"), (q[1] + reach).alias(f"{m}_high")]
@@ -154,16 +157,14 @@ def judged(docs: DataFrame, vocabulary_path: str, width: float = 2.5, least_rows
     whole = bands(rows.withColumn("band", F.lit("all")), width).first()
     found = rows.join(own, "band", "left")
     inside = F.lit(True)
-    for m in MEASURES:
+    for m in COMPARED:
         low, high = (F.when(F.col("band_rows") >= least_rows, F.col(f"{m}_{e}")).otherwise(F.lit(whole and whole[f"{m}_{e}"]).cast("double")) for e in ("low", "high"))
         inside = inside & F.coalesce(F.col(m).between(low, high), F.lit(True))
     return found.withColumn("kept", ~F.col("base_failed") & inside).select("doc_id", "row_a", "row_b", *COUNTS, "base_failed", "kept", "band", *MEASURES)
 
 
+@whole_rows
 def kept_documents(docs: DataFrame, vocabulary_path: str) -> DataFrame:
     """docs' own columns for the rows that are kept."""
     stay = judged(docs, vocabulary_path).where("kept").select("row_a", "row_b").distinct()
-    more = [c for c in docs.columns if c not in ("doc_id", "text", "row_a", "row_b")]
-    found = documents(docs, *more).join(stay, ["row_a", "row_b"], "left_semi")
-    # the row keys are made from the coalesced text; a kept text is never null
-    return found.select(docs.columns)
+    return with_rows(docs).join(stay.toDF(*ROW), [*ROW], "left_semi").select(docs.columns)

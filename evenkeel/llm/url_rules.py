@@ -50,9 +50,9 @@ def path_of(url: Column) -> Column:
 
 
 def node_of(url: Column) -> Column:
-    """A key for the URL without scheme and fragment; null where there is no host."""
+    """128 bits that name the URL without scheme and fragment; null where there is no host."""
     host = host_of(url)
-    return F.when(host != "", F.xxhash64(host, path_of(url), F.regexp_extract(url, _AFTER, 3)))
+    return F.when(host != "", F.md5(F.concat_ws("\n", host, path_of(url), F.regexp_extract(url, _AFTER, 3)).cast("binary")))
 
 
 def rule_of(host: Column, path: Column, rules: tuple[Rule, ...] = RULES) -> Column:
