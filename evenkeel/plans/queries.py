@@ -16,7 +16,7 @@ from ..operators.assign import assign_lpt, assign_round_robin, range_costs
 from ..operators.joins import Options, fine_range_join, range_join
 from ..operators.routing import route_replicate, route_subset
 from ..operators.splitters import MEMBERSHIPS, exact_splits, sample_splits, table_of
-from ..sources.tables import load, utc
+from ..sources.tables import load, utc, with_pages
 from ..sources.workload import LINEITEM_ID, relation
 from ..streaming import streams
 from . import workloads as X
@@ -64,13 +64,18 @@ def _splits(parts: int, source: str = "b", column: str = "bx") -> str:
       JOIN (SELECT unnest(range(1, {parts})) AS i) c ON o.rn = (c.i * o.cnt) // {parts})"""
 
 
+#: Of every key the splits below it and the ranges it may go to.
+_LOOKUP = """du AS (SELECT split, count(*) AS c, sum(count(*)) OVER (ORDER BY split)::BIGINT AS upto FROM sp GROUP BY split),
+    lk AS (SELECT x, CASE WHEN split = x THEN upto - c ELSE coalesce(upto, 0) END AS lo, CASE WHEN split = x THEN c ELSE 1 END AS span FROM ks ASOF LEFT JOIN du ON ks.x >= du.split)"""
+
+
 def _routed(name: str, ranges: int, k: int = X.K, sample: str | None = None, source: tuple[str, str] = ("b", "bx")) -> str:
     if not ranges:
         return f"""{_skewed(name)}, rb AS (SELECT brid, bx, bpay, {_h("bx")} % {k} AS pid FROM b), rp AS (SELECT prid, px, ppay, {_h("px")} % {k} AS pid FROM p)"""
     splits = _splits(k * ranges, *source) if sample is None else f"{sample}, {_splits(k * ranges, 'sm')}"
     return f"""{_skewed(name)}, {splits},
     ks AS (SELECT bx AS x FROM b UNION SELECT px FROM p),
-    lk AS (SELECT x, count(*) FILTER (split < x) AS lo, greatest(1, count(*) FILTER (split = x)) AS span FROM ks, sp GROUP BY x),
+    {_LOOKUP},
     rb AS (SELECT brid, bx, bpay, ((lo + floor({_h("'pick17'", "brid")} / 4294967296.0 * span)::BIGINT) % {k}) AS pid FROM b JOIN lk ON bx = x),
     rp AS (SELECT prid, px, ppay, unnest(list_distinct(list_transform(range(0, span), lambda j: (lo + j) % {k}))) AS pid FROM p JOIN lk ON px = x)"""
 
@@ -154,13 +159,65 @@ def residual_join(spark, sf_dir):
 _add("join_residual_condition", residual_join, _pair_sql("part_lineitem", extra="AND b.l_suppkey > 20 * a.p_size"))
 
 
+FEW = 4
+_PLANS: dict[str, Callable] = {
+    "hash": lambda a, b, on, **o: X.METHODS["hash"](a, b, on, k=X.K, **o),
+    "fine": lambda a, b, on, **o: fine_range_join(a, b, on, k=X.K, ranges_per_proc=FEW, **o),
+    "adaptive": lambda a, b, on, **o: X.adaptive_skew_join(a, b, on, k=X.K, ranges=FEW, **o)[0],
+}
+
+
+def _mixed(spark, sf_dir, kind):
+    if kind == "int_long":
+        return load(spark, sf_dir, "part").select("p_partkey", "p_size"), load(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey"), [("p_size", "s_suppkey")]
+    if kind == "double_int":
+        return load(spark, sf_dir, "lineitem").select(*LINEITEM_ID, "l_quantity"), load(spark, sf_dir, "nation").select("n_nationkey", "n_name"), [("l_quantity", "n_nationkey")]
+    if kind == "text_long":
+        return load(spark, sf_dir, "customer").select(F.col("c_custkey").cast("string").alias("key"), "c_nationkey"), load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey"), [("key", "o_custkey")]
+    # columns named as routing columns are, one of them the key
+    events = load(spark, sf_dir, "events").select("event_id", F.col("user_id").alias("pid"), F.col("event_type").alias("_found"))
+    return events, load(spark, sf_dir, "customer").select(F.col("c_custkey").alias("pid"), F.col("c_nationkey").alias("range_id")), ["pid"]
+
+
+_MIXED_SQL = {
+    "int_long": "SELECT p_partkey, p_size, s_suppkey, s_nationkey FROM part JOIN supplier ON p_size = s_suppkey",
+    "double_int": f"SELECT {', '.join(LINEITEM_ID)}, l_quantity, n_nationkey, n_name FROM lineitem JOIN nation ON l_quantity = n_nationkey",
+    "text_long": "SELECT c_custkey::VARCHAR AS key, c_nationkey, o_orderkey, o_custkey FROM customer JOIN orders ON c_custkey = o_custkey",
+    "pid_column": "SELECT event_id, user_id AS pid, event_type AS _found, c_nationkey AS range_id FROM events JOIN customer ON user_id = c_custkey",
+}
+_FURTHER = "o_totalprice > 20 * c_acctbal"
+_CUSTOMERS = _pair_sql("customer_orders").split(" FROM ")[0] + ", c_acctbal, o_totalprice FROM customer a {} orders b ON c_custkey = o_custkey AND " + _FURTHER
+for _plan, _call in _PLANS.items():
+    for _kind, _sql in _MIXED_SQL.items():
+        _add(f"join_{_kind if _kind == 'pid_column' else 'mixed_' + _kind}_{_plan}", lambda spark, sf_dir, kind=_kind, call=_call: call(*_mixed(spark, sf_dir, kind)), _sql)
+    for _how, _type in {"inner": "JOIN", "left": "LEFT JOIN", "right": "RIGHT JOIN", "full": "FULL JOIN", "semi": "", "anti": "NOT"}.items():
+
+        def _further(spark, sf_dir, call=_call, how=_how):
+            a, b, on = X.pair(spark, sf_dir, "customer_orders")
+            a, b = (load(spark, sf_dir, t).select(*df.columns, c) for t, df, c in (("customer", a, "c_acctbal"), ("orders", b, "o_totalprice")))
+            return call(a, b, on, how=how, residual=F.col("o_totalprice") > 20 * F.col("c_acctbal"))
+
+        _exists = f"SELECT c_custkey, c_nationkey, c_mktsegment, c_acctbal FROM customer WHERE {_type} EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND {_FURTHER})"
+        _add(f"{_how}_residual_{_plan}", _further, _exists if _how in ("semi", "anti") else _CUSTOMERS.format(_type))
+
+
+def equal_names(spark, sf_dir):
+    """Both sides' columns of one name stay, as in Spark's own joins; toDF tells them apart."""
+    lines = load(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.count("*").alias("n"), F.max("l_quantity").alias("o_totalprice"))
+    out = fine_range_join(load(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice"), lines, [("o_orderkey", "l_orderkey")], k=8, ranges_per_proc=FEW, residual=lambda o, l: o("o_totalprice") > 1000 * l("o_totalprice"))
+    return out.toDF("o_orderkey", "price", "l_orderkey", "n", "quantity")
+
+
+_add("join_equal_names", equal_names, "SELECT o_orderkey, o_totalprice AS price, l_orderkey, n, quantity FROM orders JOIN (SELECT l_orderkey, count(*) AS n, max(l_quantity) AS quantity FROM lineitem GROUP BY 1) ON o_orderkey = l_orderkey AND o_totalprice > 1000 * quantity")
+_add("join_scheduler", lambda spark, sf_dir: (lambda a, b, on: fine_range_join(a, b, on, k=X.K, ranges_per_proc=FEW, assign=lambda costs, k: [i * k // len(costs) for i in range(len(costs))]))(*X.pair(spark, sf_dir, "part_lineitem")), _pair_sql("part_lineitem"))
+
+
 def composite_join(spark, sf_dir):
     a = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_quantity")
     b = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_extendedprice")
     return fine_range_join(a, b, ["l_orderkey", "l_linenumber"], k=X.K, ranges_per_proc=FEW)
 
 
-FEW = 4
 _add("join_composite_key", composite_join, "SELECT a.l_orderkey, a.l_linenumber, a.l_quantity, b.l_extendedprice FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_linenumber = b.l_linenumber")
 
 
@@ -264,7 +321,7 @@ _add("buffer_pages", lambda spark, sf_dir: spark.createDataFrame([(n, M.buffer_p
 # Measures -----------------------------------------------------------------------------------------------------------------
 
 _VARIANTS = {"hash": 0, "even": 1, "fine": X.FINE}
-for _join_name in ("product_10k_10", "build_x20k", "probe_x20k"):
+for _join_name in X.SKEWS:
     for _v, _r in _VARIANTS.items():
         _add(f"loads_{_join_name}_{_v}", lambda spark, sf_dir, n=_join_name, r=_r: X.all_loads(spark, sf_dir, n, r), f"WITH {_routed(_join_name, _r)}, {_all_loads()} SELECT pid, build_rows, probe_rows, output_rows, cost FROM ld")
 for _v, _r in _VARIANTS.items():
@@ -326,10 +383,11 @@ _add(
 )
 
 _add("imbalance_building_fine", lambda spark, sf_dir: M.imbalance(X.all_loads(spark, sf_dir, "build_x20k", X.FINE), "build_rows"), f"WITH {_routed('build_x20k', X.FINE)}, {_all_loads()} SELECT max(build_rows) AS most, min(build_rows) AS least, round(max(build_rows) / avg(build_rows), 6) AS max_over_mean, round(max(build_rows) / nullif(min(build_rows), 0), 6) AS max_over_min, round(100 * (max(build_rows) - min(build_rows)) / nullif(min(build_rows), 0), 6) AS spread_percent FROM ld")
+for _reading, _sides in {"x10k": (10000, 10, "product"), "x1k": (1000, 10, "product")}.items():  # the two readings of the published spread
+    X.SKEWS.setdefault(f"spread_{_reading}_10", _sides)
+    for _c in ("build_rows", "cost"):
+        _add(f"imbalance_{_reading}_10_{_c}", lambda spark, sf_dir, n=f"spread_{_reading}_10", c=_c: M.imbalance(X.all_loads(spark, sf_dir, n, X.FINE), c), f"WITH {_routed(f'spread_{_reading}_10', X.FINE)}, {_all_loads()} SELECT max({_c}) AS most, min({_c}) AS least, round(max({_c}) / avg({_c}), 6) AS max_over_mean, round(max({_c}) / nullif(min({_c}), 0), 6) AS max_over_min, round(100 * (max({_c}) - min({_c})) / nullif(min({_c}), 0), 6) AS spread_percent FROM ld")
 _add("loads_probe_vector", lambda spark, sf_dir: X.probe_vector_loads(spark, sf_dir, "probe_x20k", X.FINE), f"WITH {_routed('probe_x20k', X.FINE, source=('p', 'px'))}, {_all_loads()} SELECT pid, build_rows, probe_rows, output_rows, cost FROM ld")
-_add("choice_regret", X.choice_regret)
-
-
 def sized_join(spark, sf_dir):
     """The smaller side builds, the skewed larger side gives the splits."""
     out, decision = X.adaptive_skew_join(*X.sized_sides(spark, sf_dir), [("s_suppkey", "ref")], k=X.K, ranges=X.FINE)
@@ -342,18 +400,23 @@ _add("join_different_sizes", sized_join, f"""WITH {_BASE}, {_relation('p', 50000
 # Sweeps: shape of the published tables in exact loads -----------------------------------------------------------------------
 
 
-def fine_ranges_sweep(spark, sf_dir):
-    out = [M.makespan(X.all_loads(spark, sf_dir, "product_10k_10", v)).withColumn("ranges", F.lit(v)) for v in (1, 5, 10)]
-    return out[0].unionByName(out[1]).unionByName(out[2])
+def fine_ranges_sweep(spark, sf_dir, name="product_10k_10"):
+    out, sides = None, X.stored(spark, sf_dir, name)
+    for v in X.SWEEP:
+        one = M.makespan(X.all_loads(spark, sf_dir, name, v, sides=sides)).withColumn("ranges", F.lit(v))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
-_add("fine_ranges_sweep", fine_ranges_sweep, " UNION ALL ".join(f"(WITH {_routed('product_10k_10', v)}, {_all_loads()} SELECT max(cost) AS makespan, round(avg(cost), 3) AS mean_cost, {v} AS ranges FROM ld)" for v in (1, 5, 10)))
+X.SKEWS["sweep_10k_100"] = (10000, 100, "product")  # the sweep's second reading
+for _name, _of in (("fine_ranges_sweep", "product_10k_10"), ("fine_ranges_sweep_10k_100", "sweep_10k_100")):
+    _add(_name, lambda spark, sf_dir, n=_of: fine_ranges_sweep(spark, sf_dir, n), " UNION ALL ".join(f"(WITH {_routed(_of, v)}, {_all_loads()} SELECT max(cost) AS makespan, round(avg(cost), 3) AS mean_cost, {v} AS ranges FROM ld)" for v in X.SWEEP))
 
 
 def sample_size_sweep(spark, sf_dir):
-    b, p = X.skewed(spark, sf_dir, *X.SKEWS["product_10k_10"])
+    b, p = X.stored(spark, sf_dir, "product_10k_10")
     out = None
-    for share in (0.0072, 0.0288, 0.1152):
+    for share in X.SHARES:
         table = sample_splits(_sampled(b, share), X.K * X.FINE, "upper", X.K)
         one = M.makespan(M.loads(route_subset(b, ["bx"], table, row_id=["brid"]), route_replicate(p, ["px"], table), "bx", "px", X.K)).withColumn("share", F.lit(share))
         out = one if out is None else out.unionByName(one)
@@ -364,11 +427,15 @@ def _sampled_sql(share: float) -> str:
     return f"sm AS (SELECT bx FROM b WHERE {_h(chr(39) + 'sample' + chr(39), 'brid')} < {int(share * (1 << 32))})"
 
 
-_add("sample_size_sweep", sample_size_sweep, " UNION ALL ".join(f"(WITH {_routed('product_10k_10', X.FINE, sample=_sampled_sql(s))}, {_all_loads()} SELECT max(cost) AS makespan, round(avg(cost), 3) AS mean_cost, {s}::DOUBLE AS share FROM ld)" for s in (0.0072, 0.0288, 0.1152)))
+_add("sample_size_sweep", sample_size_sweep, " UNION ALL ".join(f"(WITH {_routed('product_10k_10', X.FINE, sample=_sampled_sql(s))}, {_all_loads()} SELECT max(cost) AS makespan, round(avg(cost), 3) AS mean_cost, {s}::DOUBLE AS share FROM ld)" for s in X.SHARES))
 
 # Samples and the choice -----------------------------------------------------------------------------------------------------
 
+_GENERATED = [n for n in X.SKEWS if not n.startswith(("spread_", "sweep_"))]
 _CHOICES = {
+    "supplier_lineitem": (("supplier", "s_suppkey", ["s_suppkey"]), ("lineitem", "l_suppkey", list(LINEITEM_ID))),
+    "customer_events": (("customer", "c_custkey", ["c_custkey"]), ("events", "user_id", ["event_id"])),
+    "documents_labels": (("documents", "doc_id", ["doc_id"]), ("labels", "doc_id", ["doc_id"])),
     "orders_lineitem": (("orders", "o_orderkey", ["o_orderkey"]), ("lineitem", "l_orderkey", list(LINEITEM_ID))),
     "customer_orders": (("customer", "c_custkey", ["c_custkey"]), ("orders", "o_custkey", ["o_orderkey"])),
     "part_lineitem": (("part", "p_partkey", ["p_partkey"]), ("lineitem", "l_partkey", list(LINEITEM_ID))),
@@ -386,12 +453,16 @@ def _choice_sides(spark, sf_dir, name):
     return tuple((load(spark, sf_dir, t), c, ids) for t, c, ids in _CHOICES[name])
 
 
-def choose(spark, sf_dir, name, rule):
+def decided(spark, sf_dir, name, rule):
     sides = []
     for df, on, ids in _choice_sides(spark, sf_dir, name):
         rows = [r[0] for r in sampling.hashed_sample(df, on, 0.1, "pilot", ids).collect()]
         sides.append(sample_skew(rows, df.count()))
-    out = decision_frame(decide(*sides, k=X.K, rule=rule, threshold=0.15), spark)
+    return decide(*sides, k=X.K, rule=rule, threshold=0.15)
+
+
+def choose(spark, sf_dir, name, rule):
+    out = decision_frame(decided(spark, sf_dir, name, rule), spark)
     return out.select("rule", "left_samples", "left_repeats", "right_samples", "right_repeats", "method", "build_side", "balance")
 
 
@@ -416,10 +487,39 @@ def _choice_sql(name: str, rule: str) -> str:
       CASE WHEN plain OR (far AND worse <> smaller) THEN smaller ELSE worse END AS build_side, CASE WHEN NOT plain AND far AND worse <> smaller THEN 'probe' ELSE 'build' END AS balance FROM w"""
 
 
-for _name in [*_CHOICES, "skew_build_x1", "skew_build_x20k", "skew_probe_x20k", "skew_product_10k_10", "skew_product_1k_100"]:
+for _name in [*_CHOICES, *(f"skew_{n}" for n in _GENERATED)]:
     for _rule in ("excess", "repeats"):
         _add(f"choose_plan_{_name}_{_rule}", lambda spark, sf_dir, n=_name, r=_rule: choose(spark, sf_dir, n, r), _choice_sql(_name, _rule))
 
+
+
+def _regret_sql(name: str) -> str:
+    turned = f"""WITH {_skewed(name)}, {_splits(X.K * X.FINE, 'p', 'px')}, ks AS (SELECT bx AS x FROM b UNION SELECT px FROM p), {_LOOKUP},
+    rb AS (SELECT px AS bx, ((lo + floor({_h("'pick17'", "prid")} / 4294967296.0 * span)::BIGINT) % {X.K}) AS pid FROM p JOIN lk ON px = x),
+    rp AS (SELECT bx AS px, unnest(list_distinct(list_transform(range(0, span), lambda j: (lo + j) % {X.K}))) AS pid FROM b JOIN lk ON bx = x), {_all_loads()}"""
+    return f"""SELECT '{name}' AS workload, method AS chosen, build_side, h AS hash, l AS fine_left, r AS fine_right,
+    round((CASE WHEN method = 'hash' THEN h WHEN build_side = 'left' THEN l ELSE r END) / least(h, l, r), 4) AS regret
+    FROM ({_choice_sql('skew_' + name, 'excess')}) c, (WITH {_routed(name, 0)}, {_all_loads()} SELECT max(cost) AS h FROM ld) x,
+    (WITH {_routed(name, X.FINE)}, {_all_loads()} SELECT max(cost) AS l FROM ld) y, ({turned} SELECT max(cost) AS r FROM ld) z"""
+
+
+for _name in _GENERATED:
+    _add(f"choice_regret_{_name}", lambda spark, sf_dir, n=_name: X.choice_regret(spark, sf_dir, n, decided(spark, sf_dir, f"skew_{n}", "excess")), _regret_sql(_name))
+
+_BUILDS = [n for n in X.SKEWS if n.startswith("build_")]
+for _name in _BUILDS:
+    for _method, _r in (("hash", 0), ("even", 1), ("fine", X.FINE)):
+        _add(f"feasible_{_name}_{_method}", lambda spark, sf_dir, n=_name, m=_method: X.feasibility(spark, sf_dir, n, m), f"WITH {_routed(_name, _r)} SELECT '{_name}' AS workload, '{_method}' AS method, max(c) AS hot_rows, max(c) <= floor({X.MEMORY_SHARE} * (SELECT n FROM nn)) AS fits FROM (SELECT count(*) AS c FROM rb GROUP BY pid, bx)")
+    # weights: a key's rows lie end to end over the ranges that they fill
+    _add(
+        f"feasible_{_name}_weighted",
+        lambda spark, sf_dir, n=_name: X.feasibility(spark, sf_dir, n, "weighted"),
+        f"""WITH {_skewed(_name)}, {_splits(X.K)}, kc AS (SELECT bx AS x, count(*) AS m, sum(count(*)) OVER (ORDER BY bx)::BIGINT - count(*) AS f FROM b GROUP BY bx), ks AS (SELECT x FROM kc), {_LOOKUP},
+        w AS (SELECT kc.x, kc.m, kc.f, lo, EXISTS (SELECT 1 FROM sp WHERE split = kc.x) AS hit FROM kc JOIN lk ON kc.x = lk.x),
+        rb AS (SELECT bx, (CASE WHEN hit THEN floor((f + {_h("'pick17'", "brid")} / 4294967296.0 * m) * {X.K} / (SELECT n FROM nn))::BIGINT ELSE lo END) % {X.K} AS pid FROM b JOIN w ON bx = x)
+        SELECT '{_name}' AS workload, 'weighted' AS method, max(c) AS hot_rows, max(c) <= floor({X.MEMORY_SHARE} * (SELECT n FROM nn)) AS fits FROM (SELECT count(*) AS c FROM rb GROUP BY pid, bx)""",
+    )
+
 _add("repeated_samples", lambda spark, sf_dir: sampling.repeated_samples(sampling.hashed_sample(load(spark, sf_dir, "lineitem"), "l_partkey", 0.1, "pilot", list(LINEITEM_ID)), "l_partkey"), f"SELECT count(*) AS samples, count(DISTINCT l_partkey) AS \"values\", count(*) - count(DISTINCT l_partkey) AS repeats FROM lineitem WHERE {_h(chr(39) + 'pilot' + chr(39), ', '.join(LINEITEM_ID))} < {_BOUND}")
 _add(
     "stratified_sample",
@@ -437,7 +537,15 @@ def acceptance_rejection(spark, sf_dir):
 
 _add("acceptance_rejection", acceptance_rejection, f"WITH g AS (SELECT l_orderkey // 100 AS page, count(*) AS rows FROM lineitem GROUP BY 1) SELECT page, rows FROM g WHERE {_h(chr(39) + 'accept' + chr(39), 'page')} / 4294967296.0 < rows / (SELECT max(rows) FROM g)::DOUBLE")
 _add("page_sample", lambda spark, sf_dir: sampling.page_sample(load(spark, sf_dir, "lineitem"), ["l_orderkey"], 2000, 100).groupBy("page").agg(F.count("*").alias("n")))
-_add("page_correlation", lambda spark, sf_dir: sampling.page_correlation(load(spark, sf_dir, "lineitem"), "l_partkey", 100))
+_add("page_correlation", lambda spark, sf_dir: sampling.page_correlation(load(spark, sf_dir, "lineitem"), "l_partkey", 100), "SELECT round(avg(share), 6) AS distinct_share, count(*) AS pages FROM (SELECT count(DISTINCT l_partkey) / count(*) AS share FROM (SELECT l_partkey, (row_number() OVER () - 1) // 100 AS page FROM lineitem) GROUP BY page)")
+_add("page_ids", lambda spark, sf_dir: with_pages(load(spark, sf_dir, "lineitem").select("l_orderkey", "_metadata"), 100).groupBy("page").agg(F.count("*").alias("n"), F.min("row").alias("first"), F.sum("l_orderkey").alias("keys")), "SELECT page, count(*) AS n, min(r) AS first, sum(l_orderkey)::BIGINT AS keys FROM (SELECT l_orderkey, row_number() OVER () - 1 AS r, (row_number() OVER () - 1) // 100 AS page FROM lineitem) GROUP BY page")
+for _unit in ("page", "strata"):
+
+    def _by_unit(spark, sf_dir, unit=_unit):
+        a, b, on = X.pair(spark, sf_dir, "orders_lineitem")
+        return fine_range_join(a, b, on, k=X.K, ranges_per_proc=X.FINE, unit=unit, n_samples=14_400)
+
+    _add(f"join_sampled_by_{_unit}", _by_unit, _pair_sql("orders_lineitem"))
 _add("merge_presorted_samples", lambda spark, sf_dir: spark.createDataFrame([(i, v) for i, v in enumerate(sampling.merge_sorted_samples(sampling.presorted(load(spark, sf_dir, "supplier").repartition(4), "s_suppkey")))], "i long, v long"), "SELECT row_number() OVER (ORDER BY s_suppkey) - 1 AS i, s_suppkey AS v FROM supplier")
 
 # Around the joins --------------------------------------------------------------------------------------------------------------
@@ -545,4 +653,31 @@ _add(
     lambda spark, sf_dir: streams.drained(streams.hot_windows(streams.stream_of(spark, sf_dir, "events"), "ts", "event_type")).select(F.unix_seconds("begins").alias("begins"), "event_type", "n"),
     "WITH g AS (SELECT (epoch_us(ts) // 1000000 // 21600 * 21600)::BIGINT AS begins, event_type, count(*) AS n FROM events GROUP BY 1, 2) SELECT begins, event_type, n FROM g WHERE begins + 21600 <= (SELECT epoch_us(max(ts)) // 1000000 - 3600 FROM events)",
 )
+_add(
+    "stream_hot_windows_all",
+    lambda spark, sf_dir: streams.drained(streams.hot_windows(streams.stream_of(spark, sf_dir, "events"), "ts", "event_type"), "complete").select(F.unix_seconds("begins").alias("begins"), "event_type", "n"),
+    "SELECT (epoch_us(ts) // 1000000 // 21600 * 21600)::BIGINT AS begins, event_type, count(*) AS n FROM events GROUP BY 1, 2",
+)
+_add(
+    "stream_sliding_windows",
+    lambda spark, sf_dir: streams.drained(streams.hot_windows(streams.stream_of(spark, sf_dir, "events"), "ts", "event_type", "6 hours", "1 hour", "2 hours"), "complete").select(F.unix_seconds("begins").alias("begins"), "event_type", "n"),
+    "SELECT ((epoch_us(ts) // 1000000 // 7200 - j) * 7200)::BIGINT AS begins, event_type, count(*) AS n FROM events, (SELECT unnest([0, 1, 2]) AS j) GROUP BY 1, 2",
+)
+_add(
+    "stream_sessions",
+    lambda spark, sf_dir: streams.drained(streams.sessions(streams.stream_of(spark, sf_dir, "events"), "ts", "user_id", "12 hours"), "complete").select(F.unix_micros("begins").alias("begins"), F.unix_micros("ends").alias("ends"), "user_id", "n"),
+    """WITH g AS (SELECT user_id, epoch_us(ts) AS t, lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) AS b FROM events),
+    s AS (SELECT user_id, t, sum(CASE WHEN b IS NULL OR t - b >= 43200000000 THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY t) AS s FROM g)
+    SELECT min(t) AS begins, max(t) + 43200000000 AS ends, user_id, count(*) AS n FROM s GROUP BY user_id, s""",
+)
+
+
+def stream_pairs(spark, sf_dir):
+    """Two streams: a user's events and the same user's later events within a day."""
+    a = streams.stream_of(spark, sf_dir, "events").select(F.col("event_id").alias("first"), "user_id", "ts")
+    b = streams.stream_of(spark, sf_dir, "events").select(F.col("event_id").alias("second"), F.col("user_id").alias("u"), F.col("ts").alias("later"))
+    return streams.drained(streams.interval_join(a, b, ("user_id", "u"), ("ts", "later"), "1 day", "2 days")).select("first", "second")
+
+
+_add("stream_stream_join", stream_pairs, "SELECT a.event_id AS first, b.event_id AS second FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 DAY")
 _add("stream_deduplicated", lambda spark, sf_dir: streams.drained(streams.deduplicated(streams.stream_of(spark, sf_dir, "events").select("event_id", "ts"), "ts", "event_id")).select("event_id"), "SELECT DISTINCT event_id FROM events")

@@ -13,14 +13,19 @@ from ..operators import baselines as B
 from ..operators.joins import even_range_join, fine_range_join, hash_redistribute_join, task_per_range_join, weighted_range_join
 from ..operators.routing import route_hash, route_replicate, route_subset
 from ..operators.splitters import SplitTable, exact_splits
-from ..sources.tables import load
+from ..sources.tables import load, written
 from ..sources.workload import relation, scaled
-from .planner import adaptive_skew_join, choose_plan
+from .planner import PlanDecision, adaptive_skew_join
 
 K = 30
-#: Fine ranges by relation size: eight samples a range need rows enough.
-FINE = 10
-SHARE = 0.0288
+#: Fine ranges a processor, and the sampled shares of the published sizes of samples (1,800 to 14,400 of 500,000).
+FINE = 60
+SWEEP = (1, 5, 10, 20, 30, 60)
+SHARES = (0.0036, 0.0072, 0.0144, 0.0288)
+SHARE = SHARES[-1]
+#: Building rows of one key that a processor's memory holds, as a share of the relation: 20,000 of 500,000 were joined,
+#: 30,000 were not.
+MEMORY_SHARE = 0.05
 
 METHODS: dict[str, Callable[..., DataFrame]] = {
     "hash": hash_redistribute_join,
@@ -84,23 +89,32 @@ def skew_join(spark: SparkSession, sf_dir: str, name: str, method: str) -> DataF
     return out.groupBy(F.col("bx").alias("key")).agg(F.count("*").alias("n"), F.sum("bpay").alias("build_pay"), F.sum("ppay").alias("probe_pay"))
 
 
-def routed(spark: SparkSession, sf_dir: str, name: str, ranges: int, k: int = K) -> tuple[DataFrame, DataFrame, SplitTable]:
-    """Both sides routed by the exact vector of the building side; ranges 0 is the hash method."""
+def stored(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, DataFrame]:
+    """The two generated relations, made once and written."""
     b, p = skewed(spark, sf_dir, *SKEWS[name])
+    return written(b), written(p)
+
+
+Pair = tuple[DataFrame, DataFrame]
+
+
+def routed(spark: SparkSession, sf_dir: str, name: str, ranges: int, k: int = K, sides: Pair | None = None) -> tuple[DataFrame, DataFrame, SplitTable]:
+    """Both sides routed by the exact vector of the building side; ranges 0 is the hash method."""
+    b, p = sides or stored(spark, sf_dir, name)
     if not ranges:
         return route_hash(b, ["bx"], k, portable=True), route_hash(p, ["px"], k, portable=True), SplitTable((), k=k, lower=(0,))
     table = exact_splits(b, "bx", k * ranges, "upper", k)
     return route_subset(b, ["bx"], table, row_id=["brid"]), route_replicate(p, ["px"], table), table
 
 
-def all_loads(spark: SparkSession, sf_dir: str, name: str, ranges: int, k: int = K) -> DataFrame:
-    b, p, _ = routed(spark, sf_dir, name, ranges, k)
+def all_loads(spark: SparkSession, sf_dir: str, name: str, ranges: int, k: int = K, sides: Pair | None = None) -> DataFrame:
+    b, p, _ = routed(spark, sf_dir, name, ranges, k, sides)
     return M.loads(b, p, "bx", "px", k)
 
 
 def probe_vector_loads(spark: SparkSession, sf_dir: str, name: str, ranges: int, k: int = K) -> DataFrame:
     """Loads if the probing side's exact vector routes both sides: even probing rows, uneven building rows."""
-    b, p = skewed(spark, sf_dir, *SKEWS[name])
+    b, p = stored(spark, sf_dir, name)
     table = exact_splits(p, "px", k * ranges, "upper", k)
     return M.loads(route_subset(b, ["bx"], table, row_id=["brid"]), route_replicate(p, ["px"], table), "bx", "px", k)
 
@@ -113,17 +127,39 @@ def sized_sides(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]
     return suppliers, p.select(F.when(F.col("px") == 1, 1).otherwise(F.col("px") % n).alias("ref"), "ppay")
 
 
-def choice_regret(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """For each generated join: the chosen method, its exact makespan, and the better one of plain hash and fine ranges."""
-    out = None
-    for name in ("build_x1", "build_x20k", "probe_x20k", "product_10k_10"):
-        sides = SKEWS[name]
-        b, p = skewed(spark, sf_dir, *sides)
-        decision = choose_plan(b, p, [("bx", "px")], K, FINE)[0]
-        cost = {m: all_loads(spark, sf_dir, name, r).agg(F.max("cost").alias(m)) for m, r in (("hash", 0), ("fine", FINE))}
-        one = cost["hash"].join(F.broadcast(cost["fine"])).select(F.lit(name).alias("workload"), F.lit(decision.method).alias("chosen"), "hash", "fine", F.round(F.col(decision.method) / F.least("hash", "fine"), 4).alias("regret"))
-        out = one if out is None else out.unionByName(one)
-    return out
+def fine_loads(spark: SparkSession, sf_dir: str, name: str, build_side: str, sides: Pair, ranges: int = FINE, k: int = K) -> DataFrame:
+    """Loads of fine ranges cut from the exact vector of either side, which then builds."""
+    b, p = sides
+    if build_side == "right":
+        table = exact_splits(p, "px", k * ranges, "upper", k)
+        return M.loads(route_subset(p, ["px"], table, row_id=["prid"]), route_replicate(b, ["bx"], table), "px", "bx", k)
+    return all_loads(spark, sf_dir, name, ranges, k, sides)
+
+
+def choice_regret(spark: SparkSession, sf_dir: str, name: str, chosen: PlanDecision) -> DataFrame:
+    """The chosen method and building side, the makespans of plain hash and of fine ranges with either side building, and
+    the chosen one over the best."""
+    sides = stored(spark, sf_dir, name)
+    cost = {"hash": all_loads(spark, sf_dir, name, 0, sides=sides), "fine_left": fine_loads(spark, sf_dir, name, "left", sides), "fine_right": fine_loads(spark, sf_dir, name, "right", sides)}
+    most = None
+    for m, found in cost.items():
+        one = found.agg(F.max("cost").alias(m))
+        most = one if most is None else most.join(F.broadcast(one))  # one row each
+    took = F.col("hash" if chosen.method == "hash" else f"fine_{chosen.build_side}")
+    return most.select(F.lit(name).alias("workload"), F.lit(chosen.method).alias("chosen"), F.lit(chosen.build_side).alias("build_side"), *cost, F.round(took / F.least(*cost), 4).alias("regret"))
+
+
+def feasibility(spark: SparkSession, sf_dir: str, name: str, method: str) -> DataFrame:
+    """The most building rows of one key on a processor, and whether its memory holds them."""
+    b, _ = skewed(spark, sf_dir, *SKEWS[name])
+    n = load(spark, sf_dir, "lineitem").count()
+    if method == "hash":
+        routed_rows = route_hash(b, ["bx"], K, portable=True)
+    else:
+        table = exact_splits(b, "bx", K * (FINE if method == "fine" else 1), "weighted" if method == "weighted" else "upper", K)
+        routed_rows = route_subset(b, ["bx"], table, row_id=["brid"])
+    found = M.fits_memory(routed_rows, "bx", int(MEMORY_SHARE * n))
+    return found.select(F.lit(name).alias("workload"), F.lit(method).alias("method"), "hot_rows", "fits")
 
 
 BASELINES: dict[str, Callable[[DataFrame, DataFrame, list], DataFrame]] = {

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
@@ -55,12 +56,15 @@ def with_pages(df: DataFrame, page_rows: int) -> DataFrame:
 
 
 _OWN_DIRS: dict[str, str] = {}
+_WRITTEN: list[tuple[SparkSession, str]] = []
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder of spark.checkpoint.dir; a temporary one only where none is set."""
+    """The shared folder of spark.checkpoint.dir; where none is set, a temporary one of a local session, else an error."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         app = spark.sparkContext.applicationId
         if app not in _OWN_DIRS:  # the setting is fixed once the session has started, so the folder is kept here
             _OWN_DIRS[app] = tempfile.mkdtemp(prefix="evenkeel-")
@@ -69,7 +73,23 @@ def scratch_dir(spark: SparkSession) -> str:
 
 
 def written(df: DataFrame) -> DataFrame:
-    """Computes the rows once into the shared folder and reads them back; survives lost executors."""
-    path = f"{scratch_dir(df.sparkSession).rstrip('/')}/evenkeel-{uuid.uuid4().hex}"
+    """Computes the rows once into the shared folder and reads them back; survives lost executors. Removed at exit, or
+    by remove_written() as soon as nothing reads them any more."""
+    spark = df.sparkSession
+    path = f"{scratch_dir(spark).rstrip('/')}/evenkeel-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    _WRITTEN.append((spark, path))
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def remove_written() -> None:
+    """Deletes the tables that written() left in the shared folder."""
+    while _WRITTEN:
+        spark, path = _WRITTEN.pop()
+        context = spark.sparkContext
+        if context._jsc is not None:
+            where = context._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(context._jsc.hadoopConfiguration()).delete(where, True)
+
+
+atexit.register(remove_written)

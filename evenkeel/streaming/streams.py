@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -17,10 +16,14 @@ from ..operators.splitters import SplitTable
 from ..sources.tables import load, scratch_dir, utc
 
 
-def stream_of(spark: SparkSession, sf_dir: str, name: str, files_per_trigger: int = 64) -> DataFrame:
-    """A given table as a file stream."""
+def stream_of(spark: SparkSession, sf_dir: str, name: str, files_per_trigger: int | None = None) -> DataFrame:
+    """A given table as a file stream, all files in one trigger unless bounded.
+
+    A bound needs files in order of event time: the watermark moves with each trigger and drops what comes later.
+    """
     path = f"{sf_dir}/{name}.parquet"
-    reader = spark.readStream.schema(load(spark, sf_dir, name).schema).option("maxFilesPerTrigger", files_per_trigger)
+    reader = spark.readStream.schema(load(spark, sf_dir, name).schema)
+    reader = reader.option("maxFilesPerTrigger", files_per_trigger) if files_per_trigger else reader
     # a file source wants a folder or a pattern, and a table may be one file
     return utc(reader.parquet(path if _is_folder(spark, path) else f"{sf_dir}/{name}.parque[t]"))
 
@@ -31,9 +34,21 @@ def _is_folder(spark: SparkSession, path: str) -> bool:
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """Runs the stream over all that is there (available now) into a Parquet folder and returns its rows."""
+    """Runs the stream over all that is there (available now) into a Parquet folder and returns its rows.
+
+    "append" gives what is final under the watermark; "complete" the state of all groups at the end, open ones too.
+    """
     spark = stream.sparkSession
     base = f"{scratch_dir(spark).rstrip('/')}/stream-{uuid.uuid4().hex}"
+    if mode == "complete":
+        last: list[str] = []
+
+        def keep(batch: DataFrame, number: int) -> None:
+            batch.write.mode("overwrite").parquet(f"{base}/rows/{number}")  # a batch that is run again replaces its rows
+            last.append(f"{base}/rows/{number}")
+
+        stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(last[-1]) if last else spark.createDataFrame([], stream.schema)
     query = stream.writeStream.format("parquet").outputMode(mode).option("path", f"{base}/rows").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.read.schema(stream.schema).parquet(f"{base}/rows")
@@ -104,5 +119,5 @@ def refreshed_splits(events: DataFrame, key: str, o: Options, alarm: float, on_d
             on_drift(number, off)
         held["table"] = split_table(batch.select(key), batch.select(key), [(key, key)], o)
 
-    where = location or tempfile.mkdtemp(prefix="evenkeel-")
+    where = location or f"{scratch_dir(events.sparkSession).rstrip('/')}/stream-{uuid.uuid4().hex}"
     return events.writeStream.foreachBatch(each).option("checkpointLocation", where).trigger(availableNow=True).start(), held
