@@ -176,7 +176,9 @@ def literal_array(values: list, kind: T.DataType) -> Column:
     if isinstance(kind, _BY_TEXT) and not any("\x01" in t for t in texts):
         return F.split(F.lit("\x01".join(texts)), "\x01").cast(T.ArrayType(kind))
     if isinstance(kind, T.StructType):
-        return F.arrays_zip(*(literal_array([v[i] for v in values], f.dataType) for i, f in enumerate(kind.fields))).cast(T.ArrayType(kind))
+        # the optimizer folds arrays of structs, not zipped arrays
+        one = lambda x, t: literal_array([x], t)[0] if hasattr(x, "isoformat") else F.lit(x).cast(t)
+        return F.array(*(F.struct(*(one(x, f.dataType).alias(f.name) for x, f in zip(v, kind.fields, strict=True))) for v in values)).cast(T.ArrayType(kind))
     return F.lit(values).cast(T.ArrayType(kind))
 
 
