@@ -129,3 +129,88 @@ def test_shape_of_the_published_results(spark):
     assert cost("product_10k_10", 0) > 1.8 * cost("product_10k_10", X.FINE)
     assert cost("product_10k_10", 1) > cost("product_10k_10", X.FINE)
     assert cost("probe_x20k", X.FINE) > 1.15 * cost("build_x1", X.FINE)
+
+
+PLANS = {
+    "hash": hash_redistribute_join,
+    "fine": lambda *a, **b: fine_range_join(*a, ranges_per_proc=4, **b),
+    "adaptive": lambda *a, **b: adaptive_skew_join(*a, ranges=4, **b)[0],
+}
+
+
+def _side(spark, n, kind, mod, own):
+    """Keys with nulls and a hot value, and columns named as working columns are."""
+    key = F.when(F.col("id") % 11 == 3, F.lit(None)).when(F.col("id") < n // 4, F.lit(1)).otherwise(F.col("id") % mod)
+    return spark.range(n).select(key.cast(kind).alias("k"), F.col("id").alias("pid"), (F.col("id") % 5).alias(own), F.col("id").alias("range_id"))
+
+
+def _plain(a, b, how, condition):
+    out = a.join(b, condition, {"semi": "left_semi", "anti": "left_anti"}.get(how, how))
+    if how in ("semi", "anti"):
+        return out
+    key = {"right": b["k"], "full": F.coalesce(a["k"], b["k"])}.get(how, a["k"])
+    return out.select(key.alias("k"), *(a[c] for c in a.columns[1:]), *(b[c] for c in b.columns[1:]))
+
+
+def _rows(df):
+    return sorted(map(str, df.toDF(*(f"c{i}" for i in range(len(df.columns)))).collect()))
+
+
+@pytest.mark.parametrize("kinds", [("int", "bigint"), ("float", "double"), ("double", "int"), ("decimal(10,2)", "int"), ("string", "int"), ("bigint", "string")])
+@pytest.mark.parametrize("plan", list(PLANS))
+def test_keys_of_different_types_meet_as_in_the_plain_join(spark, plan, kinds):
+    a, b = _side(spark, 90, kinds[0], 13, "x"), _side(spark, 70, kinds[1], 17, "y")
+    got = PLANS[plan](a, b, ["k"], k=4)
+    assert got.columns == ["k", "pid", "x", "range_id", "pid", "y", "range_id"]
+    assert _rows(got) == _rows(_plain(a, b, "inner", a["k"] == b["k"]))
+
+
+@pytest.mark.parametrize("how", ["inner", "left", "right", "full", "semi", "anti"])
+@pytest.mark.parametrize("plan", list(PLANS))
+def test_further_conditions_hold_for_every_type(spark, plan, how):
+    a, b = _side(spark, 90, "int", 13, "x"), _side(spark, 70, "bigint", 17, "y")
+    got = PLANS[plan](a, b, ["k"], how=how, k=4, residual=lambda l, r: l("x") < r("range_id") % 4)
+    assert _rows(got) == _rows(_plain(a, b, how, (a["k"] == b["k"]) & (a["x"] < b["range_id"] % 4)))
+
+
+def test_keys_without_a_common_type_and_twofold_names_are_refused(spark):
+    a = spark.range(3).select(F.col("id").alias("k"))
+    with pytest.raises(ValueError, match="common type"):
+        hash_redistribute_join(a, spark.range(3).select(F.array("id").alias("k")), ["k"])
+    with pytest.raises(ValueError, match="2 columns"):
+        hash_redistribute_join(a.select("k", "k"), a, ["k"])
+
+
+def test_schedulers_exact_costs_and_composite_exact_splits(sides):
+    left, right = sides
+    want = left.join(right, "k")
+    assert relational.same_rows(fine_range_join(left, right, ["k"], k=4, ranges_per_proc=5, assign=lambda costs, k: [i * k // len(costs) for i in range(len(costs))]), want)
+    assert relational.same_rows(fine_range_join(left, right, ["k"], k=4, ranges_per_proc=5, assign="lpt", stats="exact"), want)
+    a, b = left.withColumn("m", F.col("a") % 3), right.withColumn("m", F.col("b") % 3)
+    for stats in ("exact", "sample"):
+        assert relational.same_rows(fine_range_join(a, b, ["k", "m"], k=4, ranges_per_proc=5, stats=stats), a.join(b, ["k", "m"]).select("k", "a", "m", "b"))
+
+
+def test_exact_costs_are_the_routed_loads(sides):
+    from evenkeel.functions import measures as M
+    from evenkeel.operators.joins import exact_costs
+    from evenkeel.operators.routing import route_replicate, route_subset
+
+    left, right = sides
+    table = exact_splits(left, "k", 12, "upper", 12)
+    costs = {c["range"]: c for c in exact_costs(left, right, ["k"], ["k"], table)}
+    some = [d.where("k is not null") for d in sides]
+    loads = M.loads(route_subset(some[0], ["k"], table), route_replicate(some[1], ["k"], table), "k", "k", 12).collect()
+    for r in loads:
+        assert costs[r["pid"]]["probe"] == r["probe_rows"]
+        assert abs(costs[r["pid"]]["build"] - r["build_rows"]) <= max(8, 0.4 * r["build_rows"])
+
+
+def test_a_join_that_cannot_turn_prefers_hash_to_a_hot_probing_side(spark):
+    hot = spark.range(4000).select(F.when(F.col("id") < 1500, 1).otherwise(F.col("id")).alias("k"), F.col("id").alias("a"))
+    even = spark.range(4000).select(F.col("id").alias("k"), F.col("id").alias("b"))
+    for how, sides in (("left", (even, hot)), ("right", (hot, even)), ("anti", (even, hot))):
+        assert adaptive_skew_join(*sides, ["k"], how=how, k=8, ranges=4)[1].method == "hash"
+    out, decision = adaptive_skew_join(even, hot, ["k"], k=8, ranges=4)
+    assert decision.method == "fine" and decision.build_side == "right"
+    assert relational.same_rows(out, even.join(hot, "k"))

@@ -109,3 +109,39 @@ def test_sessions_and_interval_join_plan(spark, sf):
     a = events.select(F.col("user_id").alias("u"), F.col("ts").alias("t"))
     b = streams.stream_of(spark, sf, "events").select(F.col("user_id").alias("w"), F.col("ts").alias("v"))
     assert streams.drained(streams.interval_join(a, b, ("u", "w"), ("t", "v"))).count() > 0
+
+
+def test_samples_by_page_and_stratum(spark, tmp_path):
+    from evenkeel.operators import sampling
+
+    path = str(tmp_path / "rows")
+    for i, n in enumerate((1000, 3000, 130)):
+        spark.range(i * 10_000, i * 10_000 + n, 1, 1).select(F.col("id").alias("x")).write.mode("append").parquet(path)
+    df = spark.read.parquet(path)
+    extents = sampling.ExtentMap.of_table(df, 64)
+    assert sorted(e.rows for e in extents.extents) == [130, 1000, 3000]
+    for stratified in (False, True):
+        rows = sampling.page_sample(df, ["x"], 640, 64, 5, stratified=stratified).collect()
+        pages = {}
+        for r in rows:
+            pages.setdefault((r["file"], r["page"]), []).append(r["x"])
+        assert len(pages) == 10 and all(max(p) - min(p) == len(p) - 1 and (min(p) % 10_000) % 64 == 0 for p in pages.values())
+        if stratified:
+            assert sorted(sum(x // 10_000 == i for x in (min(p) for p in pages.values())) for i in range(3)) == [0, 3, 7]
+    ordinals = sampling.row_sample(df, ["x"], 100, 5).collect()
+    assert 80 <= len(ordinals) <= 100 and all(r["x"] % 10_000 == r["row"] for r in ordinals)
+    for unit in sampling.UNITS:
+        sample, total = sampling.sample_keys(df, ["x"], 640, unit=unit)
+        assert total == 4130 and sample == sorted(sample) and 400 < len(sample) < 900
+    # no scan has no pages: rows are sampled
+    assert sampling.sample_keys(df.groupBy("x").count(), ["x"], 640, unit="page")[1] == 4130
+
+
+def test_streams_in_many_triggers_and_with_open_windows(spark, sf, tmp_path):
+    from evenkeel.sources.tables import load
+    from evenkeel.streaming import streams
+
+    events = load(spark, sf, "events").select("event_id", "event_type", "ts").orderBy("ts").repartitionByRange(5, "ts")
+    events.write.parquet(str(tmp_path / "events.parquet"))
+    whole = streams.drained(streams.hot_windows(streams.stream_of(spark, str(tmp_path), "events", 1), "ts", "event_type"), "complete")
+    assert whole.agg(F.sum("n")).first()[0] == events.count()

@@ -133,3 +133,55 @@ def test_range_costs_scale_and_see_hot_keys():
     assert sum(c["probe"] for c in costs) >= 400
     joint = range_costs(b, p, t, 200, 400, "joint")
     assert max(c["output"] for c in joint) > max(c["output"] for c in costs) or sum(c["output"] for c in joint) > 0
+
+
+@pytest.mark.parametrize("membership", ["lower", "upper", "closed", "weighted"])
+@pytest.mark.parametrize("lpt", [False, True])
+def test_two_level_tables_route_as_one_level_ones(spark, monkeypatch, membership, lpt):
+    import random
+
+    from evenkeel.operators import splitters
+    from evenkeel.operators.routing import route_replicate, route_subset
+
+    rng = random.Random(3)
+    sample = sorted([rng.randrange(400) for _ in range(900)] + [7] * 200 + [300] * 100)
+    table = splitters.sample_splits(sample, 240, membership, 6)
+    if lpt:
+        table = table.with_assignment([rng.randrange(6) for _ in range(table.parts)], 6)
+    df = spark.range(500).select(F.when(F.col("id") == 499, F.lit(None)).otherwise(F.col("id") % 420 - 5).alias("x"), F.col("id").alias("row"))
+    found = []
+    for most in (4000, 20):
+        monkeypatch.setattr(splitters, "MOST_LITERALS", most)
+        one = sorted((r["row"], r["pid"]) for r in route_subset(df, ["x"], table).collect())
+        many = sorted((r["row"], r["pid"]) for r in route_replicate(df, ["x"], table).where("x is not null").collect())
+        found.append((one, many))
+    assert found[0] == found[1]
+    values = {r["row"]: r["x"] for r in df.collect()}
+    for row, pid in found[1][0]:
+        assert values[row] is None or pid in table.processors(values[row])
+    want = sorted((row, p) for row, v in values.items() if v is not None for p in ({table.lower[r] for r in range(bisect_span(table, v)[0], bisect_span(table, v)[1] + 1)}))
+    assert found[1][1] == want
+
+
+def bisect_span(table, value):
+    from bisect import bisect_left
+
+    u = table.distinct
+    j = bisect_left(u, value)
+    return table.spans[j] if j < len(u) and u[j] == value else (bisect_left(table.splits, value),) * 2
+
+
+def test_thousands_of_processors(spark):
+    """The README's k: 120,000 ranges are cut and looked up."""
+    import time
+
+    from evenkeel.operators.routing import route_subset
+    from evenkeel.operators.splitters import sample_splits
+
+    sample = list(range(0, 3_000_000, 3)) + [4] * 5000
+    began = time.time()
+    table = sample_splits(sample, 120_000, "weighted", 2000)
+    assert time.time() - began < 30 and table.parts == 120_000
+    df = spark.range(0, 3_000_000, 1001).select(F.col("id").alias("x"))
+    for r in route_subset(df, ["x"], table, keep_range=True).sample(0.1, 3).collect():
+        assert r["range_id"] in table.candidates(r["x"]) and r["pid"] == r["range_id"] % 2000
