@@ -45,7 +45,7 @@ class ChunkEncoder:
         self.alphabet = {b: 256 + i for i, b in enumerate(hidden)}
         self.known: dict[bytes, bytes] = {}
 
-    def encode(self, texts: list[bytes], most: int = 900_000) -> list[bytes]:
+    def encode(self, texts: list[bytes], most: int = 400_000) -> list[bytes]:
         # the tokenizer lower-cases; doing A-Z first only lets more chunks be alike
         split = [t.lower().split() for t in texts]
         if len(self.known) > most:

@@ -46,7 +46,7 @@ class Segmenter:
         self.fallback = np.array([self.model.is_byte(i) for i in range(self.model.get_piece_size())])
         self.known: dict[bytes, bytes] = {}
 
-    def learn(self, words: set[bytes], most: int = 600_000) -> None:
+    def learn(self, words: set[bytes], most: int = 300_000) -> None:
         if len(self.known) > most:
             self.known.clear()
         new = list(words.difference(self.known))
