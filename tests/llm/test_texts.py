@@ -397,7 +397,7 @@ def test_quality_rejects_byte_soup_and_keeps_prose(spark):
     rows += [(100 + i, " ".join("".join(chr(rng.randrange(0x10300, 0x10320)) for _ in range(6)) for _ in range(120)), "en") for i in range(3)]
     out = {r["doc_id"]: r["kept"] for r in quality.judged(spark.createDataFrame(rows, "doc_id long, text string, lang string"), P.path("piece_bpe_32k.model")).collect()}
     failed = [i for i in range(80) if not out[i]]
-    assert len(failed) <= 80 and not any(out[100 + i] for i in range(3))
+    assert len(failed) <= 4 and not any(out[100 + i] for i in range(3))
 
 
 def test_language_id(spark):
@@ -469,22 +469,25 @@ def test_fingerprint_likeness_estimates_generalised_jaccard(spark):
 
 
 @pytest.mark.parametrize(
-    "run",
+    ("run", "rows_of_nulls"),
     [
-        lambda d: bpe.round_trip_digests(d, P.path("byte_bpe_multi_50k.tiktoken"), P.PATTERN),
-        lambda d: private_data.sanitised(d),
-        lambda d: fingerprints.edited_fingerprints(d),
-        lambda d: line_dedup.line_digests(d),
-        lambda d: substring_dedup.dedup_substrings(d),
-        lambda d: quality.kept_documents(d, P.path("piece_bpe_32k.model")),
-        lambda d: packing.pack_documents(d, P.path("word_bpe_49k.json")),
-        lambda d: jaccard_join.one_of_each(d),
+        (lambda d: bpe.round_trip_digests(d, P.path("byte_bpe_multi_50k.tiktoken"), P.PATTERN), 3),
+        (lambda d: private_data.sanitised(d), 3),
+        (lambda d: private_data.private_spans(d), 3),
+        (lambda d: fingerprints.edited_fingerprints(d), 3),
+        (lambda d: line_dedup.line_digests(d), 3),
+        (lambda d: substring_dedup.dedup_substrings(d), 3),
+        (lambda d: quality.judged(d, P.path("piece_bpe_32k.model")), 3),
+        (lambda d: quality.kept_documents(d, P.path("piece_bpe_32k.model")), 0),
+        (lambda d: packing.pack_documents(d, P.path("word_bpe_49k.json")), 3),
+        (lambda d: jaccard_join.join_rows(d, 3, 90), 3),
+        (lambda d: jaccard_join.one_of_each(d), 2),
     ],
 )
-def test_empty_tables_and_all_null_rows(spark, empty, run):
+def test_empty_tables_and_all_null_rows(spark, empty, run, rows_of_nulls):
     assert run(empty).count() == 0
     nulls = spark.createDataFrame([(None,) * 9, (1, None, None, None, None, None, None, None, None), (None,) * 9], SCHEMA)
-    assert run(nulls).count() <= 3
+    assert run(nulls).count() == rows_of_nulls
 
 
 def test_language_id_without_labels(empty, spark):
