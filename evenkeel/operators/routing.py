@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.keys import fresh_names, h32, key_of, missing, named, normalised, row_hash, unit
-from .splitters import SplitTable, int_array, pick, processor, with_ranges
+from .splitters import SplitTable, int_array, pick, processor, processors, with_ranges
 
 PID = "pid"
 
@@ -68,9 +68,8 @@ def route_replicate(df: DataFrame, on: list[str], table: SplitTable, pid: str =
     found = next(fresh_names("_route", df))
     key, kind = _key(df, on)
     lo, hi = F.col(f"{found}.lo"), F.col(f"{found}.hi")
-    to = lambda r: processor(table, F.col(found), r)
-    many = F.array_distinct(F.transform(F.sequence(lo, hi), to))
-    return with_ranges(df, table, key, kind, found).withColumn(pid, F.explode(F.when(lo == hi, F.array(to(lo))).otherwise(many))).drop(found)
+    to = F.when(lo == hi, F.array(processor(table, F.col(found), lo))).otherwise(processors(table, F.col(found)))
+    return with_ranges(df, table, key, kind, found).withColumn(pid, F.explode(to)).drop(found)
 
 
 def route_everywhere(df: DataFrame, on: list[str], table: SplitTable, pid: str = PID) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 from bisect import bisect_left, bisect_right
 from dataclasses import dataclass, field
 from functools import cached_property
+from itertools import accumulate
 from typing import Any
 
 from pyspark.sql import Column, DataFrame, Row
@@ -198,18 +199,15 @@ def _search(values: Column, most: int, key: Column) -> Column:
     return F.aggregate(steps, F.lit(0), lambda at, s: F.when(F.try_element_at(values, at + s) <= key, at + s).otherwise(at))
 
 
-def _found(t: dict[str, Column], at: Column, key: Column, first: Column | int = 0) -> Column:
-    """struct(lo, hi, at, ...) from a segment's arrays and how many of its splits are at most the key."""
+def _found(t: dict[str, Column], at: Column, key: Column) -> Column:
+    """struct(lo, hi, at) from a table's arrays and how many of its splits are at most the key."""
     # the search's result is bound once, as a lambda's variable
     bound = F.transform(F.array(at), lambda a: F.struct(a.alias("a"), ((a > 0) & F.coalesce(F.try_element_at(t["values"], F.greatest(a, F.lit(1))) == key, F.lit(False))).alias("hit")))
-    extra = [n for n in ("pids", "weights") if n in t]
 
     def ranges(x: Column) -> Column:
         a, gap = x["a"], F.element_at(t["base"], x["a"] + 1)
-        hit = F.struct(F.element_at(t["lows"], a).alias("lo"), F.element_at(t["highs"], a).alias("hi"), (a + first).alias("at"), *(F.element_at(t[n], a).alias(n) for n in extra))
-        none = {"pids": lambda: F.array(F.element_at(t["gap_pids"], a + 1)), "weights": lambda: F.array(F.lit(1.0))}
-        miss = F.struct(gap.alias("lo"), gap.alias("hi"), F.lit(0).alias("at"), *(none[n]().alias(n) for n in extra))
-        return F.when(x["hit"], hit).otherwise(miss)
+        hit = F.struct(F.element_at(t["lows"], a).alias("lo"), F.element_at(t["highs"], a).alias("hi"), a.alias("at"))
+        return F.when(x["hit"], hit).otherwise(F.struct(gap.alias("lo"), gap.alias("hi"), F.lit(0).alias("at")))
 
     return F.transform(bound, ranges)[0]
 
@@ -227,7 +225,8 @@ def _parts_of(table: SplitTable) -> dict[str, list]:
 def lookup(table: SplitTable, key: Column, kind: T.DataType) -> Column:
     """struct(lo, hi, at): the candidate ranges lo..hi, and which distinct split the key equals (0: none).
 
-    Any orderable type, inside the JVM; the table's arrays are constants. Null keys get lo = hi = 0.
+    Any orderable type, inside the JVM; the table's arrays are constants. Null keys get lo = hi = 0. One expression, for
+    a few rows or keys; its lambdas are interpreted, where with_ranges() is generated code.
     """
     zero = F.lit(0)
     if not table.splits:
@@ -237,12 +236,53 @@ def lookup(table: SplitTable, key: Column, kind: T.DataType) -> Column:
     return _found(arrays, _search(arrays["values"], len(parts["values"]), key), key)
 
 
+def _descend(values: Column, key: Column, at: Column, high: int, low: int) -> Column:
+    """`at` moved on over the powers of two from high down to low, as nested branches that Spark compiles."""
+
+    def branch(offset: int, p: int) -> Column:
+        here = at + F.lit(offset) if offset else at
+        if p < low:
+            return here
+        further = F.try_element_at(values, at + F.lit(offset + (1 << p))) <= key
+        return F.when(further, branch(offset + (1 << p), p - 1)).otherwise(branch(offset, p - 1))
+
+    return branch(0, high)
+
+
+#: Powers of two that one projection of a search tells apart: seven comparisons stand in it, three are made.
+_STEP = 3
+
+
+def _with_found(df: DataFrame, t: dict[str, Column], most: int, key: Column, name: str, first: Column | int = 0) -> DataFrame:
+    """Adds `name`, as _found() has it. Each step is a projection of its own, so that all of it is generated code."""
+    names = fresh_names("_step", df)
+    at, own = next(names), next(names)
+    df = df.withColumn(at, F.lit(0)).withColumn(own, key)
+    key = F.col(own)
+    for high in range(most.bit_length() - 1, -1, -_STEP):
+        moved = next(names)
+        df = df.withColumn(moved, _descend(t["values"], key, F.col(at), high, max(0, high - _STEP + 1))).drop(at)
+        at = moved
+    a, equal = F.col(at), next(names)
+    df = df.withColumn(equal, (a > 0) & F.coalesce(F.try_element_at(t["values"], F.greatest(a, F.lit(1))) == key, F.lit(False)))
+    hit, gap = F.col(equal), F.element_at(t["base"], a + 1)
+    of = lambda n: F.try_element_at(t[n], F.greatest(a, F.lit(1)))
+    fields = [F.when(hit, of("lows")).otherwise(gap).alias("lo"), F.when(hit, of("highs")).otherwise(gap).alias("hi"), F.when(hit, a + first).otherwise(0).alias("at")]
+    none = {"pids": lambda: F.array(F.element_at(t["gap_pids"], a + 1)), "weights": lambda: F.array(F.lit(1.0))}
+    fields += [F.when(hit, of(n)).otherwise(none[n]()).alias(n) for n in ("pids", "weights") if n in t]
+    return df.withColumn(name, F.struct(*fields)).drop(at, own, equal)
+
+
 def with_ranges(df: DataFrame, table: SplitTable, key: Column, kind: T.DataType, name: str) -> DataFrame:
     """Adds `name`, a lookup(). Past MOST_LITERALS splits the table has two levels: constants name the key's segment, and a
     broadcast row of each segment holds its splits, ranges and, if those aren't round robin, processors and weights."""
     size = len(table.distinct)
     if size <= MOST_LITERALS:
-        return df.withColumn(name, lookup(table, key, kind))
+        if not table.splits:
+            return df.withColumn(name, lookup(table, key, kind))
+        parts = _parts_of(table)
+        arrays = {n: literal_array(x, kind) if n == "values" else int_array(x) for n, x in parts.items()}
+        return _with_found(df, arrays, size, key, name)
     if size > MOST_SPLITS:
         raise ValueError(f"more than {MOST_SPLITS} distinct splits: fewer ranges, or a coarser key")
     names = fresh_names("_segment", df)
@@ -261,10 +301,9 @@ def with_ranges(df: DataFrame, table: SplitTable, key: Column, kind: T.DataType,
     rows = [(i, tuple(parts[n][i * g : (i + 1) * g + (n in ("base", "gap_pids"))] for n in fields)) for i in range(-(-size // g))]
     schema = T.StructType([T.StructField(segment, T.IntegerType()), T.StructField(mine, T.StructType([T.StructField(n, t) for n, t in fields.items()]))])
     segments = df.sparkSession.createDataFrame(rows, schema)
-    near = df.withColumn(at, lookup(upper, key, kind)["lo"]).join(F.broadcast(segments), F.col(at) == F.col(segment))
+    near = with_ranges(df, upper, key, kind, at).withColumn(at, F.col(f"{at}.lo")).join(F.broadcast(segments), F.col(at) == F.col(segment))
     arrays = {n: F.col(f"{mine}.{n}") for n in fields}
-    found = _found(arrays, _search(arrays["values"], g, key), key, F.col(segment) * g)
-    return near.withColumn(name, found).drop(at, segment, mine)
+    return _with_found(near, arrays, g, key, name, F.col(segment) * g).drop(at, segment, mine)
 
 
 def pick(table: SplitTable, found: Column, u: Column) -> Column:
@@ -293,3 +332,18 @@ def processor(table: SplitTable, found: Column, r: Column) -> Column:
     if len(table.distinct) > MOST_LITERALS:
         return F.element_at(found["pids"], r - found["lo"] + 1)
     return F.element_at(int_array(list(table.lower)), r + 1)
+
+
+def processors(table: SplitTable, found: Column) -> Column:
+    """The distinct processors of found's ranges lo..hi, an array; without lambdas, so that Spark compiles it."""
+    lo, hi, k = found["lo"], found["hi"], F.lit(table.k)
+    if table.round_robin:
+        a, b, last = F.pmod(lo, k), F.pmod(hi, k), F.lit(table.k - 1)
+        around = F.concat(F.sequence(a, last), F.sequence(F.lit(0), b))
+        return F.when(hi - lo + 1 >= k, F.sequence(F.lit(0), last)).when(a <= b, F.sequence(a, b)).otherwise(around)
+    if len(table.distinct) > MOST_LITERALS:
+        return F.array_distinct(found["pids"])
+    sets = [sorted(set(table.lower[a : b + 1])) for a, b in table.spans]
+    begins = list(accumulate(map(len, sets), initial=1))[:-1]
+    at = F.greatest(found["at"], F.lit(1))
+    return F.slice(int_array([p for s in sets for p in s]), F.element_at(int_array(begins), at), F.element_at(int_array(list(map(len, sets))), at))

@@ -563,21 +563,16 @@ _add(
     lambda spark, sf_dir: relational.band_join(load(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal"), load(spark, sf_dir, "customer").select("c_custkey", "c_acctbal"), "s_acctbal", "c_acctbal", F.lit(50.0), F.lit(50.0)).select("s_suppkey", "c_custkey"),
     "SELECT s_suppkey, c_custkey FROM supplier JOIN customer ON c_acctbal BETWEEN s_acctbal - 50 AND s_acctbal + 50",
 )
-_add(
-    "interval_join",
-    lambda spark, sf_dir: relational.band_join(load(spark, sf_dir, "orders").where("o_orderkey % 50 = 0").select("o_orderkey", "o_orderdate"), load(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate"), "o_orderdate", "l_shipdate", F.expr("interval 0 days"), F.expr("interval 1 days")).groupBy("o_orderkey").agg(F.count("*").alias("n")),
-    "SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem ON l_shipdate BETWEEN o_orderdate AND o_orderdate + INTERVAL 1 DAY WHERE o_orderkey % 50 = 0 GROUP BY 1",
-)
 
 
-def interval_join_whole(spark, sf_dir):
+def interval_join(spark, sf_dir):
     """All orders: lines are counted by day before the band join, so pairs are at most two for each order."""
     days = load(spark, sf_dir, "lineitem").groupBy("l_shipdate").agg(F.count("*").alias("lines"))
     pairs = relational.band_join(load(spark, sf_dir, "orders").select("o_orderkey", "o_orderdate"), days, "o_orderdate", "l_shipdate", F.expr("interval 0 days"), F.expr("interval 1 days"))
     return pairs.groupBy("o_orderkey").agg(F.sum("lines").alias("n"))
 
 
-_add("interval_join_whole", interval_join_whole, "SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem ON l_shipdate BETWEEN o_orderdate AND o_orderdate + INTERVAL 1 DAY GROUP BY 1")
+_add("interval_join", interval_join, "SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem ON l_shipdate BETWEEN o_orderdate AND o_orderdate + INTERVAL 1 DAY GROUP BY 1")
 _add(
     "asof_join",
     lambda spark, sf_dir: relational.asof_join(load(spark, sf_dir, "events").select("event_id", "user_id", "ts"), load(spark, sf_dir, "orders").select("o_custkey", "o_orderdate", "o_orderkey"), ("user_id", "o_custkey"), ("ts", "o_orderdate"), ["o_orderkey"], "event_id").select("event_id", "user_id", "o_orderkey"),

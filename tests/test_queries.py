@@ -1,3 +1,5 @@
+import datetime
+
 import pytest
 
 from evenkeel.plans.queries import QUERIES, SQL
@@ -20,8 +22,10 @@ def test_every_query_is_named_in_the_entry():
 
 
 def test_interval_join_covers_every_order(compare, spark, sf):
-    """Also orders outside the sample of interval_join, whose SQL is fixed."""
-    compare(QUERIES["interval_join_whole"], SQL["interval_join_whole"], sf)
-    whole = {r["o_orderkey"]: r["n"] for r in QUERIES["interval_join_whole"](spark, sf).collect()}
-    part = {r["o_orderkey"]: r["n"] for r in QUERIES["interval_join"](spark, sf).collect()}
-    assert part and any(o % 50 for o in whole) and part == {o: n for o, n in whole.items() if o % 50 == 0}
+    """All orders with a line in reach have a row."""
+    compare(QUERIES["interval_join"], SQL["interval_join"], sf)
+    found = {r["o_orderkey"] for r in QUERIES["interval_join"](spark, sf).collect()}
+    days = {r["l_shipdate"] for r in spark.read.parquet(f"{sf}/lineitem.parquet").select("l_shipdate").collect()}
+    orders = spark.read.parquet(f"{sf}/orders.parquet").select("o_orderkey", "o_orderdate").collect()
+    reach = datetime.timedelta(days=1)
+    assert found == {r["o_orderkey"] for r in orders if any(r["o_orderdate"] <= d <= r["o_orderdate"] + reach for d in days)}
