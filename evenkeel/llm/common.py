@@ -80,9 +80,11 @@ _OWN_DIRS: dict[str, str] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that the cluster names in spark.checkpoint.dir; a temporary one only where none is named."""
+    """The folder that spark.checkpoint.dir names; where none is named, a temporary one of a local session, else an error."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         app = spark.sparkContext.applicationId
         if app not in _OWN_DIRS:  # the setting is fixed once the session has started, so the folder is kept here
             _OWN_DIRS[app] = tempfile.mkdtemp(prefix="evenkeel-")
