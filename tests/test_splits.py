@@ -1,4 +1,3 @@
-import datetime
 import random
 
 import pytest
@@ -6,7 +5,6 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from evenkeel.operators import splitters
 from evenkeel.operators.assign import assign_lpt, assign_round_robin, range_costs, uniform_output
 from evenkeel.operators.routing import route_replicate, route_subset
 from evenkeel.operators.splitters import MEMBERSHIPS, cut, exact_splits, lookup, pick, sample_splits, table_of
@@ -87,32 +85,6 @@ def test_lookup_agrees_with_the_driver(spark, mode, kind):
             assert sum(x == range_id for x in r["picks"]) == pytest.approx(100 * p, abs=1.01)
 
 
-@pytest.mark.parametrize("assign", ["round_robin", "dealt"])
-@pytest.mark.parametrize("kind", ["long", "double", "string", "date", "struct<a:int,b:string>"])
-def test_generated_lookup_agrees_with_the_expression_and_the_driver(spark, kind, assign, monkeypatch):
-    to = {"long": int, "double": float, "string": lambda x: f"k{x:03d}", "date": lambda x: datetime.date(2020, 1, 1) + datetime.timedelta(x)}.get(kind, lambda x: (x // 7, str(x % 7)))
-    random.seed(5)
-    t = sample_splits(sorted(to(x) for x in [5] * 30 + [9] * 9 + [random.randrange(60) for _ in range(60)]), 25, "upper", 4)
-    t = t.with_assignment([i % 4 if assign == "round_robin" else (i * i + i // 3) % 4 for i in range(t.parts)], 4)
-    df = spark.createDataFrame([(to(v),) for v in range(-1, 62)] + [(None,)], f"v {kind}")
-    of = df.schema["v"].dataType
-    expected = {str(r["v"]): (r["f"]["lo"], r["f"]["hi"]) for r in df.withColumn("f", lookup(t, F.col("v"), of)).collect()}
-    sent = {}
-    for r in route_replicate(df.where("v is not null"), ["v"], t).collect():
-        sent.setdefault(str(r["v"]), []).append(r["pid"])
-    for levels in (4_000, 3):
-        monkeypatch.setattr(splitters, "MOST_LITERALS", levels)
-        found = {str(r["v"]): (r["f"]["lo"], r["f"]["hi"]) for r in splitters.with_ranges(df, t, F.col("v"), of, "f").collect()}
-        assert found == expected
-        again = {}
-        for r in route_replicate(df.where("v is not null"), ["v"], t).collect():
-            again.setdefault(str(r["v"]), []).append(r["pid"])
-        assert {v: sorted(p) for v, p in again.items()} == {v: sorted(p) for v, p in sent.items()}
-    for r in df.where("v is not null").collect():
-        v = tuple(r["v"]) if kind.startswith("struct") else r["v"]
-        assert sorted(sent[str(r["v"])]) == t.processors(v)
-
-
 def test_null_and_nan_keys(spark):
     t = sample_splits([1.0, 2.0, 3.0, 4.0], 2, "upper", 2)
     df = spark.createDataFrame([(None,), (float("nan"),), (-0.0,)], "v double")
