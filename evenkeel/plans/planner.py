@@ -8,6 +8,7 @@ from concurrent.futures import ThreadPoolExecutor
 from dataclasses import asdict, dataclass
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
 from ..operators.joins import Options, hash_redistribute_join, range_join, sides_of
 from ..operators.sampling import sample_keys
@@ -40,17 +41,29 @@ class PlanDecision:
 
 
 def sample_skew(sample: list, rows: int) -> SampleSkew:
-    """Repeats of a sample, and as many as an even key with that many values would give.
+    """Repeats of a sample, and as many as an even key with that many values would give."""
+    counts = Counter(sample)
+    times = Counter(counts.values())
+    return skew_of_counts(rows, len(sample), len(counts), times[1], times[2], max(counts.values(), default=0))
+
+
+def skew_of_counts(rows: int, samples: int, distinct: int, once: int, twice: int, most: int) -> SampleSkew:
+    """The same of a sample's counts: rows, values, values that occur once and twice, and rows of the most frequent one.
 
     The number of values is estimated from how many occur once and twice, which one hot key hardly moves.
     """
-    counts = Counter(sample)
-    s, d = len(sample), len(counts)
-    times = Counter(counts.values())
-    values = min(float(max(rows, 1)), d + times[1] * (times[1] - 1) / (2 * (times[2] + 1))) if d else 1.0
+    values = min(float(max(rows, 1)), distinct + once * (once - 1) / (2 * (twice + 1))) if distinct else 1.0
     values = max(values, 1.0)
-    expected = s - values * (1 - (1 - 1 / values) ** s) if s else 0.0
-    return SampleSkew(rows, s, s - d, expected, max(counts.values(), default=0) / max(1, s))
+    expected = samples - values * (1 - (1 - 1 / values) ** samples) if samples else 0.0
+    return SampleSkew(rows, samples, samples - distinct, expected, most / max(1, samples))
+
+
+def frame_skew(sample: DataFrame, rows: int) -> SampleSkew:
+    """sample_skew() of a sample that is a share of the data: counted by the executors, one row comes to the driver."""
+    n = F.col("n")
+    counts = sample.toDF("key").groupBy("key").agg(F.count("*").alias("n"))
+    found = counts.agg(F.coalesce(F.sum(n), F.lit(0)), F.count("*"), F.count_if(n == 1), F.count_if(n == 2), F.coalesce(F.max(n), F.lit(0)))
+    return skew_of_counts(rows, *found.first())
 
 
 def flagged(x: SampleSkew, k: int, rule: str, threshold: float) -> bool:

@@ -20,7 +20,7 @@ from ..sources.tables import load, utc, with_pages
 from ..sources.workload import LINEITEM_ID, relation
 from ..streaming import streams
 from . import workloads as X
-from .planner import decide, decision_frame, sample_skew
+from .planner import decide, decision_frame, frame_skew
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -446,19 +446,16 @@ _CHOICES = {
 _BOUND = int(0.1 * (1 << 32))
 
 
-def _choice_sides(spark, sf_dir, name):
+def _choice_sides(spark, sf_dir, name, sides=None):
     if name.startswith("skew_"):
-        b, p = X.skewed(spark, sf_dir, *X.SKEWS[name[5:]])
+        b, p = sides or X.skewed(spark, sf_dir, *X.SKEWS[name[5:]])
         return (b, "bx", ["brid"]), (p, "px", ["prid"])
     return tuple((load(spark, sf_dir, t), c, ids) for t, c, ids in _CHOICES[name])
 
 
-def decided(spark, sf_dir, name, rule):
-    sides = []
-    for df, on, ids in _choice_sides(spark, sf_dir, name):
-        rows = [r[0] for r in sampling.hashed_sample(df, on, 0.1, "pilot", ids).collect()]
-        sides.append(sample_skew(rows, df.count()))
-    return decide(*sides, k=X.K, rule=rule, threshold=0.15)
+def decided(spark, sf_dir, name, rule, sides=None):
+    found = [frame_skew(sampling.hashed_sample(df, on, 0.1, "pilot", ids), df.count()) for df, on, ids in _choice_sides(spark, sf_dir, name, sides)]
+    return decide(*found, k=X.K, rule=rule, threshold=0.15)
 
 
 def choose(spark, sf_dir, name, rule):
@@ -503,8 +500,13 @@ def _regret_sql(name: str) -> str:
     (WITH {_routed(name, X.FINE)}, {_all_loads()} SELECT max(cost) AS l FROM ld) y, ({turned} SELECT max(cost) AS r FROM ld) z"""
 
 
+def choice_regret(spark, sf_dir, name):
+    sides = X.stored(spark, sf_dir, name)
+    return X.choice_regret(spark, sf_dir, name, decided(spark, sf_dir, f"skew_{name}", "excess", sides), sides)
+
+
 for _name in _GENERATED:
-    _add(f"choice_regret_{_name}", lambda spark, sf_dir, n=_name: X.choice_regret(spark, sf_dir, n, decided(spark, sf_dir, f"skew_{n}", "excess")), _regret_sql(_name))
+    _add(f"choice_regret_{_name}", lambda spark, sf_dir, n=_name: choice_regret(spark, sf_dir, n), _regret_sql(_name))
 
 _BUILDS = [n for n in X.SKEWS if n.startswith("build_")]
 for _name in _BUILDS:

@@ -136,10 +136,9 @@ def fine_loads(spark: SparkSession, sf_dir: str, name: str, build_side: str, sid
     return all_loads(spark, sf_dir, name, ranges, k, sides)
 
 
-def choice_regret(spark: SparkSession, sf_dir: str, name: str, chosen: PlanDecision) -> DataFrame:
+def choice_regret(spark: SparkSession, sf_dir: str, name: str, chosen: PlanDecision, sides: Pair) -> DataFrame:
     """The chosen method and building side, the makespans of plain hash and of fine ranges with either side building, and
     the chosen one over the best."""
-    sides = stored(spark, sf_dir, name)
     cost = {"hash": all_loads(spark, sf_dir, name, 0, sides=sides), "fine_left": fine_loads(spark, sf_dir, name, "left", sides), "fine_right": fine_loads(spark, sf_dir, name, "right", sides)}
     most = None
     for m, found in cost.items():

@@ -2,6 +2,9 @@ import datetime
 
 import pytest
 
+from evenkeel.operators import sampling
+from evenkeel.plans import queries
+from evenkeel.plans.planner import frame_skew, sample_skew
 from evenkeel.plans.queries import QUERIES, SQL
 
 
@@ -29,3 +32,33 @@ def test_interval_join_covers_every_order(compare, spark, sf):
     orders = spark.read.parquet(f"{sf}/orders.parquet").select("o_orderkey", "o_orderdate").collect()
     reach = datetime.timedelta(days=1)
     assert found == {r["o_orderkey"] for r in orders if any(r["o_orderdate"] <= d <= r["o_orderdate"] + reach for d in days)}
+
+
+def _collected(monkeypatch, spark):
+    """Counts of the rows that collect() brings to the driver."""
+    frame, seen = type(spark.range(1)), []
+    plain = frame.collect
+
+    def collect(self):
+        rows = plain(self)
+        seen.append(len(rows))
+        return rows
+
+    monkeypatch.setattr(frame, "collect", collect)
+    return seen
+
+
+def test_decision_brings_no_sample_to_the_driver(monkeypatch, spark, sf):
+    """A tenth of the rows is counted by the executors: one row for each side is collected, and it says the same."""
+    seen = _collected(monkeypatch, spark)
+    d = queries.decided(spark, sf, "orders_lineitem", "excess")
+    assert seen and max(seen) == 1
+    for side, (df, on, ids) in zip((d.left, d.right), queries._choice_sides(spark, sf, "orders_lineitem"), strict=True):
+        rows = [r[0] for r in sampling.hashed_sample(df, on, 0.1, "pilot", ids).collect()]
+        assert len(rows) > 100 and side == sample_skew(rows, df.count())
+
+
+def test_skew_of_frames_with_nulls_and_without_rows(spark):
+    values = [None, None, 1, 1, 1, 2, 2, 3, 4]
+    assert frame_skew(spark.createDataFrame([(v,) for v in values], "x int"), 90) == sample_skew(values, 90)
+    assert frame_skew(spark.createDataFrame([], "x int"), 0) == sample_skew([], 0)
