@@ -33,10 +33,11 @@ def output_load(build: DataFrame, probe: DataFrame, build_on: str, probe_on: str
 
 
 def loads(build: DataFrame, probe: DataFrame, build_on: str, probe_on: str, k: int) -> DataFrame:
-    """pid, build_rows, probe_rows, output_rows, cost for all k processors, idle ones with zeros."""
+    """pid, build_rows, probe_rows, output_rows, cost for all k processors, idle ones with zeros. Each side is read once."""
     everyone = build.sparkSession.range(k).select(F.col("id").cast("int").alias(PID))
-    out = everyone.join(build_load(build), PID, "left").join(probe_load(probe), PID, "left").join(output_load(build, probe, build_on, probe_on), PID, "left")
-    out = out.select(PID, *(F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("build_rows", "probe_rows", "output_rows")))
+    counts = _key_counts(build, build_on, "b").join(_key_counts(probe, probe_on, "p"), [PID, "key"], "full")  # null keys meet nothing
+    found = counts.groupBy(PID).agg(F.sum("b").alias("build_rows"), F.sum("p").alias("probe_rows"), F.sum(F.col("b") * F.col("p")).alias("output_rows"))
+    out = everyone.join(found, PID, "left").select(PID, *(F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in ("build_rows", "probe_rows", "output_rows")))
     return out.withColumn("cost", F.col("build_rows") + F.col("probe_rows") + F.col("output_rows"))
 
 

@@ -13,7 +13,7 @@ from ..operators import baselines as B
 from ..operators.joins import even_range_join, fine_range_join, hash_redistribute_join, task_per_range_join, weighted_range_join
 from ..operators.routing import route_hash, route_replicate, route_subset
 from ..operators.splitters import SplitTable, exact_splits
-from ..sources.tables import load, written
+from ..sources.tables import load
 from ..sources.workload import relation, scaled
 from .planner import PlanDecision, adaptive_skew_join
 
@@ -56,12 +56,12 @@ def pair(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, DataFr
     return load(spark, sf_dir, a).select(ac.split()), load(spark, sf_dir, b).select(bc.split()), [x if x == y else (x, y)]
 
 
-def skewed(spark: SparkSession, sf_dir: str, build_hot: int, probe_hot: int, rule: str) -> tuple[DataFrame, DataFrame]:
-    """The two generated relations: bx, bpay, brid and px, ppay, prid."""
+def skewed(spark: SparkSession, sf_dir: str, build_hot: int, probe_hot: int, rule: str, keep: bool = False) -> tuple[DataFrame, DataFrame]:
+    """The two generated relations: bx, bpay, brid and px, ppay, prid; keep writes rows and hashes once."""
     n = load(spark, sf_dir, "lineitem").count()
     out = []
     for side, hot in (("b", build_hot), ("p", probe_hot)):
-        r = relation(spark, sf_dir, side, {"x": scaled(hot, n, rule)}, n)
+        r = relation(spark, sf_dir, side, {"x": scaled(hot, n, rule)}, n, keep=keep)
         out.append(r.select(F.col("x").alias(f"{side}x"), F.col("pay").alias(f"{side}pay"), F.col("rid").alias(f"{side}rid")))
     return out[0], out[1]
 
@@ -91,8 +91,7 @@ def skew_join(spark: SparkSession, sf_dir: str, name: str, method: str) -> DataF
 
 def stored(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, DataFrame]:
     """The two generated relations, made once and written."""
-    b, p = skewed(spark, sf_dir, *SKEWS[name])
-    return written(b), written(p)
+    return skewed(spark, sf_dir, *SKEWS[name], keep=True)
 
 
 Pair = tuple[DataFrame, DataFrame]
